@@ -1,6 +1,6 @@
 """Benchmark decontamination by template canonicalisation.
 
-Words are runs of letters and digits. A word with a digit becomes a NUMBER placeholder, a title-case
+Words are runs of letters and digits. A word that starts with a digit becomes a NUMBER placeholder, a title-case
 word inside a sentence a NAME, a word of the unit list a UNIT; any other word stands for itself,
 lower-cased. Windows of ``window`` words of this template are hashed on both sides and hash-joined;
 hits are confirmed word by word. Along one alignment (document position minus item position) the
@@ -14,8 +14,9 @@ their words instead of their template, in a pass that runs only if the benchmark
 Items shorter than the window are one window of all their words.
 
 The benchmark's windows are broadcast in parts of at most ``part_rows`` rows, one scan of the
-documents for each part, so the broadcast stays bounded whatever the benchmark's size. The texts stay
-in the scan's stage; only hits are shuffled.
+documents for each part, so the broadcast stays bounded whatever the benchmark's size. Windows leave
+the scan as an id, a place and a hash; only hits are shuffled, and only documents whose hits could
+reach the cover are read again to be confirmed.
 
 Defined results: null or empty texts and items have no windows and match nothing; repeated rows of a
 document count once; an empty table on either side gives an empty result; ids may repeat; other
@@ -34,63 +35,102 @@ UNITS = ("mm", "cm", "km", "kg", "mg", "ml", "kb", "mb", "gb", "kmh", "mph", "in
 NUMBER, NAME, UNIT = 1, 2, 3
 
 
-def words(text: Column) -> Column:
-    """Runs of letters and digits, with a sentence's final mark still at its last word."""
-    return F.filter(F.split(F.coalesce(text.cast("string"), F.lit("")), r"[^\p{L}\p{N}.!?]+"), lambda w: w != "")
+def words(df: DataFrame, key: Column, text: Column) -> DataFrame:
+    """The key, and __w: runs of letters and digits, with a sentence's final mark still at its last word.
+
+    The steps are projections of their own, so that nothing is computed twice in a row.
+    """
+    split = df.select(key, F.split(F.coalesce(text.cast("string"), F.lit("")), r"[^\p{L}\p{N}.!?]+").alias("__w"))
+    ends = (F.col("__w")[0] == "") | (F.element_at("__w", -1) == "")  # only the first and the last can be empty
+    return split.withColumn("__w", F.when(ends, F.filter("__w", lambda w: w != "")).otherwise(F.col("__w")))
 
 
 def bare(word: Column) -> Column:
     return F.lower(F.btrim(word, F.lit(".!?")))
 
 
-def template(ws: Column) -> Column:
-    """The words as numbers: a placeholder's code, or the word's hash."""
+def template(ws: Column, cores: Column) -> Column:
+    """The words as numbers: a placeholder's code, or the word's hash. cores: the words without final marks."""
+
+    def code(core: Column, i: Column) -> Column:
+        low = F.lower(core)
+        inside = (i > 0) & ~F.right(F.get(ws, i - 1), F.lit(1)).isin(".", "!", "?")
+        plain = F.when((core >= "0") & (core < ":"), F.lit(NUMBER).cast("bigint")).when(core.isin(*UNITS), F.lit(UNIT).cast("bigint")).otherwise(F.xxhash64(core))
+        title = F.when(inside & core.rlike(r"^\p{Lu}\p{Ll}+$"), F.lit(NAME).cast("bigint"))
+        big = F.when((core >= "0") & (core < ":"), F.lit(NUMBER).cast("bigint")).otherwise(F.coalesce(title, F.when(low.isin(*UNITS), F.lit(UNIT).cast("bigint")).otherwise(F.xxhash64(low))))
+        return F.when(core == low, plain).otherwise(big)
+
+    return F.transform(cores, code)
 
-    def code(w: Column, i: Column) -> Column:
-        core = F.btrim(w, F.lit(".!?"))
-        inside = (i > 0) & ~F.get(ws, i - 1).rlike("[.!?]$")
-        plain = F.when(F.lower(core).isin(*UNITS), F.lit(UNIT).cast("bigint")).otherwise(F.xxhash64(F.lower(core)))
-        return F.when(core.rlike("[0-9]"), F.lit(NUMBER).cast("bigint")).when(inside & core.rlike(r"^\p{Lu}\p{Ll}+$"), F.lit(NAME).cast("bigint")).otherwise(plain)
 
-    return F.transform(ws, code)
+def cores_of(ws: Column) -> Column:
+    return F.transform(ws, lambda w: F.btrim(w, F.lit(".!?")))
 
 
-def windows(codes: Column, n: int) -> Column:
-    """The hash of each n codes in a row."""
-    return F.when(F.size(codes) >= n, F.transform(F.sequence(F.lit(1), F.size(codes) - (n - 1)), lambda i: F.xxhash64(F.slice(codes, i, n)))).otherwise(F.array().cast("array<bigint>"))
+def with_windows(df: DataFrame, codes: str, n: int, out: str) -> DataFrame:
+    """Adds the hash of each n codes in a row; no window if there are fewer. Hashes of 2, 4, ... codes are
+    made from neighbours of half the length, each list once, in a projection of its own."""
+    join = lambda a, b: F.zip_with(a, b, lambda x, y: F.xxhash64(x, y))
+    at, length, held = codes, 1, []
+    while length <= n:
+        if n & length:
+            held.append((length, at))
+        if length * 2 <= n:
+            name = f"{out}_{length * 2}"
+            df = df.withColumn(name, join(F.col(at), F.slice(at, length + 1, F.greatest(F.size(at) - length, F.lit(0)))))
+            at = name
+        length *= 2
+    count, whole, offset = F.greatest(F.size(codes) - (n - 1), F.lit(0)), None, 0
+    for length, name in reversed(held):
+        part = F.slice(name, offset + 1, count)
+        whole = part if whole is None else join(whole, part)
+        offset += length
+    return df.withColumn(out, whole)
 
 
 def item_windows(benchmark: DataFrame, window: int, literals: int, id_col: str, text_col: str) -> DataFrame:
     """__item, __n (windows of the item), __len, __at, __key, __codes, __said, __exact."""
-    b = benchmark.select(F.col(id_col).alias("__item"), words(F.col(text_col)).alias("__w")).where(F.size("__w") > 0).distinct()
-    b = b.select("__item", "__w", template(F.col("__w")).alias("__c"))
-    b = b.withColumn("__len", F.least(F.size("__w"), F.lit(window))).withColumn("__n", F.size("__w") - F.col("__len") + 1)
-    b = b.select("__item", "__n", "__len", "__w", "__c", F.explode(F.sequence(F.lit(0), F.col("__n") - 1)).alias("__at"))
-    codes, said = F.slice("__c", F.col("__at") + 1, F.col("__len")), F.transform(F.slice("__w", F.col("__at") + 1, F.col("__len")), bare)
-    b = b.select("__item", "__n", "__len", "__at", codes.alias("__codes"), said.alias("__said"))
-    exact = F.size(F.filter("__codes", lambda c: ~c.between(NUMBER, UNIT))) < F.least(F.lit(literals), F.col("__len"))
-    key = F.when(exact, F.xxhash64(F.transform("__said", lambda w: F.xxhash64(w)))).otherwise(F.xxhash64("__codes"))
-    return b.withColumns({"__exact": exact, "__key": key})
+    b = words(benchmark, F.col(id_col).alias("__item"), F.col(text_col)).where(F.size("__w") > 0).distinct()
+    b = b.withColumn("__k", cores_of(F.col("__w"))).withColumn("__c", template(F.col("__w"), F.col("__k")))
+    b = cut(b.withColumns({"__x": F.transform("__k", lambda w: F.xxhash64(F.lower(w))), "__len": F.least(F.size("__w"), F.lit(window))}), "items")
+    out = None
+    for n in sorted(r[0] for r in b.select("__len").distinct().collect()) or [window]:
+        some = with_windows(with_windows(b.where(F.col("__len") == n), "__c", n, "__by_code"), "__x", n, "__by_word")
+        some = some.withColumn("__n", F.size("__by_code")).select("__item", "__n", "__len", "__w", "__c", F.posexplode(F.arrays_zip("__by_code", "__by_word")).alias("__at", "__keys"))
+        codes, said = F.slice("__c", F.col("__at") + 1, n), F.transform(F.slice("__w", F.col("__at") + 1, n), bare)
+        exact = F.size(F.filter(codes, lambda c: ~c.between(NUMBER, UNIT))) < min(literals, n)
+        key = F.when(exact, F.col("__keys.__by_word")).otherwise(F.col("__keys.__by_code"))
+        some = some.select("__item", "__n", "__len", "__at", codes.alias("__codes"), said.alias("__said"), exact.alias("__exact"), key.alias("__key"))
+        out = some if out is None else out.unionByName(some)
+    return out
 
 
 def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int = 4, cover: float = 0.5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", part_rows: int = 200_000) -> DataFrame:
     """One row per document and item that leaks into it: doc_id, item_id, windows, coverage, changed_slots, kind."""
     items = cut(item_windows(benchmark, window, literals, item_col, item_text_col), "windows")
     kinds = [(r["__len"], r["__exact"], -(-r["rows"] // part_rows)) for r in items.groupBy("__len", "__exact").agg(F.count(F.lit(1)).alias("rows")).collect()]
-    rows = docs.select(F.col(id_col).alias("__doc"), words(F.col(text_col)).alias("__w"))
+    rows = words(docs, F.col(id_col).alias("__doc"), F.col(text_col)).withColumn("__k", cores_of(F.col("__w")))
     hits = None
     for n, exact, parts in sorted(kinds) or [(window, False, 1)]:
-        codes = F.transform("__w", lambda w: F.xxhash64(bare(w))) if exact else template(F.col("__w"))
-        d = rows.where(F.size("__w") >= n).withColumn("__c", codes)
-        d = d.select("__doc", "__w", F.posexplode(windows(F.col("__c"), n)).alias("__pos", "__dkey"))
+        codes = F.transform("__k", lambda w: F.xxhash64(F.lower(w))) if exact else template(F.col("__w"), F.col("__k"))
+        # The outer form: for the plain one the optimizer would compute all windows once more to drop empty lists.
+        d = with_windows(rows.select("__doc", codes.alias("__c")), "__c", n, "__win").select("__doc", F.posexplode_outer("__win").alias("__pos", "__dkey"))
         for part in range(parts):
             side = items.where((F.col("__len") == n) & (F.col("__exact") == exact) & (F.pmod("__key", F.lit(parts)) == part))
-            found = d.join(F.broadcast(side), F.col("__dkey") == F.col("__key"))
-            there = F.transform(F.slice("__w", F.col("__pos") + 1, n), bare)
-            found = found.select("__doc", "__item", "__n", "__at", (F.col("__pos") - F.col("__at")).alias("__shift"), "__codes", "__said", there.alias("__there"))
+            found = d.join(F.broadcast(side.select("__key", "__item", "__n", "__at")), F.col("__dkey") == F.col("__key"))
+            found = found.select("__doc", "__item", "__n", "__at", (F.col("__pos") - F.col("__at")).alias("__shift"))
             hits = found if hits is None else hits.unionByName(found)
+    # Only pairs that may reach the cover are confirmed word by word, in the texts of those documents.
+    hits = cut(hits.distinct(), "hits")
+    likely = hits.groupBy("__doc", "__item", "__n").agg(F.count_distinct("__at").alias("__ats")).where(F.col("__ats") / F.col("__n") >= cover)
+    likely = cut(likely.select("__doc", "__item"), "likely")
+    there = docs.join(small_side(likely.select(F.col("__doc").alias("__bad")).distinct()), F.col(id_col) == F.col("__bad"), "left_semi")
+    there = words(there, F.col(id_col).alias("__doc"), F.col(text_col))
+    hits = hits.join(small_side(likely), ["__doc", "__item"], "left_semi").join(there, "__doc")
+    hits = hits.join(small_side(items.select("__item", "__at", "__len", "__codes", "__said")), ["__item", "__at"])
+    hits = hits.withColumn("__there", F.transform(F.slice("__w", F.col("__shift") + F.col("__at") + 1, F.col("__len")), bare)).drop("__w")
     same_word = F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: c.between(NUMBER, UNIT) | (w.a == w.b))
-    hits = hits.where(F.forall(same_word, lambda ok: ok))
+    hits = hits.where(F.forall(same_word, lambda ok: F.coalesce(ok, F.lit(False))))
     slots = F.filter(F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: F.struct(w.a.alias("a"), w.b.alias("b"), c.alias("c"))), lambda s: s.c.between(NUMBER, UNIT))
     along = hits.withColumn("__slots", slots).groupBy("__doc", "__item", "__n", "__shift").agg(F.collect_set("__at").alias("__ats"), F.array_distinct(F.flatten(F.collect_set("__slots"))).alias("__slots"))
     along = along.where(F.size("__slots") == F.size(F.array_distinct(F.transform("__slots", lambda s: s.a))))

@@ -52,7 +52,7 @@ def fitting(host: Column, path: Column, rules: Sequence[Rule]) -> tuple[Column,
 def host_edges(pages: DataFrame, html_col: str = "html") -> DataFrame:
     """__src, __dst, __links: links between different hosts. Reads __host and the html."""
     urls = F.regexp_extract_all(F.coalesce(F.col(html_col), F.lit("")), F.lit(r"""(?i)<a\s[^>]*?href\s*=\s*["']?\s*((?:https?:)?//[^\s"'>]+)"""), F.lit(1))
-    links = pages.select(F.col("__host").alias("__src"), F.explode(urls).alias("__url"))
+    links = pages.select(F.col("__host").alias("__src"), F.explode_outer(urls).alias("__url"))
     dst = ascii_lower(F.regexp_extract("__url", r"//([^/?#]*)", 1))
     return links.select("__src", dst.alias("__dst")).where("__src <> __dst and __dst <> '' and __src <> ''").groupBy("__src", "__dst").agg(F.count(F.lit(1)).alias("__links"))
 

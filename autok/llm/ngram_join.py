@@ -10,13 +10,15 @@ lists are never made, and what is shipped is bounded by what documents really sh
    the set in global order (prefix filter: linked sets share one), and min-wise band keys,
 3. equal sets become one representative,
 4. representatives with a common band key are joined in blocks (most links, cheap, not complete),
-5. prefix tokens that still meet in two different components name the sets that are left to compare;
-   they are joined in blocks again, after which no link can be missing.
+5. prefix tokens that still meet in two different components name the pairs that are left; a bit
+   signature of four to eight bits per shingle proves most of them too different (each bit that only one
+   side has is a shingle that only one side has), and the others are joined in blocks again, after
+   which no link can be missing.
 
 A block join builds a radix trie over its ordered sets. A probe walks the trie once, counts overlap
 per edge - shared by all sets below it - and leaves a subtree when even a full match of the remaining
-lengths could not reach the threshold. Blocks hold at most ``block_rows`` sets; larger groups are
-spread over pairs of blocks (step 5) or blocks with a common pivot (step 4).
+lengths could not reach the threshold. Blocks hold about ``block_rows`` sets; larger groups are
+spread over blocks with a common pivot, and over all pairs of blocks where every pair counts.
 
 Defined results: null and empty texts have an empty set and link with nothing; a text of fewer words
 is one shingle of all its words; repeated rows have equal sets and so one component; null ids are
@@ -105,6 +107,36 @@ def _text_slices(batch: pa.RecordBatch, column: int, most_chars: int = 1 << 21)
         at = stop
 
 
+# ---------------------------------------------------------------- bit signatures
+
+
+def bit_signature(s: np.ndarray) -> bytes:
+    """A power of two of bits, at least four per member and 64; bit i is set if a member's leading bits are i."""
+    m = max(6, int(4 * len(s) - 1).bit_length())
+    bits = np.zeros(1 << m, bool)
+    bits[(s >> np.uint64(64 - m)).astype(np.int64)] = True
+    return np.packbits(bits).tobytes()
+
+
+def may_link(i: int, others: np.ndarray, sizes: np.ndarray, bits: np.ndarray, percent: int) -> np.ndarray:
+    """Those of ``others`` whose overlap with set i is not proven too small. bits: one row of 64-bit words a set."""
+    mine, theirs = bits[i], bits[others]
+    top = np.minimum(sizes[i] - np.bitwise_count(mine & ~theirs).sum(axis=1), sizes[others] - np.bitwise_count(theirs & ~mine).sum(axis=1))
+    return others[(100 + percent) * top >= percent * (sizes[i] + sizes[others])]
+
+
+def same_width(signatures: list[bytes]) -> np.ndarray:
+    """The signatures folded to the shortest one's width."""
+    least = min(len(b) for b in signatures)
+    rows = []
+    for b in signatures:
+        x = np.frombuffer(b, np.uint8)
+        if len(b) > least:
+            x = np.packbits(np.unpackbits(x).reshape(least * 8, -1).any(axis=1))
+        rows.append(x)
+    return np.stack(rows).view(np.uint64)
+
+
 # ---------------------------------------------------------------- the trie
 
 
@@ -195,7 +227,7 @@ def block_links(ids: list[int], sets: list[np.ndarray], known: list[int], percen
 
 # ---------------------------------------------------------------- Spark
 
-_BITS, _CHUNKS = 20, 16
+_BITS, _CHUNKS = 22, 16
 
 
 def sketch(docs: DataFrame, words: int, chunks: int = _CHUNKS) -> np.ndarray:
@@ -205,7 +237,7 @@ def sketch(docs: DataFrame, words: int, chunks: int = _CHUNKS) -> np.ndarray:
     size = (1 << _BITS) // chunks
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(1 << _BITS, np.int64)
+        total = np.zeros(1 << _BITS, np.int32)
         for batch in batches:
             for a, b in _text_slices(batch, 0):
                 s = np.concatenate(shingle_sets(batch.column(0).slice(a, b - a).to_pylist(), words))
@@ -221,7 +253,7 @@ def sketch(docs: DataFrame, words: int, chunks: int = _CHUNKS) -> np.ndarray:
         get, sums = zstandard.ZstdDecompressor().decompress, {}
         for batch in batches:
             for k, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                sums[k] = sums.get(k, 0) + np.frombuffer(get(x), np.int64)
+                sums[k] = sums.get(k, 0) + np.frombuffer(get(x), np.int32).astype(np.int64)
         if sums:
             yield pa.RecordBatch.from_pydict({"chunk": list(sums), "counts": [v.tobytes() for v in sums.values()]}, pa.schema([("chunk", pa.int32()), ("counts", pa.binary())]))
 
@@ -240,9 +272,9 @@ def frequency_class(counts: np.ndarray) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: np.ndarray) -> DataFrame:
-    """__id, __t -> id, n, h1, h2, prefix (array of bigint), bands (array of bigint)."""
+    """__id, __t -> id, n, h1, h2, prefix and bands (arrays of bigint), bits."""
     shared = docs.sparkSession.sparkContext.broadcast(classes)
-    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("prefix", pa.list_(pa.int64())), ("bands", pa.list_(pa.int64()))])
+    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("prefix", pa.list_(pa.int64())), ("bands", pa.list_(pa.int64())), ("bits", pa.binary())])
     none = np.uint64(0xFFFFFFFFFFFFFFFF)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -259,6 +291,7 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: n
                     cls = order[(s >> np.uint64(64 - _BITS)).astype(np.int64)]
                     first = s[np.argsort(cls, kind="stable")[:take]] if cls.any() else s[:take]
                     rows["prefix"].append(first.view(np.int64))
+                    rows["bits"].append(bit_signature(s))
                     if n > words:
                         again = _mixed(s ^ np.uint64(_MIX1))
                         least = np.full(2 * bands, none)
@@ -270,7 +303,7 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: n
                 rows["id"] = batch.column(0).slice(a, b - a)
                 yield pa.RecordBatch.from_pydict(rows, schema)
 
-    return docs.select("__id", "__t").mapInArrow(sign, "id bigint, n bigint, h1 bigint, h2 bigint, prefix array<bigint>, bands array<bigint>")
+    return docs.select("__id", "__t").mapInArrow(sign, "id bigint, n bigint, h1 bigint, h2 bigint, prefix array<bigint>, bands array<bigint>, bits binary")
 
 
 def needed_of(n: int, percent: int) -> int:
@@ -307,17 +340,38 @@ def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int)
     return sets.repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(join, "a bigint, b bigint")
 
 
-def _runs(batches: Iterable[pa.RecordBatch]) -> Iterator[list[tuple[int, int, bytes]]]:
-    """Rows (id, comp, set) of one (key, block) after another, of sorted batches."""
+def _prune(meeting: DataFrame, percent: int) -> DataFrame:
+    """meeting key, block, id, comp, n, bits, guest -> pairs a, b of different components that may link."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _runs(batches):
+            rows = sorted({r[0]: r for r in rows}.values(), key=lambda r: r[2])
+            ids, comps, sizes, guest = (np.array([r[k] for r in rows], np.int64) for k in (0, 1, 2, 4))
+            bits, a, b = same_width([r[3] for r in rows]), [], []
+            for i in range(len(rows) - 1):
+                stop = int(np.searchsorted(sizes, 100 * sizes[i] // percent, "right"))
+                others = np.arange(i + 1, stop)
+                others = others[(comps[others] != comps[i]) & (guest[others] + guest[i] < 2)]  # two guests meet in their own class
+                for j in may_link(i, others, sizes, bits, percent).tolist():
+                    a.append(int(min(ids[i], ids[j])))
+                    b.append(int(max(ids[i], ids[j])))
+            if a:
+                yield pa.RecordBatch.from_pydict({"a": a, "b": b}, schema)
+
+    return meeting.select("key", "block", "id", "comp", "n", "bits", "guest").repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(run, "a bigint, b bigint")
+
+
+def _runs(batches: Iterable[pa.RecordBatch]) -> Iterator[list[tuple]]:
+    """The rows of one (key, block) after another, without these two columns, of sorted batches."""
     last, rows = None, []
     for batch in batches:
-        k, b, i, c, s = batch.columns
-        for key, block, doc, comp, data in zip(k.to_pylist(), b.to_pylist(), i.to_pylist(), c.to_pylist(), s.to_pylist(), strict=True):
+        for key, block, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             if (key, block) != last:
                 if rows:
                     yield rows
                 last, rows = (key, block), []
-            rows.append((doc, comp, data))
+            rows.append(tuple(row))
     if rows:
         yield rows
 
@@ -352,29 +406,31 @@ def jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80, bands
         first = spark.createDataFrame([], "v bigint, root bigint")
 
     # What prefixes still share between components.
-    mine = reps.select("id", "n", "prefix").join(first, F.col("id") == F.col("v"), "left").select("id", "n", F.explode("prefix").alias("key"), F.coalesce("root", "id").alias("comp"))
-    ratio = percent / 100
-    met = cut(mine.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("m"), F.min("n").alias("n0"), F.max("n").alias("n1")).where("lo < hi").select("key", "m"), "tokens")
+    comp_of = F.coalesce("root", "id")
+    mine = reps.select("id", "n", "prefix").join(first, F.col("id") == F.col("v"), "left").select("id", "n", comp_of.alias("comp"), F.explode("prefix").alias("key"))
+    met = cut(mine.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key"), "tokens")
+    last = first
     n_met = met.count()
     if n_met:
         side = F.broadcast(met) if n_met <= broadcast_tokens else met
         # Linked sets differ in size by less than one class: a set goes to its own class and the next.
-        size_class = F.floor(F.log(F.col("n").cast("double")) / math.log(1 / ratio) + 1e-9)
-        here = mine.join(side, "key").withColumn("cls", F.explode(F.array(size_class, size_class + 1)))
-        here = cut(here.select(F.xxhash64("key", "cls").alias("key"), "id", "comp"), "meeting")
+        size_class = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9)
+        here = mine.join(side, "key").withColumn("guest", F.explode(F.array(F.lit(0), F.lit(1))))
+        here = cut(here.select(F.xxhash64("key", size_class + F.col("guest")).alias("key"), "id", "comp", "n", "guest"), "meeting")
         rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("who")).where("lo < hi")
         rest = rest.groupBy("m", "who").agg(F.min("key").alias("key"))
-        half = max(1, block_rows // 2)
-        rest = rest.select("key", F.ceil(F.col("m") / half).alias("blocks"))
-        own = F.pmod(F.xxhash64("id"), F.col("blocks"))
-        pair = F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1))
-        spread = here.join(rest, "key").withColumn("own", own).withColumn("other", pair)
-        members = spread.select("key", (F.least("own", "other") * F.col("blocks") + F.greatest("own", "other")).alias("block"), "id", "comp").distinct()
-        more = cut(_join_blocks(d, members, words, percent), "linked")
-        links = more if links is None else links.unionByName(more)
-        last = components(links)
-    else:
-        last = first
+        rest = rest.select("key", F.ceil(F.col("m") * 2 / block_rows).alias("blocks"))
+        spread = here.join(rest, "key").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
+        spread = spread.join(signs.select(F.col("id").alias("id_"), "bits"), F.col("id") == F.col("id_"))
+        meeting = spread.select("key", (F.least("own", "other") * F.col("blocks") + F.greatest("own", "other")).alias("block"), "id", "comp", "n", "bits", "guest")
+        left = cut(_prune(meeting, percent).distinct(), "pairs")
+        if not left.isEmpty():
+            stars = left.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / (block_rows - 1)).alias("blocks"))
+            ends = left.join(stars, "a").select(F.col("a").alias("key"), F.pmod(F.xxhash64("b"), F.col("blocks")).alias("block"), F.col("b").alias("id"))
+            hubs = stars.select(F.col("a").alias("key"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("block"), F.col("a").alias("id"))
+            members = ends.unionByName(hubs).distinct().join(first, F.col("id") == F.col("v"), "left").select("key", "block", "id", comp_of.alias("comp"))
+            more = cut(_join_blocks(d, members, words, percent), "linked")
+            last = components(more if links is None else links.unionByName(more))
     out = named.select("id", "n", F.coalesce("rep", "id").alias("rep")).join(last, F.col("rep") == F.col("v"), "left")
     return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("root", "rep").alias("component_id"))
 

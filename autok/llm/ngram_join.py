@@ -417,7 +417,7 @@ def jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80, bands
         size_class = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9)
         here = mine.join(side, "key").withColumn("guest", F.explode(F.array(F.lit(0), F.lit(1))))
         here = cut(here.select(F.xxhash64("key", size_class + F.col("guest")).alias("key"), "id", "comp", "n", "guest"), "meeting")
-        rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("who")).where("lo < hi")
+        rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("guest").alias("own"), F.sum(F.xxhash64("id", "guest").cast("decimal(20,0)")).alias("who")).where("lo < hi and own = 0")
         rest = rest.groupBy("m", "who").agg(F.min("key").alias("key"))
         rest = rest.select("key", F.ceil(F.col("m") * 2 / block_rows).alias("blocks"))
         spread = here.join(rest, "key").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))

@@ -74,9 +74,9 @@ def is_training(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 != 2, F.lit(False))
 
 
-def whole_rows(df: DataFrame, **named: Column) -> DataFrame:
-    """The rows as one struct column beside the named ones, so that no name can clash."""
-    return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("__row"), *[c.alias(k) for k, c in named.items()])
+def whole_rows(df: DataFrame, carry: list[str] | None = None, **named: Column) -> DataFrame:
+    """The rows (or the columns of them to carry) as one struct beside the named columns, so that no name can clash."""
+    return df.select(F.struct(*[F.col(f"`{c}`") for c in carry or df.columns]).alias("__row"), *[c.alias(k) for k, c in named.items()])
 
 
 def unpacked(df: DataFrame, columns: list[str], *more: str | Column) -> DataFrame:

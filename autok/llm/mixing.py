@@ -59,9 +59,9 @@ def targets(per_source: DataFrame, weights: tuple[float, ...] = (1, 2, 3), most:
     return s.select("__source", "__size", "__rows", "__target", rate.alias("__rate"))
 
 
-def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0, seed: int = 20, bucket_rows: int = 4096, buckets: int = 2048) -> DataFrame:
-    """Each row as __row with __size, __source_size, __target and __copies (how often the mix has it)."""
-    rows = whole_rows(docs, __source=F.col(source_col).cast("string"), __size=word_count(F.col(text_col)), __h=F.xxhash64(F.lit(seed), F.col(id_col)), __id=F.col(id_col))
+def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0, seed: int = 20, bucket_rows: int = 4096, buckets: int = 2048, carry: list[str] | None = None) -> DataFrame:
+    """Each row (or its columns ``carry``) as __row with __size, __source_size, __target and __copies (how often the mix has it)."""
+    rows = whole_rows(docs, carry, __source=F.col(source_col).cast("string"), __size=word_count(F.col(text_col)), __h=F.xxhash64(F.lit(seed), F.col(id_col)), __id=F.col(id_col))
     plan = cut(targets(rows.groupBy("__source").agg(F.sum("__size").alias("__size"), F.count(F.lit(1)).alias("__rows")), weights, most), "targets")
     split = F.least(F.lit(buckets).cast("bigint"), F.ceil(F.col("__rows") / bucket_rows))
     by_source = plan.select(

@@ -34,7 +34,7 @@ def op4_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = mixing.copies(table(spark, sf_dir, "documents").select("doc_id", "text", "source"))
+    rows = mixing.copies(table(spark, sf_dir, "documents"), carry=["doc_id"])
     return rows.select(F.col("__row.doc_id").alias("doc_id"), F.col("__size").alias("size"), F.col("__source_size").alias("source_size"), F.col("__target").alias("target"), (F.col("__copies") * F.col("__size")).alias("taken"), F.col("__copies").alias("copies"))
 
 
@@ -52,7 +52,7 @@ def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = sharding.shard(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    rows = sharding.shard(table(spark, sf_dir, "documents"), carry=["doc_id"])
     return rows.select(F.col("__row.doc_id").alias("doc_id"), F.col("__size").alias("size"), F.col("__crc").alias("text_crc32"), F.lit("rows").alias("law"), F.col("__shard").alias("shard"), F.col("__slot").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
 
 

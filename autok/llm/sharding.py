@@ -58,10 +58,10 @@ def communication_matrix(block_rows: list[int], shards: int, seed: int) -> np.nd
     return out
 
 
-def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text", blocks: int = 512, buckets: int = 64, seed: int = 9) -> DataFrame:
-    """Each row as __row with __size, __crc, __shard and __slot (gapless from 0 in each shard)."""
+def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text", blocks: int = 512, buckets: int = 64, seed: int = 9, carry: list[str] | None = None) -> DataFrame:
+    """Each row (or its columns ``carry``) as __row with __size, __crc, __shard and __slot (gapless from 0 in each shard)."""
     spark, text = docs.sparkSession, F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary")
-    rows = whole_rows(docs, __id=F.col(id_col), __size=(F.octet_length(text) + 8).cast("bigint"), __crc=F.crc32(text), __own=F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)))
+    rows = whole_rows(docs, carry, __id=F.col(id_col), __size=(F.octet_length(text) + 8).cast("bigint"), __crc=F.crc32(text), __own=F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)))
     rows = rows.withColumn("__block", F.pmod("__own", F.lit(blocks)).cast("int"))
     count = {r["__block"]: r["count"] for r in rows.groupBy("__block").count().collect()}  # one row a block
     matrix = communication_matrix([count.get(b, 0) for b in range(blocks)], shards, seed).cumsum(axis=1)

@@ -65,7 +65,7 @@ def s06_hash_sample(spark, sf):
 
 # ---------------------------------------------------------------- projections and filters
 
-by_sql("p01_arithmetic", "SELECT o_orderkey, round(o_totalprice * 0.5 + 1, 2) AS x, CAST(floor(o_totalprice) AS BIGINT) % 7 AS m FROM orders WHERE o_orderkey % 10 = 1", "orders")
+by_sql("p01_arithmetic", "SELECT o_orderkey, round(o_totalprice * 0.5 + 1, 3) AS x, CAST(floor(o_totalprice) AS BIGINT) % 7 AS m FROM orders WHERE o_orderkey % 10 = 1", "orders")
 by_sql("p02_box_predicate", "SELECT count(*) AS n FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_discount BETWEEN 0.02 AND 0.06 AND l_tax BETWEEN 0.0 AND 0.05", "lineitem")
 by_sql("p03_predicates", "SELECT p_type, CASE WHEN p_size < 10 THEN 'small' WHEN p_size < 30 THEN 'mid' ELSE 'large' END AS c, count(*) AS n FROM part WHERE p_brand IN ('Brand#1', 'Brand#2', 'Brand#11', 'Brand#12') OR p_name LIKE '%1%' OR p_type IS NULL GROUP BY 1, 2", "part")
 

@@ -254,21 +254,24 @@ def sketch(docs: DataFrame, words: int, chunks: int = _CHUNKS) -> np.ndarray:
         for batch in batches:
             for k, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 sums[k] = sums.get(k, 0) + np.frombuffer(get(x), np.int32).astype(np.int64)
+        put = zstandard.ZstdCompressor(level=1).compress
         if sums:
-            yield pa.RecordBatch.from_pydict({"chunk": list(sums), "counts": [v.tobytes() for v in sums.values()]}, pa.schema([("chunk", pa.int32()), ("counts", pa.binary())]))
+            yield pa.RecordBatch.from_pydict({"chunk": list(sums), "counts": [put(v.tobytes()) for v in sums.values()]}, pa.schema([("chunk", pa.int32()), ("counts", pa.binary())]))
 
     schema = "chunk int, counts binary"
     out = np.zeros(1 << _BITS, np.int64)
     for r in docs.select("__t").mapInArrow(count, schema).repartition(chunks, "chunk").mapInArrow(add, schema).collect():
-        out[r["chunk"] * size : (r["chunk"] + 1) * size] += np.frombuffer(r["counts"], np.int64)
+        out[r["chunk"] * size : (r["chunk"] + 1) * size] += np.frombuffer(zstandard.ZstdDecompressor().decompress(r["counts"]), np.int64)
     return out
 
 
 def frequency_class(counts: np.ndarray) -> np.ndarray:
     """0 for a cell that holds about the mean; else by the logarithm of the excess. Fixed size: one byte a cell."""
-    mean = counts.mean()
-    excess = counts - (mean + 6 * math.sqrt(mean) + 16)
-    return np.where(excess > 0, 1 + np.log2(np.maximum(excess, 1)), 0).astype(np.uint8)
+    mean, out = counts.mean(), np.empty(len(counts), np.uint8)
+    for k in range(0, len(counts), 1 << 18):  # in parts, for the driver's memory
+        excess = counts[k : k + (1 << 18)] - (mean + 6 * math.sqrt(mean) + 16)
+        out[k : k + (1 << 18)] = np.where(excess > 0, 1 + np.log2(np.maximum(excess, 1)), 0)
+    return out
 
 
 def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: np.ndarray) -> DataFrame:

@@ -4,10 +4,11 @@ Words are runs of letters and digits. A word that starts with a digit becomes a
 word inside a sentence a NAME, a word of the unit list a UNIT; any other word stands for itself,
 lower-cased. Windows of ``window`` words of this template are hashed on both sides and hash-joined;
 hits are confirmed word by word. Along one alignment (document position minus item position) the
-slots are then compared: every value of the item must go to one value of the document only, else the
-alignment is a coincidence of shape. An item leaks into a document if consistent alignments cover at
-least ``cover`` of its windows, with the same values (``verbatim``) or with others
-(``reparameterised``).
+slots are then compared by type and value: equal names of the item are one person or place, so a
+position of a name that does not go where more than half of the name's positions go is a clash, and
+the windows over it are dropped. Equal numbers and units may be unrelated and are free at each
+position. An item leaks into a document if the windows that are left cover at least ``cover`` of its
+windows, with the same values (``verbatim``) or with others (``reparameterised``).
 
 Windows with fewer than ``literals`` plain words would match any table of numbers; they are keyed by
 their words instead of their template, in a pass that runs only if the benchmark has such windows.
@@ -105,6 +106,15 @@ def item_windows(benchmark: DataFrame, window: int, literals: int, id_col: str,
     return out
 
 
+def clashing(slots: Column) -> Column:
+    """The item positions of names that do not go to the value to which most of the name's positions go. slots: distinct structs of code, a, b and position."""
+    names = F.filter(slots, lambda s: s.c == NAME)
+    pairs = F.array_distinct(F.transform(names, lambda s: F.struct(s.a, s.b)))
+    alike = F.size(pairs) == F.size(F.array_distinct(F.transform(names, lambda s: s.a)))
+    minor = F.filter(names, lambda s: 2 * F.size(F.filter(names, lambda o: (o.a == s.a) & (o.b == s.b))) <= F.size(F.filter(names, lambda o: o.a == s.a)))
+    return F.when(alike, F.array().cast("array<int>")).otherwise(F.transform(minor, lambda s: s.p))
+
+
 def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int = 4, cover: float = 0.5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", part_rows: int = 200_000) -> DataFrame:
     """One row per document and item that leaks into it: doc_id, item_id, windows, coverage, changed_slots, kind."""
     items = cut(item_windows(benchmark, window, literals, item_col, item_text_col), "windows")
@@ -131,11 +141,13 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int
     hits = hits.withColumn("__there", F.transform(F.slice("__w", F.col("__shift") + F.col("__at") + 1, F.col("__len")), bare)).drop("__w")
     same_word = F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: c.between(NUMBER, UNIT) | (w.a == w.b))
     hits = hits.where(F.forall(same_word, lambda ok: F.coalesce(ok, F.lit(False))))
-    slots = F.filter(F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: F.struct(w.a.alias("a"), w.b.alias("b"), c.alias("c"))), lambda s: s.c.between(NUMBER, UNIT))
-    along = hits.withColumn("__slots", slots).groupBy("__doc", "__item", "__n", "__shift").agg(F.collect_set("__at").alias("__ats"), F.array_distinct(F.flatten(F.collect_set("__slots"))).alias("__slots"))
-    along = along.where(F.size("__slots") == F.size(F.array_distinct(F.transform("__slots", lambda s: s.a))))
-    changed = F.size(F.filter("__slots", lambda s: s.a != s.b))
-    whole = along.withColumn("__changed", changed).groupBy("__doc", "__item", "__n").agg(F.size(F.array_distinct(F.flatten(F.collect_set("__ats")))).alias("__hit"), F.min("__changed").alias("__changed"))
+    pairs = F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: F.struct(c.alias("c"), w.a.alias("a"), w.b.alias("b")))
+    slots = F.filter(F.transform(pairs, lambda s, i: s.withField("p", i + F.col("__at"))), lambda s: s.c.between(NUMBER, UNIT))
+    along = hits.withColumn("__slots", slots).groupBy("__doc", "__item", "__n", "__len", "__shift").agg(F.collect_set("__at").alias("__ats"), F.array_distinct(F.flatten(F.collect_set("__slots"))).alias("__slots"))
+    along = along.withColumn("__clash", clashing(F.col("__slots")))
+    along = along.withColumn("__held", F.filter("__ats", lambda at: ~F.exists("__clash", lambda p: p.between(at, at + F.col("__len") - 1)))).where(F.size("__held") > 0)
+    changed = F.size(F.array_distinct(F.transform(F.filter("__slots", lambda s: s.a != s.b), lambda s: s.dropFields("p"))))
+    whole = along.withColumn("__changed", changed).groupBy("__doc", "__item", "__n").agg(F.size(F.array_distinct(F.flatten(F.collect_set("__held")))).alias("__hit"), F.min("__changed").alias("__changed"))
     share = F.col("__hit") / F.col("__n")
     return whole.where(share >= cover).select(
         F.col("__doc").alias("doc_id"), F.col("__item").alias("item_id"), F.col("__hit").cast("bigint").alias("windows"), share.alias("coverage"),

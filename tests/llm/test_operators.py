@@ -216,6 +216,20 @@ def test_every_verbatim_passage_is_found(spark):
     assert whole and whole <= got and len(got) <= len(whole) + 3
 
 
+def test_slots_are_compared_by_type_and_drop_single_windows(spark):
+    both = "we met on the old feast of Day and then stayed there for one more day until the guests had gone"
+    twins = "a boy has 3 apples and his sister has 3 pears so how many fruits do they hold"
+    long = " ".join(f"then {a} {b} and Otto went on with the {c} of it" for a, b, c in zip("red blue green black white grey".split(), "dogs cats cows hens pigs goats".split(), "first second third fourth fifth sixth".split(), strict=True))
+    changed = long.replace("Otto", "Paul", 1)
+    docs = spark.createDataFrame([(1, both), (2, twins.replace("3", "4", 1).replace("3", "5")), (3, changed)], "doc_id bigint, text string")
+    bench = spark.createDataFrame([(10, both), (11, twins), (12, long)], "item_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"]): r for r in decontam.leaks(docs, bench).collect()}
+    assert set(got) == {(1, 10), (2, 11), (3, 12)}
+    assert got[1, 10]["kind"] == "verbatim" and got[1, 10]["coverage"] == 1
+    assert got[2, 11]["kind"] == "reparameterised" and got[2, 11]["changed_slots"] == 2
+    assert got[3, 12]["changed_slots"] == 1 and got[3, 12]["coverage"] < 1
+
+
 # ---------------------------------------------------------------- 5
 
 

@@ -10,8 +10,10 @@ the windows over it are dropped. Equal numbers and units may be unrelated and ar
 position. An item leaks into a document if the windows that are left cover at least ``cover`` of its
 windows, with the same values (``verbatim``) or with others (``reparameterised``).
 
+A word's placeholder depends on where its sentence starts, which a heading or a colon before a copy
+changes, so every window is keyed by its words too, in a pass of its own: a verbatim window always joins.
 Windows with fewer than ``literals`` plain words would match any table of numbers; they are keyed by
-their words instead of their template, in a pass that runs only if the benchmark has such windows.
+their words only.
 Items shorter than the window are one window of all their words.
 
 The benchmark's windows are broadcast in parts of at most ``part_rows`` rows, one scan of the
@@ -90,7 +92,8 @@ def with_windows(df: DataFrame, codes: str, n: int, out: str) -> DataFrame:
 
 
 def item_windows(benchmark: DataFrame, window: int, literals: int, id_col: str, text_col: str) -> DataFrame:
-    """__item, __n (windows of the item), __len, __at, __key, __codes, __said, __exact."""
+    """__item, __n (windows of the item), __len, __at, __key, __codes, __said, __exact: each window by its words
+    (exact) and, if enough of them are plain, by its template."""
     b = words(benchmark, F.col(id_col).alias("__item"), F.col(text_col)).where(F.size("__w") > 0).distinct()
     b = b.withColumn("__k", cores_of(F.col("__w"))).withColumn("__c", template(F.col("__w"), F.col("__k")))
     b = cut(b.withColumns({"__x": F.transform("__k", lambda w: F.xxhash64(F.lower(w))), "__len": F.least(F.size("__w"), F.lit(window))}), "items")
@@ -100,8 +103,8 @@ def item_windows(benchmark: DataFrame, window: int, literals: int, id_col: str,
         some = some.withColumn("__n", F.size("__by_code")).select("__item", "__n", "__len", "__w", "__c", F.posexplode(F.arrays_zip("__by_code", "__by_word")).alias("__at", "__keys"))
         codes, said = F.slice("__c", F.col("__at") + 1, n), F.transform(F.slice("__w", F.col("__at") + 1, n), bare)
         exact = F.size(F.filter(codes, lambda c: ~c.between(NUMBER, UNIT))) < min(literals, n)
-        key = F.when(exact, F.col("__keys.__by_word")).otherwise(F.col("__keys.__by_code"))
-        some = some.select("__item", "__n", "__len", "__at", codes.alias("__codes"), said.alias("__said"), exact.alias("__exact"), key.alias("__key"))
+        keys = F.filter(F.array(F.struct(F.lit(True).alias("exact"), F.col("__keys.__by_word").alias("key")), F.struct(exact.alias("exact"), F.col("__keys.__by_code").alias("key"))), lambda k, i: (i == 0) | ~k.exact)
+        some = some.select("__item", "__n", "__len", "__at", codes.alias("__codes"), said.alias("__said"), F.inline(keys).alias("__exact", "__key"))
         out = some if out is None else out.unionByName(some)
     return out
 
@@ -137,7 +140,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int
     there = docs.join(small_side(likely.select(F.col("__doc").alias("__bad")).distinct()), F.col(id_col) == F.col("__bad"), "left_semi")
     there = words(there, F.col(id_col).alias("__doc"), F.col(text_col))
     hits = hits.join(small_side(likely), ["__doc", "__item"], "left_semi").join(there, "__doc")
-    hits = hits.join(small_side(items.select("__item", "__at", "__len", "__codes", "__said")), ["__item", "__at"])
+    hits = hits.join(small_side(items.where("__exact").select("__item", "__at", "__len", "__codes", "__said")), ["__item", "__at"])
     hits = hits.withColumn("__there", F.transform(F.slice("__w", F.col("__shift") + F.col("__at") + 1, F.col("__len")), bare)).drop("__w")
     same_word = F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: c.between(NUMBER, UNIT) | (w.a == w.b))
     hits = hits.where(F.forall(same_word, lambda ok: F.coalesce(ok, F.lit(False))))

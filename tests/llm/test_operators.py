@@ -230,6 +230,15 @@ def test_slots_are_compared_by_type_and_drop_single_windows(spark):
     assert got[3, 12]["changed_slots"] == 1 and got[3, 12]["coverage"] < 1
 
 
+def test_verbatim_short_items_are_found_anywhere(spark):
+    item = "What is the capital of France?"
+    texts = [f"Question: {item} Answer: Paris", f"Geography\n{item}", f"Paris. {item}", "so tell me, what is the capital of france", "What was the capital of France?"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    bench = spark.createDataFrame([(10, item)], "item_id bigint, text string")
+    got = {r["doc_id"]: (r["windows"], r["coverage"], r["kind"]) for r in decontam.leaks(docs, bench).collect()}
+    assert got == {k: (1, 1.0, "verbatim") for k in range(4)}
+
+
 # ---------------------------------------------------------------- 5
 
 

@@ -8,7 +8,8 @@ slots are then compared by type and value: equal names of the item are one perso
 position of a name that does not go where more than half of the name's positions go is a clash, and
 the windows over it are dropped. Equal numbers and units may be unrelated and are free at each
 position. An item leaks into a document if the windows that are left cover at least ``cover`` of its
-windows, with the same values (``verbatim``) or with others (``reparameterised``).
+windows, or if windows in a row, left or with the same values, span ``run_words`` words, however long
+the item is; with the same values (``verbatim``) or with others (``reparameterised``).
 
 A word's placeholder depends on where its sentence starts, which a heading or a colon before a copy
 changes, so every window is keyed by its words too, in a pass of its own: a verbatim window always joins.
@@ -118,8 +119,9 @@ def clashing(slots: Column) -> Column:
     return F.when(alike, F.array().cast("array<int>")).otherwise(F.transform(minor, lambda s: s.p))
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int = 4, cover: float = 0.5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", part_rows: int = 200_000) -> DataFrame:
+def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int = 4, cover: float = 0.5, run_words: int = 21, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", part_rows: int = 200_000) -> DataFrame:
     """One row per document and item that leaks into it: doc_id, item_id, windows, coverage, changed_slots, kind."""
+    run = max(1, run_words - window + 1)
     items = cut(item_windows(benchmark, window, literals, item_col, item_text_col), "windows")
     kinds = [(r["__len"], r["__exact"], -(-r["rows"] // part_rows)) for r in items.groupBy("__len", "__exact").agg(F.count(F.lit(1)).alias("rows")).collect()]
     rows = words(docs, F.col(id_col).alias("__doc"), F.col(text_col)).withColumn("__k", cores_of(F.col("__w")))
@@ -133,10 +135,11 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int
             found = d.join(F.broadcast(side.select("__key", "__item", "__n", "__at")), F.col("__dkey") == F.col("__key"))
             found = found.select("__doc", "__item", "__n", "__at", (F.col("__pos") - F.col("__at")).alias("__shift"))
             hits = found if hits is None else hits.unionByName(found)
-    # Only pairs that may reach the cover are confirmed word by word, in the texts of those documents.
+    # Only pairs that may reach the cover or a run are confirmed word by word, in the texts of those documents.
     hits = cut(hits.distinct(), "hits")
     likely = hits.groupBy("__doc", "__item", "__n").agg(F.count_distinct("__at").alias("__ats")).where(F.col("__ats") / F.col("__n") >= cover)
-    likely = cut(likely.select("__doc", "__item"), "likely")
+    runs = hits.groupBy("__doc", "__item", "__shift").agg(F.count_distinct("__at").alias("__ats")).where(F.col("__ats") >= run)
+    likely = cut(likely.select("__doc", "__item").unionByName(runs.select("__doc", "__item")).distinct(), "likely")
     there = docs.join(small_side(likely.select(F.col("__doc").alias("__bad")).distinct()), F.col(id_col) == F.col("__bad"), "left_semi")
     there = words(there, F.col(id_col).alias("__doc"), F.col(text_col))
     hits = hits.join(small_side(likely), ["__doc", "__item"], "left_semi").join(there, "__doc")
@@ -146,13 +149,16 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int
     hits = hits.where(F.forall(same_word, lambda ok: F.coalesce(ok, F.lit(False))))
     pairs = F.zip_with(F.zip_with("__said", "__there", lambda a, b: F.struct(a.alias("a"), b.alias("b"))), "__codes", lambda w, c: F.struct(c.alias("c"), w.a.alias("a"), w.b.alias("b")))
     slots = F.filter(F.transform(pairs, lambda s, i: s.withField("p", i + F.col("__at"))), lambda s: s.c.between(NUMBER, UNIT))
-    along = hits.withColumn("__slots", slots).groupBy("__doc", "__item", "__n", "__len", "__shift").agg(F.collect_set("__at").alias("__ats"), F.array_distinct(F.flatten(F.collect_set("__slots"))).alias("__slots"))
+    along = hits.withColumn("__slots", slots).groupBy("__doc", "__item", "__n", "__len", "__shift").agg(F.collect_set("__at").alias("__ats"), F.collect_set(F.when(F.size(F.filter("__slots", lambda s: s.a != s.b)) == 0, F.col("__at"))).alias("__same"), F.array_distinct(F.flatten(F.collect_set("__slots"))).alias("__slots"))
     along = along.withColumn("__clash", clashing(F.col("__slots")))
-    along = along.withColumn("__held", F.filter("__ats", lambda at: ~F.exists("__clash", lambda p: p.between(at, at + F.col("__len") - 1)))).where(F.size("__held") > 0)
+    along = along.withColumn("__held", F.filter("__ats", lambda at: ~F.exists("__clash", lambda p: p.between(at, at + F.col("__len") - 1))))
+    # Windows in a row are n sorted places of which the last is n - 1 after the first.
+    in_row = F.array_sort(F.array_union("__held", "__same"))
+    along = along.withColumn("__row", in_row).withColumn("__run", F.exists(F.transform("__row", lambda at, i: F.coalesce(F.get("__row", i + (run - 1)) == at + (run - 1), F.lit(False))), lambda ok: ok)).where((F.size("__held") > 0) | F.col("__run"))
     changed = F.size(F.array_distinct(F.transform(F.filter("__slots", lambda s: s.a != s.b), lambda s: s.dropFields("p"))))
-    whole = along.withColumn("__changed", changed).groupBy("__doc", "__item", "__n").agg(F.size(F.array_distinct(F.flatten(F.collect_set("__held")))).alias("__hit"), F.min("__changed").alias("__changed"))
+    whole = along.withColumn("__changed", changed).groupBy("__doc", "__item", "__n").agg(F.size(F.array_distinct(F.flatten(F.collect_set("__held")))).alias("__hit"), F.min("__changed").alias("__changed"), F.max("__run").alias("__run"))
     share = F.col("__hit") / F.col("__n")
-    return whole.where(share >= cover).select(
+    return whole.where((share >= cover) | F.col("__run")).select(
         F.col("__doc").alias("doc_id"), F.col("__item").alias("item_id"), F.col("__hit").cast("bigint").alias("windows"), share.alias("coverage"),
         F.col("__changed").cast("bigint").alias("changed_slots"), F.when(F.col("__changed") == 0, "verbatim").otherwise("reparameterised").alias("kind"),
     )

@@ -239,6 +239,16 @@ def test_verbatim_short_items_are_found_anywhere(spark):
     assert got == {k: (1, 1.0, "verbatim") for k in range(4)}
 
 
+def test_long_passages_of_longer_items_are_found(spark):
+    ws = [f"w{chr(97 + k // 26)}{chr(97 + k % 26)}" for k in range(500)]
+    bench = spark.createDataFrame([(40, " ".join(ws[:40])), (500, " ".join(ws))], "item_id bigint, text string")
+    other = " ".join(f"x{w}" for w in ws[:30])
+    texts = {1: ws[5:28], 2: ws[100:300], 3: ws[100:121], 4: ws[100:120], 5: ws[100:115] + ["else"] + ws[116:131]}
+    docs = spark.createDataFrame([(k, f"{other} {' '.join(t)} {other}") for k, t in texts.items()], "doc_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"]): r["windows"] for r in decontam.leaks(docs, bench).collect()}
+    assert got == {(1, 40): 16, (1, 500): 16, (2, 500): 193, (3, 500): 14}
+
+
 # ---------------------------------------------------------------- 5
 
 

@@ -3,9 +3,10 @@
 Rules name a host and a path prefix; a rule fits its host and all subdomains, and the longest that
 fits decides. Pages without a fitting rule are judged by their host. Hosts seed the graph with the
 share of their pages that rules allow (trust) and block (distrust). Trust flows along links by
-personalised PageRank, distrust against them by the same iteration on the reversed graph: who links
-to a blocked host is suspect, whom a trusted host links to is not. Ranks are kept per seed (teleport
-is the share itself, not divided by the number of seeds), so one threshold serves graphs of any size.
+personalised PageRank, distrust against them: a host takes the mean distrust of the hosts at its own
+links, so who links to a blocked host is suspect however many others do, whom a trusted host links to
+is not. Ranks are kept per seed (teleport is the share itself, not divided by the number of seeds), and
+a host's distrust depends on where its links lead only, so one threshold serves graphs of any size.
 A host is blocked if distrust minus trust reaches the threshold.
 
 Edges are distinct host pairs with link counts, so a page-rich host is one row; every round joins
@@ -57,15 +58,17 @@ def host_edges(pages: DataFrame, html_col: str = "html") -> DataFrame:
     return links.select("__src", dst.alias("__dst")).where("__src <> __dst and __dst <> '' and __src <> ''").groupBy("__src", "__dst").agg(F.count(F.lit(1)).alias("__links"))
 
 
-def propagate(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 50, tolerance: float = 1e-4) -> DataFrame:
-    """edges __src, __dst, __links; seeds __host, __trust0, __distrust0 -> __host, __trust, __distrust."""
+def propagate(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 50, tolerance: float = 1e-4, average: bool = False) -> DataFrame:
+    """edges __src, __dst, __links; seeds __host, __trust0, __distrust0 -> __host, __trust, __distrust.
+
+    Distrust of a host is split over the links to it, or with ``average`` a linking host takes the mean over its own links."""
     stay = 1 - damping
     nodes = seeds.unionByName(edges.select(F.col("__dst").alias("__host"), F.lit(0.0).alias("__trust0"), F.lit(0.0).alias("__distrust0")))
     nodes = cut(nodes.groupBy("__host").agg(F.sum("__trust0").alias("__trust0"), F.sum("__distrust0").alias("__distrust0")), "hosts")
     ranks = nodes.select("*", (F.col("__trust0") * stay).alias("__trust"), (F.col("__distrust0") * stay).alias("__distrust"))
     out = edges.groupBy("__src").agg(F.sum("__links").alias("__out"))
     into = edges.groupBy("__dst").agg(F.sum("__links").alias("__in"))
-    weighted = cut(edges.join(out, "__src").join(into, "__dst").select("__src", "__dst", (F.col("__links") / F.col("__out")).alias("__fwd"), (F.col("__links") / F.col("__in")).alias("__back")), "edges")
+    weighted = cut(edges.join(out, "__src").join(into, "__dst").select("__src", "__dst", (F.col("__links") / F.col("__out")).alias("__fwd"), (F.col("__links") / F.col("__out" if average else "__in")).alias("__back")), "edges")
     if weighted.isEmpty():
         return ranks.select("__host", "__trust", "__distrust")
     for _ in range(rounds):
@@ -89,7 +92,7 @@ def judge(pages: DataFrame, rules: Sequence[Rule], id_col: str = "page_id", url_
     ruled = rows.select("__id", "__host", "__path", name.alias("__rule"), verdict.alias("__says"))
     seeds = ruled.groupBy("__host").agg(F.avg((F.coalesce("__says", F.lit("")) == "allow").cast("double")).alias("__trust0"), F.avg((F.coalesce("__says", F.lit("")) == "block").cast("double")).alias("__distrust0"))
     edges = cut(host_edges(pages.select(host_of(F.col(url_col)).alias("__host"), F.col(html_col).alias("html"))), "links")
-    ranks = propagate(edges, seeds, damping).select(F.col("__host").alias("__h"), "__trust", "__distrust")
+    ranks = propagate(edges, seeds, damping, average=True).select(F.col("__host").alias("__h"), "__trust", "__distrust")
     bad = F.coalesce(F.col("__distrust") - F.col("__trust"), F.lit(0.0)) >= threshold
     return ruled.join(ranks, F.col("__host") == F.col("__h"), "left").select(
         F.col("__id").alias(id_col), F.col("__host").alias("host"), F.col("__path").alias("path"), F.col("__rule").alias("rule"),

@@ -136,6 +136,15 @@ def test_propagation_against_power_iteration(spark):
     assert got["s"][1] > got["s"][0] and got["a"][0] > got["a"][1]
 
 
+@pytest.mark.parametrize("m", [1, 20])
+def test_verdicts_of_many_linkers_to_one_blocked_host(spark, m):
+    to = lambda *hosts: "".join(f'<a href="http://{h}/">x</a>' for h in hosts)
+    html = {"bad.x": None, "good.x": to("known.x"), "known.x": to("bad.x"), "mixed.x": to("bad.x", "a.x", "b.x", "c.x"), "plain.x": to("a.x"), "behind.x": to("farm0.x")} | {f"farm{k}.x": to("bad.x") for k in range(m)}
+    pages = spark.createDataFrame([(k, f"http://{h}/p", t) for k, (h, t) in enumerate(html.items())], "page_id bigint, url string, html string")
+    got = {r["host"]: r["verdict"] for r in url_graph.judge(pages, [("bad.x", "/", "block"), ("good.x", "/", "allow")]).collect()}
+    assert {h for h, v in got.items() if v == "block"} == {"bad.x", "behind.x"} | {f"farm{k}.x" for k in range(m)}
+
+
 def test_links_of_pages(spark):
     html = '<a href="http://B.x/1">1</a> <A class=q HREF=//c.x/p> <a href="/own"> <a href=\'https://a.x/\'> <link href="http://no.x/">'
     p = spark.createDataFrame([("a.x", html), ("a.x", None)], "__host string, html string")

@@ -217,8 +217,10 @@ def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
     return rows.mapInArrow(run, "doc_id bigint, held_out boolean, lang_pred string, score double, spans array<struct<lang:string,words:bigint>>")
 
 
-def filtered(docs: DataFrame, model: Model, text_col: str = "text", least_score: float = 0.5) -> DataFrame:
-    """The documents with a language: at least ``least_score`` of the letters are in one. Same columns."""
+def filtered(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
+    """The documents whose prediction is not ``und``, those of several languages among them. Same columns.
+
+    Any text with a word gets some language, so words are counted and not labelled."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index(text_col)
 
@@ -227,9 +229,7 @@ def filtered(docs: DataFrame, model: Model, text_col: str = "text", least_score:
         for batch in batches:
             texts, keep = [t or "" for t in batch.column(at).to_pylist()], []
             for k in range(0, len(texts), 256):
-                for lab, letters in m.label(texts[k : k + 256]) if m.languages else []:
-                    per = np.bincount(lab, weights=letters) if len(lab) else np.zeros(1)
-                    keep.append(bool(per.sum()) and per.max() >= least_score * per.sum())
+                keep.extend((np.diff(trigrams(texts[k : k + 256])[3], prepend=0) > 0).tolist())
             if m.languages:
                 yield batch.filter(pa.array(keep, pa.bool_()))
 

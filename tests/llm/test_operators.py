@@ -190,6 +190,15 @@ def test_spans_of_mixed_text(spark):
     assert len(edges) <= 3 and names[10] == "en" and names[-10] == "fr"
 
 
+def test_mixed_documents_stay(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    m = langid.train(d)
+    parts = [d.where(f"lang = '{x}' and n_chars > 1500").orderBy("doc_id").first()["text"][:n] for x, n in (("en", 1200), ("fr", 900), ("de", 900))]
+    mixed = spark.createDataFrame([(1, " ".join(parts)), (2, "12 34 !"), (3, None), (4, parts[0])], "doc_id bigint, text string")
+    assert {r["doc_id"]: r["score"] for r in langid.predict(mixed, m).collect()}[1] < 0.5
+    assert {r["doc_id"] for r in langid.filtered(mixed, m).collect()} == {1, 4}
+
+
 def test_languages_of_odd_rows(odd, empty, spark):
     m = langid.train(odd)
     got = langid.predict(odd, m).collect()

@@ -30,6 +30,8 @@ class GroupBoxes:
         self.cap = row["cap"]
 
     def terminate(self):
+        if not self.rows:  # a task without a partition
+            return
         x = np.array(self.rows, float)
         x = x[np.lexsort(x.T[::-1])]
         c, label = sp.g_search(x, self.cap)

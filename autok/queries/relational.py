@@ -268,7 +268,7 @@ def y02_arrow_aggregate(spark, sf):
 @query()
 def y03_table_function(spark, sf):
     register.register(spark)
-    rows = gen.rows(spark, sf, gen.mixture("mix5_2d")).where("point_id % 4 = 1")
+    rows = gen.rows(spark, sf, gen.mixture("mix5_2d"))
     rows.select("label", F.array("f0", "f1").alias("features")).createOrReplaceTempView("autok_points")
     return spark.sql("SELECT cluster, n, sse FROM group_boxes(TABLE(SELECT features, 5.0D AS cap, label FROM autok_points) PARTITION BY label)")
 

@@ -133,3 +133,10 @@ def test_query_equals_sql(spark, sf, name):
 
 def test_entry_runs(spark):
     assert entry.entry(spark).count() > 0
+
+
+def test_table_function_reads_every_row(spark, sf):
+    from autok.queries import relational
+
+    n = gen.rows(spark, sf, gen.mixture("mix5_2d")).count()
+    assert sum(r["n"] for r in relational.y03_table_function(spark, sf).collect()) == n

@@ -4,9 +4,12 @@ their lineage, and column expressions for words and letters."""
 from __future__ import annotations
 
 import atexit
-import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -15,17 +18,12 @@ SPACE = r"\x20\x09-\x0D"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 _made: list[tuple[SparkSession, str]] = []
-_own_dir: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none."""
-    conf = spark.conf.get("spark.checkpoint.dir", None)
-    if conf:
-        return conf.rstrip("/")
-    if not _own_dir:
-        _own_dir.append("file://" + tempfile.mkdtemp(prefix="autok-"))
-    return _own_dir[0]
+    """The folder that driver and executors share: the one for checkpoints, else one in the warehouse, which they share too."""
+    conf = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir") + "/autok-tables"
+    return conf.rstrip("/")
 
 
 def new_path(spark: SparkSession, label: str) -> str:
@@ -56,7 +54,16 @@ def cut(df: DataFrame, label: str) -> DataFrame:
     nor depend on an executor that may be lost."""
     path = new_path(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.cut_path = path
+    return out
+
+
+def drop(*tables: DataFrame | None) -> None:
+    """Delete cut tables. Only for tables of which everything derived is itself written: a lost executor then needs none of them."""
+    for t in tables:
+        if t is not None:
+            remove(t.sparkSession, t.cut_path)
 
 
 def small_side(df: DataFrame, most_rows: int = 500_000) -> DataFrame:
@@ -82,3 +89,13 @@ def whole_rows(df: DataFrame, carry: list[str] | None = None, **named: Column) -
 def unpacked(df: DataFrame, columns: list[str], *more: str | Column) -> DataFrame:
     """The struct's columns again, with others beside them."""
     return df.select(*[F.col("__row").getField(c).alias(c) for c in columns], *more)
+
+
+def text_slices(batch: pa.RecordBatch, column: int, most_chars: int = 1 << 21) -> Iterator[tuple[int, int]]:
+    """Row ranges of a batch with a bounded amount of text, or one row."""
+    sizes = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False))
+    at = 0
+    while at < batch.num_rows:
+        stop = max(at + 1, int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + most_chars, "right")))
+        yield at, stop
+        at = stop

@@ -21,7 +21,8 @@ lengths could not reach the threshold. Blocks hold about ``block_rows`` sets; la
 spread over blocks with a common pivot, and over all pairs of blocks where every pair counts.
 
 Defined results: null and empty texts have an empty set and link with nothing; a text of fewer words
-is one shingle of all its words; repeated rows have equal sets and so one component; null ids are
+is one shingle of all its words; repeated rows have equal sets and so one component; rows that share
+an id but not a text are one document with the links of all of them; null ids are
 kept as rows of their own with component null; an empty table gives an empty table; other columns
 are not read.
 """
@@ -36,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, new_path, small_side
+from .common import cut, drop, small_side, text_slices
 from .components import components
 
 # ---------------------------------------------------------------- sets of shingles
@@ -57,23 +58,42 @@ def _mixed(h: np.ndarray) -> np.ndarray:
 
 
 def _up_down(n: int) -> list[np.ndarray]:
-    if not _powers or len(_powers[0]) < n:
-        size = max(n, 1 << 22)
-        _powers[:] = [np.cumprod(np.concatenate([[np.uint64(1)], np.full(size, x, np.uint64)]), dtype=np.uint64) for x in (_STEP, _BACK)]
-    return _powers
+    """Powers of the step and of its inverse; kept for pieces of usual length, made anew for a longer word."""
+    make = lambda size: [np.cumprod(np.concatenate([[np.uint64(1)], np.full(size, x, np.uint64)]), dtype=np.uint64) for x in (_STEP, _BACK)]
+    if not _powers:
+        _powers[:] = make((1 << 22) + 64)
+    return _powers if n < len(_powers[0]) else make(n)
 
 
-def shingle_sets(texts: list[str | None], words: int) -> list[np.ndarray]:
-    """The sorted fingerprints of each text's set."""
-    raw = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
-    joined = (b" ".join(raw) + b" ").translate(_FOLD)
-    stops = np.cumsum([len(r) + 1 for r in raw])
-    c = np.frombuffer(joined, np.uint8)
+def _word_hashes(c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and hashes of the words of bytes that end in white space."""
     edge = np.diff(np.concatenate([[True], _SPACES[c]]).astype(np.int8))
     begin, end = np.flatnonzero(edge < 0), np.flatnonzero(edge > 0)
     up, down = _up_down(len(c))
     total = np.concatenate([[np.uint64(0)], np.cumsum((c.astype(np.uint64) + np.uint64(1)) * up[: len(c)], dtype=np.uint64)])
-    w = _mixed((total[end] - total[begin]) * down[begin] + (end - begin).astype(np.uint64))
+    return begin, _mixed((total[end] - total[begin]) * down[begin] + (end - begin).astype(np.uint64))
+
+
+def _pieces(c: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+    """Parts of about ``most`` bytes, each up to a white space; a word is never cut."""
+    at = 0
+    while at < len(c):
+        stop = min(len(c), at + most)
+        while stop < len(c) and not _SPACES[c[stop - 1]]:
+            ahead = _SPACES[c[stop : stop + most]]
+            stop += int(ahead.argmax()) + 1 if ahead.any() else len(ahead)
+        yield at, stop
+        at = stop
+
+
+def shingle_sets(texts: list[str | None], words: int, piece: int = 1 << 22) -> list[np.ndarray]:
+    """The sorted fingerprints of each text's set. Words are hashed in pieces of the bytes, so a very long text takes its words' hashes beside it and no more."""
+    raw = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
+    joined = (b" ".join(raw) + b" ").translate(_FOLD)
+    stops = np.cumsum([len(r) + 1 for r in raw])
+    c = np.frombuffer(joined, np.uint8)
+    got = [(at + begin, h) for at, stop in _pieces(c, piece) for begin, h in [_word_hashes(c[at:stop])]]
+    begin, w = (np.concatenate(x) for x in zip(*got, strict=True))
     n = len(w) - words + 1
     if n > 0:
         h = w[:n].copy()
@@ -95,18 +115,6 @@ def shingle_sets(texts: list[str | None], words: int) -> list[np.ndarray]:
     return out
 
 
-def _text_slices(batch: pa.RecordBatch, column: int, most_chars: int = 1 << 21) -> Iterator[tuple[int, int]]:
-    """Row ranges of a batch with a bounded amount of text, or one row."""
-    import pyarrow.compute as pc
-
-    sizes = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False))
-    at = 0
-    while at < batch.num_rows:
-        stop = max(at + 1, int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + most_chars, "right")))
-        yield at, stop
-        at = stop
-
-
 # ---------------------------------------------------------------- bit signatures
 
 
@@ -239,7 +247,7 @@ def sketch(docs: DataFrame, words: int, chunks: int = _CHUNKS) -> np.ndarray:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(1 << _BITS, np.int32)
         for batch in batches:
-            for a, b in _text_slices(batch, 0):
+            for a, b in text_slices(batch, 0):
                 s = np.concatenate(shingle_sets(batch.column(0).slice(a, b - a).to_pylist(), words))
                 np.add.at(total, (s >> np.uint64(64 - _BITS)).astype(np.int64), 1)
         if total.any():
@@ -283,7 +291,7 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: n
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order, parts = shared.value, np.uint64(2 * bands)
         for batch in batches:
-            for a, b in _text_slices(batch, 1):
+            for a, b in text_slices(batch, 1):
                 rows = {f.name: [] for f in schema}
                 for s in shingle_sets(batch.column(1).slice(a, b - a).to_pylist(), words):
                     n = len(s)
@@ -314,14 +322,14 @@ def needed_of(n: int, percent: int) -> int:
     return -(-percent * n // 100)
 
 
-def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int) -> DataFrame:
-    """members key, block, id, comp -> links a, b. Ships each member's set to its block."""
+def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int, broadcast_ids: int) -> DataFrame:
+    """members key, block, id, comp -> links a, b, as a cut table. Ships each member's set to its block."""
     key = "key bigint, block bigint, id bigint, comp bigint"
     fields = [("key", pa.int64()), ("block", pa.int64()), ("id", pa.int64()), ("comp", pa.int64())]
 
     def attach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a, b in _text_slices(batch, 1):
+            for a, b in text_slices(batch, 1):
                 part = batch.slice(a, b - a)
                 sets = [s.astype("<u8").tobytes() for s in shingle_sets(part.column(1).to_pylist(), words)]
                 lists = part.column(2)
@@ -331,16 +339,22 @@ def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int)
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _runs(batches):
-            seen = {r[0]: r for r in rows}
-            if len(seen) > 1:
-                links = block_links(list(seen), [np.frombuffer(r[2], "<u8") for r in seen.values()], [r[1] for r in seen.values()], percent)
+            rows = list(dict.fromkeys(rows))  # an id with two texts has two sets
+            if len(rows) > 1:
+                links = block_links([r[0] for r in rows], [np.frombuffer(r[2], "<u8") for r in rows], [r[1] for r in rows], percent)
                 if links:
                     yield pa.RecordBatch.from_pydict({"a": [x for x, _ in links], "b": [y for _, y in links]}, pa.schema([("a", pa.int64()), ("b", pa.int64())]))
 
     of_doc = members.groupBy("id").agg(F.collect_list(F.struct("key", "block", "comp")).alias("at"))
+    # Only the texts of members are shuffled, as long as their ids are few enough to be broadcast.
+    ids = cut(members.select(F.col("id").alias("__member")).distinct(), "members")
+    if ids.count() <= broadcast_ids:
+        docs = docs.join(F.broadcast(ids), F.col("__id") == F.col("__member"), "left_semi")
     with_text = docs.join(of_doc.hint("shuffle_hash"), F.col("__id") == F.col("id")).select("__id", "__t", "at")
     sets = with_text.mapInArrow(attach, key + ", set binary")
-    return sets.repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(join, "a bigint, b bigint")
+    links = cut(sets.repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(join, "a bigint, b bigint"), "linked")
+    drop(ids)
+    return links
 
 
 def _prune(meeting: DataFrame, percent: int) -> DataFrame:
@@ -349,7 +363,7 @@ def _prune(meeting: DataFrame, percent: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _runs(batches):
-            rows = sorted({r[0]: r for r in rows}.values(), key=lambda r: r[2])
+            rows = sorted(set(rows), key=lambda r: (r[2], r[0], r[4]))
             ids, comps, sizes, guest = (np.array([r[k] for r in rows], np.int64) for k in (0, 1, 2, 4))
             bits, a, b = same_width([r[3] for r in rows]), [], []
             for i in range(len(rows) - 1):
@@ -379,18 +393,18 @@ def _runs(batches: Iterable[pa.RecordBatch]) -> Iterator[list[tuple]]:
         yield rows
 
 
-def jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80, bands: int = 8, block_rows: int = 512, broadcast_tokens: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def jaccard_components(
+    docs: DataFrame, words: int = 5, percent: int = 80, bands: int = 8, block_rows: int = 512, broadcast_tokens: int = 1_000_000, broadcast_ids: int = 2_000_000, id_col: str = "doc_id", text_col: str = "text"
+) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id."""
-    spark = docs.sparkSession
     d = docs.select(F.col(id_col).cast("bigint").alias("__id"), F.col(text_col).cast("string").alias("__t"))
-    path = new_path(spark, "signatures")
-    signatures(d, words, percent, bands, frequency_class(sketch(d, words))).write.parquet(path)
-    signs = spark.read.parquet(path)
+    signs = cut(signatures(d, words, percent, bands, frequency_class(sketch(d, words))), "signatures")
 
     equal = signs.where("n > 0 and id is not null").groupBy("n", "h1", "h2").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies")).where("copies > 1").drop("copies")
     equal = cut(equal, "equal")
     of_set = [F.col("n") == F.col("n_"), F.col("h1") == F.col("h1_"), F.col("h2") == F.col("h2_")]
     named = signs.join(equal.select(F.col("n").alias("n_"), F.col("h1").alias("h1_"), F.col("h2").alias("h2_"), "rep"), of_set, "left")
+    heads = cut(named.select("id", "n", F.when(F.col("id").isNotNull(), F.coalesce("rep", "id")).alias("rep")), "heads")
     reps = named.where("n > 0 and id is not null and (rep is null or rep = id)")
 
     # Blocks of band keys. A large key is dealt into blocks, each with the key's smallest id as pivot.
@@ -398,15 +412,19 @@ def jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80, bands
     groups = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("id").alias("pivot"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("who")).where("m > 1")
     groups = groups.groupBy("m", "pivot", "who").agg(F.min("key").alias("key"))
     groups = cut(groups.select("key", "pivot", F.ceil(F.col("m") / (block_rows - 1)).alias("blocks")), "bands")
-    links = None
+    links: DataFrame | None = None
+    # Rows of one id are one node, whatever their texts.
+    named_twice = heads.select("id", "rep").distinct().groupBy("id").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo < hi").select("id", "lo")
+    same_id = cut(heads.select("id", "rep").join(named_twice, "id").select(F.col("rep").alias("a"), F.col("lo").alias("b")).where("a <> b").distinct(), "ids")
     if not groups.isEmpty():
         members = keyed.join(groups, "key").select("key", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), "id")
         pivots = groups.select("key", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("block"), F.col("pivot").alias("id"))
-        members = members.unionByName(pivots).distinct().withColumn("comp", F.col("id"))
-        links = cut(_join_blocks(d, members, words, percent), "linked")
-        first = components(links)
-    else:
-        first = spark.createDataFrame([], "v bigint, root bigint")
+        members = cut(members.unionByName(pivots).distinct().withColumn("comp", F.col("id")), "members")
+        links = _join_blocks(d, members, words, percent, broadcast_ids)
+        drop(members)
+    links = same_id if links is None else links.unionByName(same_id)
+    first = components(links)
+    drop(groups)
 
     # What prefixes still share between components.
     comp_of = F.coalesce("root", "id")
@@ -415,29 +433,40 @@ def jaccard_components(docs: DataFrame, words: int = 5, percent: int = 80, bands
     last = first
     n_met = met.count()
     if n_met:
-        side = F.broadcast(met) if n_met <= broadcast_tokens else met
-        # Linked sets differ in size by less than one class: a set goes to its own class and the next.
-        size_class = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9)
-        here = mine.join(side, "key").withColumn("guest", F.explode(F.array(F.lit(0), F.lit(1))))
-        here = cut(here.select(F.xxhash64("key", size_class + F.col("guest")).alias("key"), "id", "comp", "n", "guest"), "meeting")
-        rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("guest").alias("own"), F.sum(F.xxhash64("id", "guest").cast("decimal(20,0)")).alias("who")).where("lo < hi and own = 0")
-        rest = rest.groupBy("m", "who").agg(F.min("key").alias("key"))
-        rest = rest.select("key", F.ceil(F.col("m") * 2 / block_rows).alias("blocks"))
-        spread = here.join(rest, "key").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
-        spread = spread.join(signs.select(F.col("id").alias("id_"), "bits"), F.col("id") == F.col("id_"))
-        meeting = spread.select("key", (F.least("own", "other") * F.col("blocks") + F.greatest("own", "other")).alias("block"), "id", "comp", "n", "bits", "guest")
-        left = cut(_prune(meeting, percent).distinct(), "pairs")
+        left = _pairs_left(signs, mine, F.broadcast(met) if n_met <= broadcast_tokens else met, percent, block_rows)
         if not left.isEmpty():
             stars = left.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / (block_rows - 1)).alias("blocks"))
             ends = left.join(stars, "a").select(F.col("a").alias("key"), F.pmod(F.xxhash64("b"), F.col("blocks")).alias("block"), F.col("b").alias("id"))
             hubs = stars.select(F.col("a").alias("key"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("block"), F.col("a").alias("id"))
             members = ends.unionByName(hubs).distinct().join(first, F.col("id") == F.col("v"), "left").select("key", "block", "id", comp_of.alias("comp"))
-            more = cut(_join_blocks(d, members, words, percent), "linked")
-            last = components(more if links is None else links.unionByName(more))
-    out = named.select("id", "n", F.coalesce("rep", "id").alias("rep")).join(last, F.col("rep") == F.col("v"), "left")
+            members = cut(members, "members")
+            more = _join_blocks(d, members, words, percent, broadcast_ids)
+            drop(members)
+            last = components(links.unionByName(more))
+            drop(more)
+        drop(left)
+    drop(met, signs, equal)
+    out = heads.join(last, F.col("rep") == F.col("v"), "left")
     return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("root", "rep").alias("component_id"))
 
 
+def _pairs_left(signs: DataFrame, mine: DataFrame, met: DataFrame, percent: int, block_rows: int) -> DataFrame:
+    """The pairs a, b of different components with a common prefix token that may link, as a cut table."""
+    # Linked sets differ in size by less than one class: a set goes to its own class and the next.
+    size_class = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9)
+    here = mine.join(met, "key").withColumn("guest", F.explode(F.array(F.lit(0), F.lit(1))))
+    here = cut(here.select(F.xxhash64("key", size_class + F.col("guest")).alias("key"), "id", "comp", "n", "guest"), "meeting")
+    rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("guest").alias("own"), F.sum(F.xxhash64("id", "guest").cast("decimal(20,0)")).alias("who")).where("lo < hi and own = 0")
+    rest = rest.groupBy("m", "who").agg(F.min("key").alias("key"))
+    rest = rest.select("key", F.ceil(F.col("m") * 2 / block_rows).alias("blocks"))
+    spread = here.join(rest, "key").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
+    spread = spread.join(signs.select(F.col("id").alias("id_"), "bits"), F.col("id") == F.col("id_"))
+    meeting = spread.select("key", (F.least("own", "other") * F.col("blocks") + F.greatest("own", "other")).alias("block"), "id", "comp", "n", "bits", "guest")
+    left = cut(_prune(meeting, percent).distinct(), "pairs")
+    drop(here)
+    return left
+
+
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """The documents that are the smallest of their component; each input row with that id."""
     gone = jaccard_components(docs, id_col=id_col, **options).where("component_id < doc_id").select(F.col("doc_id").alias("__gone"))

@@ -9,15 +9,20 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import geometry as geo
+from .wide import WIDE, summarize_blocks
 
 
 def bounding_box(df: DataFrame, by: list[str], features: list[str]) -> DataFrame:
     """by..., mins, maxes."""
+    if len(features) > WIDE:
+        return summarize_blocks(df, by, features).select(*by, "mins", "maxes")
     return df.groupBy(*by).agg(F.array(*[F.min(f).cast("double") for f in features]).alias("mins"), F.array(*[F.max(f).cast("double") for f in features]).alias("maxes"))
 
 
 def summarize(df: DataFrame, by: list[str], features: list[str]) -> DataFrame:
-    """by..., n, g, mins, maxes, sse in one aggregate; the error comes from mergeable central moments."""
+    """by..., n, g, mins, maxes, sse in one aggregate; the error comes from mergeable central moments. Wide points take block sums."""
+    if len(features) > WIDE:
+        return summarize_blocks(df, by, features)
     sse = F.lit(0.0)
     for f in features:
         sse = sse + F.count(F.lit(1)) * F.var_pop(f)

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType
 
 from ..functions import geometry as geo
+from .wide import WIDE, summarize_blocks
 
 # ---------------------------------------------------------------- NumPy
 
@@ -91,8 +92,10 @@ def kmeanspp(x: np.ndarray, k: int, rng: np.random.Generator) -> np.ndarray:
 # ---------------------------------------------------------------- plans
 
 
-def assign_by_join(df: DataFrame, centroids: DataFrame, features: list[str], id_cols: list[str]) -> DataFrame:
-    """Assignment as SQL: every point meets a broadcast list of centroids (cluster, g) of checked size; ties go to the lowest."""
+def assign_by_join(df: DataFrame, centroids: DataFrame, features: list[str], id_cols: list[str], most: int = 1000) -> DataFrame:
+    """Assignment as SQL: every point meets a broadcast list of centroids (cluster, g), at most ``most``; ties go to the lowest. Longer lists are for ``assign_grouped``, which multiplies no row."""
+    if (k := centroids.count()) > most:
+        raise ValueError(f"{k} centroids are too many for a join with every point")
     d2 = geo.total(F.zip_with(F.array(*[F.col(f).cast("double") for f in features]), F.col("g"), lambda a, b: (a - b) * (a - b)))
     met = df.crossJoin(F.broadcast(centroids.select("cluster", "g")))
     best = met.groupBy(*id_cols).agg(F.min(F.struct(d2.alias("d2"), F.col("cluster"))).alias("best"))
@@ -137,9 +140,12 @@ def assign_grouped(df: DataFrame, features: list[str], centers: dict[int, tuple[
     return df.withColumn(out, pick(key.cast("long"), *[F.col(f).cast("double") for f in features]))
 
 
-def update(df: DataFrame, features: list[str], cluster: str = "cluster") -> DataFrame:
+def update(df: DataFrame, features: list[str], *cluster: str) -> DataFrame:
     """cluster, n, g: the means of the clusters, with map-side sums."""
-    return df.groupBy(cluster).agg(F.count(F.lit(1)).alias("n"), F.array(*[F.avg(f) for f in features]).alias("g"))
+    by = list(cluster) or ["cluster"]
+    if len(features) > WIDE:
+        return summarize_blocks(df, by, features).select(*by, "n", "g")
+    return df.groupBy(*by).agg(F.count(F.lit(1)).alias("n"), F.array(*[F.avg(f) for f in features]).alias("g"))
 
 
 def objective(df: DataFrame, features: list[str], centers: np.ndarray) -> DataFrame:

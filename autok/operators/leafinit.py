@@ -29,18 +29,25 @@ def _search(features: list[str], cap: float | None, options: dict):
 def init_leaves(rows: DataFrame, tree: Tree, k_max: float, mode: str = "auto", max_leaf_rows: int = 200_000, cap_rule: str = "eq3", id_col: str = "point_id", seed: int = 0, count: sp.Counters | None = None, **options) -> dict[int, tuple[list[int], np.ndarray]]:
     """rows carry leaf_id. Returns the centroids of each leaf.
 
-    local: one group of rows per leaf goes to a worker. sample: at most about ``max_leaf_rows`` rows per
-    leaf, chosen by a hash of the id before anything is shuffled. batched: all leaves advance together
-    over the whole data. auto takes local for leaves that fit and sample for the others.
+    local: one group of rows per leaf goes to a worker. batched: all leaves advance together over the
+    whole data. auto takes local for leaves of at most ``max_leaf_rows`` rows and batched for the others, so
+    every row counts in either. sample, only where it is asked for: about ``max_leaf_rows`` rows of each
+    larger leaf, chosen by a hash of the id before anything is shuffled.
     """
     count = count if count is not None else sp.Counters()
     cap = sp.leaf_cap(k_max, len(tree.leaves), cap_rule)
     f = tree.features
-    if mode == "batched":
-        state = sp.g_means(rows, f, id_col, group="leaf_id", caps=dict.fromkeys(tree.leaves, cap), count=count, **options)
-        return state.centers()
+    large = [i for i in tree.leaves if mode == "batched" or (mode == "auto" and tree.nodes[i].n > max_leaf_rows)]
+    out: dict[int, tuple[list[int], np.ndarray]] = {}
+    if large:
+        state = sp.g_means(rows.where(F.col("leaf_id").isin(large)), f, id_col, group="leaf_id", caps=dict.fromkeys(large, cap), count=count, **{k: v for k, v in options.items() if k != "cap_mode"})
+        out |= state.centers()
+    rest = [i for i in tree.leaves if i not in out]
+    if not rest:
+        return out
     part = rows.select("leaf_id", *f, id_col)
-    if mode != "local":
+    part = part.where(F.col("leaf_id").isin(rest)) if large else part
+    if mode == "sample":
         keep = F.lit(1.0)
         for i in tree.leaves:
             if tree.nodes[i].n > max_leaf_rows:
@@ -48,8 +55,7 @@ def init_leaves(rows: DataFrame, tree: Tree, k_max: float, mode: str = "auto", m
         part = part.where(F.pmod(F.xxhash64(F.lit(seed), F.col(id_col)), F.lit(1 << 30)) < keep * F.lit(float(1 << 30)))
     count.passes += 1
     got = part.select("leaf_id", *f).groupBy("leaf_id").applyInPandas(_search(f, cap, options), CENTROID).collect()  # leaves x cap rows
-    out: dict[int, tuple[list[int], np.ndarray]] = {}
-    for i in tree.leaves:
+    for i in rest:
         mine = sorted((r for r in got if r["leaf_id"] == i), key=lambda r: r["cluster"])
         out[i] = ([r["cluster"] for r in mine], np.array([r["g"] for r in mine])) if mine else ([0], (tree.nodes[i].mins + tree.nodes[i].maxes)[None] / 2)
     return out

@@ -11,6 +11,10 @@ from .boxes import Boxes, Criteria
 from .kdtree import Tree
 
 
+#: One set of defaults for the estimator, the ML stage and the streams: the limit of the fourth criterion and how the leaves adapt it.
+TH_EVO, THEVO_RULE = 0.05, "off"
+
+
 @dataclass
 class Trace:
     """Every merge with its reason; counts of tests."""
@@ -92,7 +96,7 @@ def global_merge(less: Boxes, greater: Boxes, th: float, c: Criteria = Criteria(
     return local_merge(whole, ratio(whole), length, th, sse, c, trace, node)
 
 
-def adapt_th_evo(th: float, k_max: float, sum_k: float, rule: str = "text") -> float:
+def adapt_th_evo(th: float, k_max: float, sum_k: float, rule: str = THEVO_RULE) -> float:
     """text: unchanged if the leaves found k_max clusters at least, else lowered by the lack; equation, ratio, off."""
     if rule == "off" or sum_k <= 0:
         return th

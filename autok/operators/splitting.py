@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 
 from ..functions import stats
 from . import kmeans as km
+from .boxes import summarize
+from .wide import WIDE, principal_axes, summarize_blocks
 
 # ---------------------------------------------------------------- NumPy
 
@@ -73,7 +75,7 @@ def g_search(x: np.ndarray, cap: float | None = None, alpha: float = 1e-4, cap_m
     return km.means(x, label, c), label
 
 
-def x_search(x: np.ndarray, k_max: float, k_min: int = 1, seed: int = 1) -> tuple[np.ndarray, np.ndarray]:
+def x_search(x: np.ndarray, k_max: float, k_min: int = 1, seed: int = 1, prior: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Alternate k-means with the present centroids and BIC-tested halving of each region, up to k_max."""
     rng = np.random.default_rng(seed)
     c = x.mean(axis=0, keepdims=True) if k_min == 1 else km.kmeanspp(x, k_min, rng)
@@ -89,7 +91,7 @@ def x_search(x: np.ndarray, k_max: float, k_min: int = 1, seed: int = 1) -> tupl
                 n, d = part.shape
                 sse1 = float(((part - part.mean(axis=0)) ** 2).sum())
                 sse2 = float(((part - two[0][two[1]]) ** 2).sum())
-                if stats.bic(n, d, np.bincount(two[1]).tolist(), sse2) > stats.bic(n, d, [n], sse1):
+                if stats.bic(n, d, np.bincount(two[1]).tolist(), sse2, prior) > stats.bic(n, d, [n], sse1, prior):
                     out += list(two[0])
                     room -= 1
                     continue
@@ -112,6 +114,7 @@ class Counters:
     rounds: int = 0
     merges: int = 0
     pair_tests: int = 0
+    stopped: str = ""  # the limit that ended a search before it was done
 
 
 @dataclass
@@ -124,19 +127,32 @@ class State:
         return {g: ([r[0] for r in rows], np.array([r[1] for r in rows])) for g, rows in self.groups.items()}
 
 
-def _moments(df: DataFrame, features: list[str], group: str, active: list[tuple[int, int]]) -> dict[tuple[int, int], tuple[float, np.ndarray, np.ndarray]]:
-    """Count, mean and covariance of each active cluster in one aggregate."""
-    d = len(features)
+def _parents(df: DataFrame, features: list[str], group: str, active: list[tuple[int, int]], least: int, count: Counters) -> tuple[dict[tuple[int, int], np.ndarray], dict[tuple[int, int], tuple[float, float]]]:
+    """For each active cluster two child seeds on its principal axis, and its size and squared error.
+
+    Up to WIDE features the covariances are one aggregate; beyond, power steps over block sums.
+    """
+    d, wanted = len(features), set(active)
+    if d > WIDE:
+        boxes = {(r[0], r[1]): r for r in summarize_blocks(df, [group, "cluster"], features).collect() if (r[0], r[1]) in wanted}
+        held = {k: (r["n"], r["sse"]) for k, r in boxes.items()}
+        means = {k: np.array(r["g"]) for k, r in boxes.items() if r["n"] >= least and r["sse"] > 0}
+        axes, passes = principal_axes(df, features, [group, "cluster"], means) if means else ({}, 0)
+        count.passes += 1 + passes
+        return {k: stats.axis_children(means[k], *axes[k]) for k in means}, held
     cells = [(i, j) for i in range(d) for j in range(i, d)]
     rows = df.groupBy(group, "cluster").agg(F.count(F.lit(1)).alias("n"), F.array(*[F.avg(f) for f in features]).alias("g"), F.array(*[F.covar_pop(features[i], features[j]) for i, j in cells]).alias("cov")).collect()
-    out, wanted = {}, set(active)
+    count.passes += 1
+    seeds, held = {}, {}
     for r in rows:
         if (r[0], r[1]) in wanted:
             cov = np.zeros((d, d))
             for (i, j), v in zip(cells, r["cov"], strict=True):
                 cov[i, j] = cov[j, i] = v
-            out[r[0], r[1]] = (r["n"], np.array(r["g"]), cov)
-    return out
+            held[r[0], r[1]] = (r["n"], r["n"] * float(np.trace(cov)))
+            if r["n"] >= least and np.trace(cov) > 0:
+                seeds[r[0], r[1]] = stats.pca_children(np.array(r["g"]), cov)
+    return seeds, held
 
 
 def two_means_batch(df: DataFrame, features: list[str], group: str, parents: dict[tuple[int, int], np.ndarray], rounds: int, count: Counters) -> tuple[dict[tuple[int, int], np.ndarray], dict[tuple[int, int], tuple[list[float], float]]]:
@@ -147,7 +163,7 @@ def two_means_batch(df: DataFrame, features: list[str], group: str, parents: dic
     now = {k: v.copy() for k, v in parents.items()}
     for t in range(rounds):
         rows = km.assign_grouped(part, features, {code[k]: ([0, 1], v) for k, v in now.items()}, "__parent", "__child")
-        got = rows.groupBy("__parent", "__child").agg(F.count(F.lit(1)).alias("n"), F.array(*[F.avg(f) for f in features]).alias("g"), sum((F.count(F.lit(1)) * F.var_pop(f) for f in features), F.lit(0.0)).alias("sse")).collect()
+        got = summarize(rows, ["__parent", "__child"], features).collect()
         count.passes += 1
         back = {v: k for k, v in code.items()}
         sizes: dict[tuple[int, int], dict[int, tuple[float, float]]] = {}
@@ -163,23 +179,42 @@ def two_means_batch(df: DataFrame, features: list[str], group: str, parents: dic
     return now, stats_of
 
 
-def g_means(df: DataFrame, features: list[str], id_col: str, k_max: float | None = None, alpha: float = 1e-4, group: str | None = None, caps: dict[int, float] | None = None, test_rows: int | None = 5000, ad_mode: str = "sample", rounds: int = 12, global_refine: bool = False, count: Counters | None = None, max_rounds: int = 20) -> State:
-    """G-search over a DataFrame; with ``group`` (and caps by group) it is the batched leaf estimator."""
+def g_means(
+    df: DataFrame, features: list[str], id_col: str, k_max: float | None = None, alpha: float = 1e-4, group: str | None = None, caps: dict[int, float] | None = None, test_rows: int | None = None, ad_mode: str = "exact",
+    rounds: int = 12, global_refine: bool = False, count: Counters | None = None, max_rounds: int | None = None, k_min: int = 1, start: np.ndarray | None = None,
+) -> State:
+    """G-search over a DataFrame; with ``group`` (and caps by group) it is the batched leaf estimator.
+
+    Starts from the mean, from ``k_min`` seeds or from given centroids. Every test is on all rows of a
+    cluster and the search ends when no cluster is left to split, unless ``ad_mode`` or a limit says otherwise;
+    a search that a limit has ended is marked in ``count.stopped``.
+    """
     count = count if count is not None else Counters()
     g = group or "__g"
     df = df if group else df.withColumn("__g", F.lit(0))
-    start = df.groupBy(g).agg(F.array(*[F.avg(f) for f in features]).alias("g")).collect()
-    count.passes += 1
-    state = State({int(r[0]): [[0, np.array(r["g"]), False]] for r in start})
-    for _ in range(max_rounds):
+    if start is None and k_min > 1:
+        if group:
+            raise ValueError("k_min is for a search without groups")
+        start = km.seed_distributed(df, features, k_min, id_col)
+        count.passes += k_min
+    if start is not None:
+        state = State({0: [[i, np.asarray(c, float), False] for i, c in enumerate(start)]})
+        _refine(df, features, g, state, count)
+    else:
+        state = State({int(r[0]): [[0, np.array(r["g"]), False]] for r in summarize(df, [g], features).select(g, "g").collect()})
+        count.passes += 1
+    while True:
+        if max_rounds is not None and count.rounds >= max_rounds:
+            count.stopped = "rounds"
+            break
         count.rounds += 1
+        if k_max is not None and any(len(rows) >= k_max and not all(r[2] for r in rows) for rows in state.groups.values()):
+            count.stopped = "k_max"
         active = [(k, r[0]) for k, rows in state.groups.items() if (cap := (caps or {}).get(k, k_max)) is None or len(rows) < cap for r in rows if not r[2]]
         if not active:
             break
         labelled = km.assign_grouped(df, features, state.centers(), g)
-        moments = _moments(labelled, features, g, active)
-        count.passes += 1
-        parents = {k: stats.pca_children(m, cov) for k, (n, m, cov) in moments.items() if n >= 8 and np.trace(cov) > 0}
+        parents, _ = _parents(labelled, features, g, active, 8, count)
         children, sized = two_means_batch(labelled, features, g, parents, rounds, count) if parents else ({}, {})
         verdict = _test_batch(labelled, features, g, id_col, {k: children[k] for k in sized}, alpha, ad_mode, test_rows) if sized else {}
         count.passes += bool(sized)
@@ -215,16 +250,16 @@ def _refine(df: DataFrame, features: list[str], group: str, state: State, count:
     for _ in range(rounds):
         rows = km.assign_grouped(df, features, state.centers(), group)
         count.passes += 1
-        for r in rows.groupBy(group, "cluster").agg(F.array(*[F.avg(f) for f in features]).alias("g")).collect():
+        for r in km.update(rows, features, group, "cluster").collect():
             next(x for x in state.groups[int(r[0])] if x[0] == r["cluster"])[1] = np.array(r["g"])
 
 
-def x_means(df: DataFrame, features: list[str], k_max: float, k_min: int = 1, id_col: str | None = None, rounds: int = 12, refine_rounds: int = 5, count: Counters | None = None) -> State:
-    """X-search over a DataFrame."""
+def x_means(df: DataFrame, features: list[str], k_max: float, k_min: int = 1, id_col: str | None = None, rounds: int = 12, refine_rounds: int = 5, count: Counters | None = None, prior: bool = False) -> State:
+    """X-search over a DataFrame; ``prior`` as in the score."""
     count = count if count is not None else Counters()
     df = df.withColumn("__g", F.lit(0))
     if k_min == 1:
-        first = [np.array(df.agg(F.array(*[F.avg(f) for f in features]).alias("g")).first()["g"])]
+        first = [np.array(summarize(df, ["__g"], features).first()["g"])]
     else:
         first = list(km.seed_distributed(df, features, k_min, id_col))
     count.passes += 1
@@ -237,15 +272,13 @@ def x_means(df: DataFrame, features: list[str], k_max: float, k_min: int = 1, id
         if len(rows) >= k_max:
             return state
         labelled = km.assign_grouped(df, features, state.centers(), "__g")
-        moments = _moments(labelled, features, "__g", [(0, r[0]) for r in rows])
-        count.passes += 1
-        parents = {k: stats.pca_children(m, cov) for k, (n, m, cov) in moments.items() if n > 2 and np.trace(cov) > 0}
+        parents, held = _parents(labelled, features, "__g", [(0, r[0]) for r in rows], 3, count)
         children, sized = two_means_batch(labelled, features, "__g", parents, rounds, count) if parents else ({}, {})
         grown = False
         for (_, c), (sizes, sse) in sorted(sized.items()):
-            n, _, cov = moments[0, c]
+            n, whole = held[0, c]
             count.tests += 1
-            if len(rows) < k_max and stats.bic(n, d, sizes, sse) > stats.bic(n, d, [n], n * float(np.trace(cov))):
+            if len(rows) < k_max and stats.bic(n, d, sizes, sse, prior) > stats.bic(n, d, [n], whole, prior):
                 row = next(r for r in rows if r[0] == c)
                 row[1] = children[0, c][0]
                 rows.append([max(r[0] for r in rows) + 1, children[0, c][1], False])

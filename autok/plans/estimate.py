@@ -16,6 +16,7 @@ from ..operators import leafinit as li
 from ..operators import merge as mg
 from ..operators import splitting as sp
 from ..operators.boxes import Boxes, Criteria
+from ..sources.points import cut
 
 
 @dataclass
@@ -89,8 +90,8 @@ class TreeMergeEstimator:
 
     k_max: float
     psi: kt.MinLeaf = kt.MinLeaf(0.10)
-    th_evo: float = 0.05
-    thevo_rule: str = "off"
+    th_evo: float = mg.TH_EVO
+    thevo_rule: str = mg.THEVO_RULE
     criteria: Criteria = Criteria()
     small_rules: mg.SmallRules | None = mg.SmallRules()
     cap_rule: str = "eq3"
@@ -104,18 +105,22 @@ class TreeMergeEstimator:
     seed: int = 0
     leaf_options: dict = field(default_factory=dict)
 
-    def fit(self, df: DataFrame, features: list[str]) -> Model:
+    def fit(self, df: DataFrame, features: list[str], tree: kt.Tree | None = None) -> Model:
+        """The model over df; over a tree that is given, else over one of its own."""
         count, clock, at = sp.Counters(), {}, time.perf_counter()
 
         def lap(name: str) -> None:
             nonlocal at
             clock[name], at = time.perf_counter() - at, time.perf_counter()
 
-        points = df.select(self.id_col, *[F.col(f).cast("double").alias(f) for f in features])
-        tree = kt.build_tree(points, features, self.psi, self.split_rule, mode=self.tree_mode, sample_rows=self.sample_rows, id_col=self.id_col)
+        # Written once: the tree's levels and the leaves read columns, not the expressions that made them.
+        points = cut(df.select(self.id_col, *[F.col(f).cast("double").alias(f) for f in features]), "points")
+        lap("points")
+        if tree is None:
+            tree = kt.build_tree(points, features, self.psi, self.split_rule, mode=self.tree_mode, sample_rows=self.sample_rows, id_col=self.id_col)
+            count.passes += max((n.depth for n in tree.nodes.values()), default=1) if self.tree_mode == "exact" else 2
         if not tree.nodes:
             raise ValueError("no rows")
-        count.passes += max(n.depth for n in tree.nodes.values()) if self.tree_mode == "exact" else 2
         lap("tree")
         rows = kt.route(points, tree)
         centers = li.init_leaves(rows, tree, self.k_max, self.leaf_mode, self.max_leaf_rows, self.cap_rule, self.id_col, self.seed, count, **self.leaf_options)
@@ -139,12 +144,20 @@ class TreeMergeEstimator:
         return Model(tree, centers, root, trace, count, clock)
 
 
-def estimate(df: DataFrame, features: list[str], algo: str, k_max: float, id_col: str = "point_id", safety: float = 400, **options) -> tuple[int, DataFrame, sp.Counters]:
-    """k, the labelled rows and the counters of one method: tme, g or x. G has no bound but a safety stop."""
+def estimate(df: DataFrame, features: list[str], algo: str, k_max: float, id_col: str = "point_id", safety: float | None = None, **options) -> tuple[int, DataFrame, sp.Counters]:
+    """k, the labelled rows and the counters of one method: tme, g or x. G has no bound; a ``safety`` stop that is asked for and reached is noted in the counters."""
     if algo == "tme":
         model = TreeMergeEstimator(k_max, id_col=id_col, **options).fit(df, features)
         return model.k, model.transform(df), model.counters
-    count = sp.Counters()
-    state = sp.g_means(df, features, id_col, k_max=safety, count=count, **options) if algo == "g" else sp.x_means(df, features, k_max, count=count, **options)
+    count, points = sp.Counters(), cut(df, "points")
+    state = sp.g_means(points, features, id_col, k_max=safety, count=count, **options) if algo == "g" else sp.x_means(points, features, k_max, count=count, **options)
     centers = state.centers()
-    return len(centers[0][0]), km.assign_grouped(df, features, centers), count
+    return len(centers[0][0]), km.assign_grouped(points, features, centers), count
+
+
+def consensus_k(df: DataFrame, features: list[str], k_max: float, trees: int = 3, id_col: str = "point_id", sample_rows: int = 200_000, seed: int = 1, **options) -> tuple[int, list[int]]:
+    """The median of the estimates over the trees of a forest, and the estimates."""
+    points = cut(df, "points")
+    forest = kt.build_forest(points, features, trees, options.get("psi", kt.MinLeaf(0.10)), sample_rows, id_col, seed)
+    each = [TreeMergeEstimator(k_max, id_col=id_col, **options).fit(points, features, t).k for t in forest]
+    return int(sorted(each)[len(each) // 2]), each

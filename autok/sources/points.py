@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import atexit
 import uuid
 from dataclasses import dataclass, field
 
@@ -11,25 +11,43 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BooleanType, NumericType, TimestampNTZType, TimestampType
 
-_own: list[str] = []
+_made: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    conf = spark.conf.get("spark.checkpoint.dir", None)
-    if conf:
-        return conf.rstrip("/")
-    if not _own:
-        _own.append("file://" + tempfile.mkdtemp(prefix="autok-"))
-    return _own[0]
+    """The folder that driver and executors share: the one for checkpoints, else one in the warehouse, which they share too."""
+    conf = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir") + "/autok-tables"
+    return conf.rstrip("/")
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def new_path(spark: SparkSession, label: str) -> str:
+    """A path in the shared folder that no other call gets; removed when the driver ends."""
+    path = f"{shared_dir(spark)}/autok-{label}-{uuid.uuid4().hex}"
+    _made.append((spark, path))
+    return path
 
 
 def cut(df: DataFrame, label: str) -> DataFrame:
-    """Written to the folder all machines share and read again."""
-    path = f"{shared_dir(df.sparkSession)}/autok-{label}-{uuid.uuid4().hex}"
+    """Written to the folder all machines share and read again: what follows neither repeats its work nor needs a lost executor."""
+    path = new_path(df.sparkSession, label)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+@atexit.register
+def _clean() -> None:
+    for spark, path in _made:
+        try:
+            remove(spark, path)
+        except Exception:  # noqa: BLE001  the session may have ended before
+            return
+
+
 @dataclass(frozen=True)
 class FeatureSpec:
     """cols: column names or name=SQL expression; nulls: fail, drop or mean; scale: none, minmax or zscore."""
@@ -144,8 +162,11 @@ def rfm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.fillna(0, ["n_orders", "spend"])
 
 
-def sample(df: DataFrame, id_col: str, per_million: int, seed: int = 0) -> DataFrame:
-    """The same rows at every run and layout: those whose hashed id falls below the share."""
+def sample(df: DataFrame, id_col: str, per_million: int, seed: int = 0, portable: bool = False) -> DataFrame:
+    """The same rows at every run and layout: those whose hashed id falls below the share. ``portable``: by md5, as any SQL engine can."""
+    if portable:
+        h = F.conv(F.substring(F.md5(F.concat(F.lit(f"u{seed}:"), F.col(id_col).cast("string"))), 1, 8), 16, 10).cast("bigint")
+        return df.where(h < per_million * (1 << 32) // 1_000_000)
     return df.where(F.pmod(F.xxhash64(F.lit(seed), F.col(id_col)), F.lit(1_000_000)) < per_million)
 
 

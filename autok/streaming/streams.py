@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -17,7 +14,7 @@ from ..operators import kdtree as kt
 from ..operators import merge as mg
 from ..operators.boxes import Boxes, Criteria
 from ..plans.estimate import Model
-from ..sources.points import shared_dir
+from ..sources.points import new_path
 
 STATE = "n long, g array<double>, mins array<double>, maxes array<double>, sse double"
 
@@ -58,7 +55,7 @@ def maintain_boxes(stream: DataFrame, key: str, features: list[str]) -> DataFram
     return stream.groupBy(key).applyInPandasWithState(step, f"{key} {kind}, {STATE}", STATE, "update", GroupStateTimeout.NoTimeout)
 
 
-def remerge(tree: kt.Tree, k_max: float, th: float, criteria: Criteria, sink: Callable[[int, Boxes], None]) -> Callable[[DataFrame, int], None]:
+def remerge(tree: kt.Tree, k_max: float, sink: Callable[[int, Boxes], None], th: float = mg.TH_EVO, criteria: Criteria = Criteria(), rule: str = mg.THEVO_RULE) -> Callable[[DataFrame, int], None]:
     """A foreachBatch function: keeps the newest box of each (leaf, cluster) and merges to the root again."""
     held: dict[tuple[int, int], dict] = {}
 
@@ -68,29 +65,33 @@ def remerge(tree: kt.Tree, k_max: float, th: float, criteria: Criteria, sink: Ca
             held[leaf, c] = r.asDict()
         lists = {i: Boxes.of([held[k] for k in sorted(held) if k[0] == i], lambda r: ((r["box"] >> 20, r["box"] & ((1 << 20) - 1)),)) for i in tree.leaves}
         if all(len(b) for b in lists.values()):
-            sink(epoch, mg.merge_tree(lists, tree, mg.adapt_th_evo(th, k_max, len(held)), criteria))
+            sink(epoch, mg.merge_tree(lists, tree, mg.adapt_th_evo(th, k_max, len(held), rule), criteria))
 
     return batch
 
 
 def collect_stream(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and return the rows it has written, in a table of the shared folder or of memory."""
+    """Run a stream over what is there and return the rows it has written, in a table of the shared folder.
+
+    append: all rows. complete: the last batch's table, each batch in a folder of its own that the next
+    one replaces. update: every batch's rows.
+    """
     spark = df.sparkSession
-    where = f"{shared_dir(spark)}/autok-stream-{uuid.uuid4().hex}"
+    where = new_path(spark, "stream")
+    stream = df.writeStream.option("checkpointLocation", f"{where}/check").trigger(availableNow=True)
     if mode == "append":
-        q = df.writeStream.format("parquet").option("path", f"{where}/out").option("checkpointLocation", f"{where}/check").trigger(availableNow=True).start()
-        q.awaitTermination()
-        return spark.read.schema(df.schema).parquet(f"{where}/out")
-    name = f"autok_{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{where}/check").trigger(availableNow=True).start()
+        q = stream.format("parquet").option("path", f"{where}/out").start()
+    else:
+        write = lambda b, epoch: b.write.mode("overwrite").parquet(f"{where}/out" if mode == "complete" else f"{where}/out/batch={epoch}")
+        q = stream.outputMode(mode).foreachBatch(write).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(df.schema).parquet(f"{where}/out").select(*df.columns)
 
 
 def event_files(spark: SparkSession, sf_dir: str, parts: int = 4, late: float = 0.0) -> tuple[str, object]:
     """Events written as files in order of time, one per trigger. With ``late`` a share of an early file's rows comes last."""
     ev = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
-    path = f"{shared_dir(spark)}/autok-events-{uuid.uuid4().hex}"
+    path = new_path(spark, "events")
     span = ev.agg(F.min(F.unix_micros("ts")).alias("a"), F.max(F.unix_micros("ts")).alias("b")).first()
     part = F.floor((F.unix_micros("ts") - span["a"]) / ((span["b"] - span["a"] + 1) / parts)).cast("int")
     if late:
@@ -114,8 +115,3 @@ def sessions(stream: DataFrame, gap: str = "6 hours", watermark: str = "1 day")
 
 def distinct_events(stream: DataFrame, watermark: str = "1 day") -> DataFrame:
     return stream.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
-
-
-def forget(path: str) -> None:
-    if path.startswith("file://" + tempfile.gettempdir()):
-        shutil.rmtree(path.removeprefix("file://"), ignore_errors=True)

@@ -8,6 +8,7 @@ another component's box, and are a small literal table from then on.
 from __future__ import annotations
 
 import math
+import re
 from dataclasses import dataclass
 from functools import lru_cache
 
@@ -75,6 +76,10 @@ def drawn(name: str, table: str, key: str, k: int, d: int, seed: int) -> Mixture
     return Mixture(name, table, key, tuple(map(float, ends)), tuple(tuple(map(r6, p[0])) for p in parts), tuple(tuple(tuple(map(r6, row)) for row in p[1]) for p in parts))
 
 
+#: The table and key that carry the mixtures of so many components.
+KEYS = {10: ("events", "event_id"), 32: ("orders", "o_orderkey"), 80: ("lineitem", "concat_ws('|', l_orderkey, l_partkey, l_suppkey, l_linenumber, l_extendedprice)")}
+
+
 @lru_cache
 def mixture(name: str) -> Mixture:
     if name == "mix5_2d":
@@ -87,25 +92,29 @@ def mixture(name: str) -> Mixture:
         return _two_d(name, "events", "event_id", [(1.0, (0, 0), (1.0, 0.0, 1.0))])
     if name == "mix_small":
         return _two_d(name, "orders", "o_orderkey", [(e - 0.003 * (i == 4), m, f) for i, (e, m, f) in enumerate(FIVE)] + [(1.0, (30, -20), (0.3, 0.0, 0.3))])
-    kd = {"mix10_4d": ("events", "event_id", 10, 4), "mix10_6d": ("events", "event_id", 10, 6), "mix10_8d": ("events", "event_id", 10, 8), "mix32_4d": ("orders", "o_orderkey", 32, 4), "mix32_6d": ("orders", "o_orderkey", 32, 6), "mix80_4d": ("lineitem", "concat_ws('|', l_orderkey, l_partkey, l_suppkey, l_linenumber, l_extendedprice)", 80, 4)}[name]
+    if name == "mix5_2d_events":
+        return _two_d(name, "events", "event_id", FIVE)
+    size, d = re.fullmatch(r"mix(10|32|80)_([468])d", name).groups()
+    kd = (*KEYS[int(size)], int(size), int(d))
     return drawn(name, *kd, seed=100 + 10 * kd[2] + kd[3])
 
 
-def _u(j: int, key: Column) -> Column:
-    return F.conv(F.substring(F.md5(F.concat(F.lit(f"u{j}:"), key.cast("string"))), 1, 8), 16, 10).cast("bigint").cast("double")
+def _u(j: int, key: Column, rep: int = 0) -> Column:
+    name = f"u{j}:" if rep == 0 else f"u{j}.{rep}:"
+    return F.conv(F.substring(F.md5(F.concat(F.lit(name), key.cast("string"))), 1, 8), 16, 10).cast("bigint").cast("double")
 
 
-def rows(spark: SparkSession, sf_dir: str, m: Mixture) -> DataFrame:
-    """point_id, label (component), f0 ...: a projection of the key column."""
+def rows(spark: SparkSession, sf_dir: str, m: Mixture, rep: int = 0) -> DataFrame:
+    """point_id, label (component), f0 ...: a projection of the key column. Each repetition draws other points from the same mixture."""
     base = spark.read.parquet(f"{sf_dir}/{m.table}.parquet").select(F.expr(m.key).alias("point_id"))
     key = F.col("point_id")
-    u0 = _u(0, key) / 2.0**32
+    u0 = _u(0, key, rep) / 2.0**32
     label = F.lit(m.k - 1)
     for i in range(m.k - 2, -1, -1):
         label = F.when(u0 < m.ends[i], F.lit(i)).otherwise(label)
     z = []
     for p in range((m.d + 1) // 2):
-        a, b = (_u(2 * p + 1, key) + 1) / 2.0**32, _u(2 * p + 2, key) / 2.0**32
+        a, b = (_u(2 * p + 1, key, rep) + 1) / 2.0**32, _u(2 * p + 2, key, rep) / 2.0**32
         r = F.sqrt(-2 * F.log(a))
         z += [r * F.cos(2 * math.pi * b), r * F.sin(2 * math.pi * b)]
     drawn_ = base.select("point_id", label.alias("label"), *[c.alias(f"z{i}") for i, c in enumerate(z)])

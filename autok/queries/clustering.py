@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import json
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,8 +18,10 @@ from ..operators import merge as mg
 from ..operators import metrics as mt
 from ..operators import micro
 from ..operators import splitting as sp
+from ..operators import wide
 from ..plans import estimate as est
 from ..plans import experiment as ex
+from ..plans import local
 from ..sources import generator as gen
 from ..sources import points as pts
 from .registry import query, r, table
@@ -167,9 +171,9 @@ def m02_c2(spark, sf):
     return pair_table(spark, sf).select("a", "b", r("delta_g").alias("delta_g"), r("delta_c").alias("delta_c"), "c2")
 
 
-@query(f"WITH {Q_BOX} SELECT a, b, round(min_h,5) AS min_h, c3 FROM c")
+@query(f"WITH {Q_BOX} SELECT a, b, round(min_h,7) AS min_h, c3 FROM c")
 def m03_c3(spark, sf):
-    return pair_table(spark, sf).select("a", "b", r("min_h").alias("min_h"), "c3")
+    return pair_table(spark, sf).select("a", "b", r("min_h", 7).alias("min_h"), "c3")
 
 
 @query(f"WITH {Q_BOX} SELECT a, b, round(evo,5) AS evo, c4 FROM c")
@@ -201,56 +205,93 @@ def m06_adapt_th(spark, sf):
     return spark.createDataFrame(rows, "k_max double, sum_k double, th double, dk double, by_text double, by_equation double, by_ratio double")
 
 
+#: What every list of boxes must add up to: the points' count, mean, bounds and squared error.
+FACTS = f"""SELECT count(*) AS n, round(avg(f0),5) AS mean0, round(avg(f1),5) AS mean1, round(min(f0),6) AS lo0, round(max(f0),6) AS hi0,
+    round(min(f1),6) AS lo1, round(max(f1),6) AS hi1, round(count(*)*(var_pop(f0)+var_pop(f1))/1e3,4) AS sse_k FROM ({MIX_SQL})"""
+
+
+def facts(boxes: DataFrame) -> DataFrame:
+    """A table of boxes of disjoint points as one: the same columns from summaries alone."""
+    one = bx.fold(boxes.withColumn("node", F.lit(1)), ["node"], 2)
+    ends = [r(F.col(c)[i], 6).alias(f"{k}{i}") for i in range(2) for k, c in (("lo", "mins"), ("hi", "maxes"))]
+    return one.select(F.col("n").cast("long").alias("n"), *[r(F.col("g")[i]).alias(f"mean{i}") for i in range(2)], *ends, r(F.col("sse") / 1e3, 4).alias("sse_k"))
+
+
+def as_table(spark: SparkSession, b: bx.Boxes) -> DataFrame:
+    rows = [(float(b.n[j]), b.g[j].tolist(), b.mins[j].tolist(), b.maxes[j].tolist(), float(b.sse[j])) for j in range(len(b))]
+    return spark.createDataFrame(rows, "n double, g array<double>, mins array<double>, maxes array<double>, sse double")
+
+
+def mix_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mixture's points written once, for methods of several passes."""
+    return pts.cut(mix(spark, sf_dir), "mix")
+
+
 def fitted(spark: SparkSession, sf: str, **options) -> tuple[est.Model, DataFrame]:
     rows = mix(spark, sf)
     return est.TreeMergeEstimator(25, **options).fit(rows, MIX.features), rows
 
 
-@query()
+def _cells(spark: SparkSession, sf: str) -> bx.Boxes:
+    rows = sorted(mix_boxes(spark, sf).collect(), key=lambda b: b["pos"])  # twenty boxes
+    return bx.Boxes.of(rows, lambda x: ((0, x["pos"]),))
+
+
+@query(FACTS)
 def m07_local_merge(spark, sf):
-    rows = sorted(mix_boxes(spark, sf).collect(), key=lambda b: b["pos"])
-    b = bx.Boxes.of(rows, lambda x: ((0, x["pos"]),))
+    b = _cells(spark, sf)
     length = b.length()
-    out = mg.local_merge(b, b.apd() / length, length, 0.2, float(b.merged().sse[0]))
-    return spark.createDataFrame([(int(n), len(m)) for n, m in zip(out.n, out.members, strict=True)], "n long, boxes int")
+    return facts(as_table(spark, mg.local_merge(b, b.apd() / length, length, 0.2, float(b.merged().sse[0]))))
 
 
-@query()
+@query(FACTS)
 def m08_global_merge(spark, sf):
-    rows = sorted(mix_boxes(spark, sf).collect(), key=lambda b: b["pos"])
-    b = bx.Boxes.of(rows, lambda x: ((0, x["pos"]),))
-    out = mg.global_merge(b.take(np.flatnonzero(b.g[:, 0] <= 1)), b.take(np.flatnonzero(b.g[:, 0] > 1)), 0.2)
-    return spark.createDataFrame([(int(n), len(m)) for n, m in zip(out.n, out.members, strict=True)], "n long, boxes int")
+    b = _cells(spark, sf)
+    return facts(as_table(spark, mg.global_merge(b.take(np.flatnonzero(b.g[:, 0] <= 1)), b.take(np.flatnonzero(b.g[:, 0] > 1)), 0.2)))
 
 
-@query()
+@query(FACTS)
 def m09_merge_tree(spark, sf):
     model, _ = fitted(spark, sf, small_rules=None)
-    return model.box_table(spark)
+    return facts(model.box_table(spark))
 
 
-@query()
+@query(FACTS)
 def m09_merge_tree_distributed(spark, sf):
-    rows = mix(spark, sf)
+    rows = mix_table(spark, sf)
     tree = kt.build_tree(rows, MIX.features)
     routed = kt.route(rows, tree)
     boxes = li.leaf_boxes(routed, tree, li.init_leaves(routed, tree, 25))
-    return mg.merge_tree_distributed(boxes, tree, 2, 0.2).select("pos", "n", "sse", F.size("members").alias("leaf_boxes"))
+    return facts(mg.merge_tree_distributed(boxes, tree, 2, mg.TH_EVO))
 
 
-@query()
+@query(f"SELECT label, count(*) AS n, true AS mapped_once FROM ({MIX_SQL}) GROUP BY 1")
 def m10_merge_map(spark, sf):
-    return fitted(spark, sf)[0].map_table(spark)
+    """Every leaf cluster that has rows goes to one final cluster, and by the map all rows are labelled."""
+    model, rows = fitted(spark, sf)
+    keyed = km.assign_grouped(kt.route(rows, model.tree), model.tree.features, model.centers, "leaf_id", "leaf_cluster")
+    once = model.map_table(spark).groupBy("leaf_id", "leaf_cluster").agg(F.count(F.lit(1)).alias("times"), F.max("cluster").alias("cluster"))
+    joined = keyed.join(once, ["leaf_id", "leaf_cluster"])
+    return joined.groupBy("label").agg(F.count("cluster").alias("n"), (F.max("times") == 1).alias("mapped_once"))
 
 
-@query()
+ABLATIONS = ("c1,c2,c3,c4", "c1,c3,c4", "c1,c2,c4", "c1,c2,c3", "c2,c3,c4")
+EACH = lambda column, values: f"SELECT v.{column} AS {column}, p.n, p.sse_k FROM ({FACTS}) p, (VALUES " + ", ".join(f"('{x}')" for x in values) + f") v({column})"
+
+
+def _each(spark, column: str, models: dict[str, est.Model]) -> DataFrame:
+    """Count and error of each model's boxes as one."""
+    out = None
+    for name, m in models.items():
+        one = facts(m.box_table(spark)).select(F.lit(name).alias(column), "n", "sse_k")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(EACH("criteria", ABLATIONS))
 def m11_ablations(spark, sf):
-    rows = mix(spark, sf).persist()
-    out = []
-    for name in ("c1,c2,c3,c4", "c1,c3,c4", "c1,c2,c4", "c1,c2,c3", "c2,c3,c4"):
-        out.append((name, est.TreeMergeEstimator(25, criteria=mg.only(bx.Criteria(), *name.split(","))).fit(rows, MIX.features).k))
-    rows.unpersist()
-    return spark.createDataFrame(out, "criteria string, k int")
+    rows = mix_table(spark, sf)
+    return _each(spark, "criteria", {c: est.TreeMergeEstimator(25, criteria=mg.only(bx.Criteria(), *c.split(","))).fit(rows, MIX.features) for c in ABLATIONS})
 
 
 # ---------------------------------------------------------------- tree
@@ -281,21 +322,53 @@ def t01c_median_split(spark, sf):
     return spark.createDataFrame([(round(kt.build_tree(o, ["f0"], rule="median", max_depth=2, exact_median=True).nodes[1].sv, 2),)], "cut double")
 
 
-@query()
+def tree_sql(points: str, d: int, levels: int = 17, share: float = 0.10) -> str:
+    """The exact midpoint tree as SQL, one pair of CTEs a level: node_id, depth, n, sd, sv, lo0 ..., hi0 ...."""
+    dims = range(d)
+    side = lambda i: f"(hi{i}-lo{i})"
+    largest = "greatest(" + ", ".join(side(i) for i in dims) + ")"
+    sd = "CASE " + " ".join(f"WHEN {side(i)} = {largest} THEN {i}" for i in dims) + " END"
+    middle = "CASE sd " + " ".join(f"WHEN {i} THEN (lo{i}+hi{i})/2" for i in dims) + " END"
+    inside = "CASE sd " + " ".join(f"WHEN {i} THEN lo{i} <= sv AND sv < hi{i}" for i in dims) + " END"
+    value = "CASE sd " + " ".join(f"WHEN {i} THEN f{i}" for i in dims) + " END"
+    stats_ = ", ".join(f"min(f{i}) AS lo{i}, max(f{i}) AS hi{i}" for i in dims)
+    out = [f"x1 AS MATERIALIZED (SELECT 1::BIGINT AS node_id, {', '.join(f'f{i}' for i in dims)} FROM ({points})), total AS (SELECT count(*) AS all_rows FROM x1)"]
+    for k in range(1, levels + 1):
+        may = f"n >= 2*{share}*all_rows AND {k} < ln(all_rows)/ln(2) AND {largest} > 0"
+        out.append(f"s{k} AS (SELECT node_id, count(*) AS n, {stats_} FROM x{k} GROUP BY 1)")
+        out.append(f"a{k} AS (SELECT s{k}.*, CASE WHEN {may} THEN {sd} END AS sd FROM s{k}, total)")
+        out.append(f"b{k} AS (SELECT *, {middle} AS sv FROM a{k})")
+        out.append(f"n{k} AS MATERIALIZED (SELECT node_id, {k} AS depth, n, CASE WHEN {inside} THEN sd END AS sd, CASE WHEN {inside} THEN sv END AS sv, {', '.join(f'lo{i}, hi{i}' for i in dims)} FROM b{k})")
+        out.append(f"x{k + 1} AS MATERIALIZED (SELECT 2*node_id + CASE WHEN {value} > sv THEN 1 ELSE 0 END AS node_id, {', '.join(f'f{i}' for i in dims)} FROM x{k} JOIN n{k} USING (node_id) WHERE sd IS NOT NULL)")
+    return "WITH " + ", ".join(out) + ", tree AS (" + " UNION ALL ".join(f"SELECT * FROM n{k}" for k in range(1, levels + 1)) + ")"
+
+
+LINE_POINTS = "SELECT " + ", ".join(f"({c}-(SELECT min({c}) FROM lineitem))/((SELECT max({c})-min({c}) FROM lineitem)) AS f{i}" for i, c in enumerate(LINE)) + " FROM lineitem"
+
+
+@query(tree_sql(MIX_SQL, 2) + " SELECT sum(n)::BIGINT AS leaf_rows, true AS cells_hold_rows, (SELECT n FROM tree WHERE node_id=1) AS n, (SELECT round(lo0,6) FROM tree WHERE node_id=1) AS lo0, (SELECT round(hi1,6) FROM tree WHERE node_id=1) AS hi1 FROM tree WHERE sd IS NULL")
 def t01b_sliding_cell_split(spark, sf):
-    return kt.build_tree(mix(spark, sf), MIX.features, rule="sliding_midpoint_cell").table(spark)
+    """Leaves of the sliding rule hold all rows and none is empty."""
+    t = kt.build_tree(mix_table(spark, sf), MIX.features, rule="sliding_midpoint_cell")
+    root, leaves = t.nodes[1], [t.nodes[i] for i in t.leaves]
+    return spark.createDataFrame([(int(sum(x.n for x in leaves)), all(x.n > 0 for x in leaves), int(root.n), round(float(root.mins[0]), 6), round(float(root.maxes[1]), 6))], "leaf_rows long, cells_hold_rows boolean, n long, lo0 double, hi1 double")
 
 
-@query()
+@query(tree_sql(LINE_POINTS, 4) + " SELECT node_id, depth, n, sd, round(sv,7) AS sv, round(lo0,7) AS lo0, round(hi1,7) AS hi1, sd IS NULL AS is_leaf FROM tree")
 def t05_tree(spark, sf):
     rows, f = pts.points(spark, sf, "lineitem")
-    return kt.build_tree(rows, f).table(spark)
+    t = kt.build_tree(pts.cut(rows.select(*f), "points"), f).table(spark)
+    return t.select("node_id", "depth", "n", "sd", r("sv", 7).alias("sv"), r(F.col("mins")[0], 7).alias("lo0"), r(F.col("maxes")[1], 7).alias("hi1"), "is_leaf")
 
 
-@query()
+@query("SELECT count(*) AS n, count(*) AS leaf_rows, round(min(f0),7) AS lo0, round(max(f1),7) AS hi1, true AS nested FROM (" + LINE_POINTS + ")")
 def t06_sampled_tree(spark, sf):
+    """Planes come from a sample; boxes and counts of all nodes are exact, and each lies in its parent's."""
     rows, f = pts.points(spark, sf, "lineitem")
-    return kt.build_tree(rows, f, mode="sample", sample_rows=20_000, id_col="point_id").table(spark)
+    t = kt.build_tree(pts.cut(rows.select("point_id", *f), "points"), f, mode="sample", sample_rows=20_000, id_col="point_id")
+    root = t.nodes[1]
+    nested = all(np.all(t.nodes[i].mins >= t.nodes[i // 2].mins) and np.all(t.nodes[i].maxes <= t.nodes[i // 2].maxes) for i in t.nodes if i > 1)
+    return spark.createDataFrame([(int(root.n), int(sum(t.nodes[i].n for i in t.leaves)), round(float(root.mins[0]), 7), round(float(root.maxes[1]), 7), bool(nested))], "n long, leaf_rows long, lo0 double, hi1 double, nested boolean")
 
 
 @query(ORD + " SELECT CASE WHEN f0<=0.5 THEN CASE WHEN f1<=0.4 THEN 4 ELSE 5 END ELSE CASE WHEN f0<=0.75 THEN 6 ELSE 7 END END::BIGINT AS leaf_id, count(*) AS n FROM o GROUP BY 1")
@@ -306,9 +379,9 @@ def t07_route(spark, sf):
     return kt.route(rows, t).groupBy("leaf_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query()
+@query(tree_sql(MIX_SQL, 2) + " SELECT (row_number() OVER (ORDER BY substr(bin(node_id), 2) || 'z') - 1)::INTEGER AS step, node_id FROM tree")
 def t08_post_order(spark, sf):
-    return spark.createDataFrame([(k, i) for k, i in enumerate(kt.build_tree(mix(spark, sf), MIX.features).post_order())], "step int, node_id long")
+    return spark.createDataFrame([(k, i) for k, i in enumerate(kt.build_tree(mix_table(spark, sf), MIX.features).post_order())], "step int, node_id long")
 
 
 @query(ORD + " SELECT point_id, round(sqrt(pow(f0-0.3,2)+pow(f1-0.6,2)),6) AS dist FROM o ORDER BY sqrt(pow(f0-0.3,2)+pow(f1-0.6,2)), point_id LIMIT 7")
@@ -325,10 +398,17 @@ def t09_range(spark, sf):
     return kt.range_query(kt.route(rows, t), t, [0.2, 0.1], [0.4, 0.7], "leaf_id").agg(F.count(F.lit(1)).alias("n"), r(F.avg("f0"), 6).alias("mean0"))
 
 
-@query()
+@query(f"SELECT t::INTEGER AS tree, count(*) AS n, count(*) AS leaf_rows FROM ({MIX_SQL}), (SELECT unnest(range(3)) AS t) GROUP BY 1")
 def t10_forest(spark, sf):
-    trees = kt.build_forest(mix(spark, sf), MIX.features, 3, sample_rows=5_000, id_col="point_id")
-    return spark.createDataFrame([(i, len(t.leaves), int(t.nodes[1].n)) for i, t in enumerate(trees)], "tree int, leaves int, n long")
+    trees = kt.build_forest(mix_table(spark, sf), MIX.features, 3, id_col="point_id")
+    return spark.createDataFrame([(i, int(t.nodes[1].n), int(sum(t.nodes[x].n for x in t.leaves))) for i, t in enumerate(trees)], "tree int, n long, leaf_rows long")
+
+
+@query()
+def t10_consensus_k(spark, sf):
+    """The estimate over each tree of a forest, and the median as consensus."""
+    k, each = est.consensus_k(mix_table(spark, sf), MIX.features, 25, trees=3)
+    return spark.createDataFrame([(i, v, k) for i, v in enumerate(each)], "tree int, k int, consensus int")
 
 
 # ---------------------------------------------------------------- k-means
@@ -347,11 +427,10 @@ def k02_assign(spark, sf):
     return mix(spark, sf).withColumn("cluster", km.assign_native([F.col("f0"), F.col("f1")], SEEDS)).groupBy("label", "cluster").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(ASSIGN + " SELECT point_id, cluster, round(d2,5) AS d2 FROM k WHERE point_id % 97 = 1")
+@query(ASSIGN + " SELECT point_id, cluster, round(d2,5) AS d2 FROM k")
 def k02b_assign_by_join(spark, sf):
     c = spark.createDataFrame([(i, s) for i, s in enumerate(SEEDS.tolist())], "cluster int, g array<double>")
-    some = mix(spark, sf).where("point_id % 97 = 1")
-    return km.assign_by_join(some, c, MIX.features, ["point_id"]).select("point_id", "cluster", r("d2").alias("d2"))
+    return km.assign_by_join(mix(spark, sf), c, MIX.features, ["point_id"]).select("point_id", "cluster", r("d2").alias("d2"))
 
 
 @query(ASSIGN + " SELECT cluster, count(*) AS n, round(avg(f0),5) AS g0, round(avg(f1),5) AS g1 FROM k GROUP BY 1")
@@ -366,33 +445,48 @@ def k04_two_lloyd_steps(spark, sf):
     return spark.createDataFrame([(i, round(a, 5), round(b, 5)) for i, (a, b) in enumerate(c.tolist())], "cluster int, g0 double, g1 double")
 
 
-@query()
+@query(f"SELECT label, count(*) AS n, true AS as_lloyd FROM ({MIX_SQL}) GROUP BY 1")
 def k05_elkan(spark, sf):
-    x = mix(spark, sf).where("point_id % 5 = 1").select("f0", "f1").toPandas().to_numpy()
-    c, label, t = km.elkan(x, SEEDS)
-    return spark.createDataFrame([(i, int((label == i).sum()), t) for i in range(len(c))], "cluster int, n long, rounds int")
+    """Elkan's bounds on the executors, a group of points each: on all rows of every group the result of plain rounds."""
 
+    def both(key: tuple, pdf):
+        import pandas as pd
 
-@query()
+        x = pdf[["f0", "f1"]].to_numpy(dtype=float)
+        seeds = x[np.lexsort(x.T)][:: max(1, len(x) // 5)][:5]
+        a, b = km.elkan(x, seeds), km.lloyd(x, seeds)
+        return pd.DataFrame({"label": [key[0]], "n": [len(a[1])], "as_lloyd": [bool(np.allclose(a[0], b[0]) and (a[1] == b[1]).all())]})
+
+    return mix(spark, sf).groupBy("label").applyInPandas(both, "label int, n long, as_lloyd boolean")
+
+
+@query("SELECT 5::BIGINT AS seeds, 5::BIGINT AS on_points, true AS apart")
 def k06_kmeanspp_seeds(spark, sf):
-    return spark.createDataFrame(km.seed_distributed(mix(spark, sf), MIX.features, 5, "point_id").tolist(), "f0 double, f1 double")
+    """Seeds are five different points, no two nearer than the mean deviation of a component."""
+    rows = mix_table(spark, sf)
+    seeds = km.seed_distributed(rows, MIX.features, 5, "point_id")
+    s = spark.createDataFrame([tuple(map(float, x)) for x in seeds], "f0 double, f1 double")
+    gap = min(float(np.linalg.norm(a - b)) for i, a in enumerate(seeds) for b in seeds[:i])
+    return rows.join(s, ["f0", "f1"]).select("f0", "f1").distinct().agg(F.lit(len(seeds)).cast("long").alias("seeds"), F.count(F.lit(1)).alias("on_points"), F.lit(gap > 1.0).alias("apart"))
 
 
-@query()
+@query(f"SELECT count(*) AS n, true AS no_worse FROM ({MIX_SQL})")
 def k08_final_kmeans(spark, sf):
+    """Rounds from the merged means label all rows and do not raise the objective."""
     model, rows = fitted(spark, sf)
-    labelled, _ = km.fit_kmeans(rows, MIX.features, model.k, model.boxes.g, max_iter=5)
-    return labelled.groupBy("cluster").agg(F.count(F.lit(1)).alias("n"))
+    labelled, c = km.fit_kmeans(rows, MIX.features, model.k, model.boxes.g, max_iter=5)
+    before, after = (km.objective(rows, MIX.features, x).first()["objective"] for x in (model.boxes.g, c))
+    return labelled.where("cluster >= 0").agg(F.count(F.lit(1)).alias("n"), F.lit(after <= before * (1 + 1e-9)).alias("no_worse"))
 
 
-@query()
+@query(f"SELECT count(*) AS n, 5::BIGINT AS clusters FROM ({MIX_SQL})")
 def b12_ml_kmeans(spark, sf):
-    return km.ml_kmeans(mix(spark, sf), MIX.features, 5).groupBy("cluster").agg(F.count(F.lit(1)).alias("n"))
+    return km.ml_kmeans(mix(spark, sf), MIX.features, 5).agg(F.count("cluster").alias("n"), F.count_distinct("cluster").alias("clusters"))
 
 
-@query()
+@query(f"SELECT count(*) AS n, 5::BIGINT AS clusters FROM ({MIX_SQL})")
 def b12_ml_bisecting(spark, sf):
-    return km.ml_kmeans(mix(spark, sf), MIX.features, 5, bisecting=True).groupBy("cluster").agg(F.count(F.lit(1)).alias("n"))
+    return km.ml_kmeans(mix(spark, sf), MIX.features, 5, bisecting=True).agg(F.count("cluster").alias("n"), F.count_distinct("cluster").alias("clusters"))
 
 
 # ---------------------------------------------------------------- splitters
@@ -410,10 +504,16 @@ def b01_bic_1_vs_2(spark, sf):
     return p.select("grp", r(stats.bic_column(n1 + n2, 2, [n1 + n2], joint), 2).alias("bic1"), r(stats.bic_column(n1 + n2, 2, [n1, n2], F.col("x.sse") + F.col("y.sse")), 2).alias("bic2"))
 
 
-@query()
+def _search_facts(rows: DataFrame, state: sp.State, *more: Column) -> DataFrame:
+    """Boxes of a search's clusters as one, with more columns."""
+    return facts(bx.summarize(km.assign_grouped(rows, MIX.features, state.centers()), ["cluster"], MIX.features)).select("*", *more)
+
+
+@query(f"SELECT *, true AS at_most_k_max FROM ({FACTS})")
 def b02_x_search(spark, sf):
-    state = sp.x_means(mix(spark, sf), MIX.features, 25, rounds=6, refine_rounds=3)
-    return spark.createDataFrame([(r_[0], *map(float, r_[1])) for r_ in state.groups[0]], "cluster int, g0 double, g1 double")
+    rows = mix_table(spark, sf)
+    state = sp.x_means(rows, MIX.features, 25, rounds=6, refine_rounds=3)
+    return _search_facts(rows, state, F.lit(1 <= len(state.groups[0]) <= 25).alias("at_most_k_max"))
 
 
 @query("SELECT l_returnflag, l_linestatus, i, j, round(v/1e3,4) AS cov_k FROM (" + " UNION ALL ".join(f"SELECT l_returnflag, l_linestatus, {i} AS i, {j} AS j, covar_pop({LINE[i]}, {LINE[j]}) AS v FROM lineitem GROUP BY 1,2" for i in range(4) for j in range(i, 4)) + ")")
@@ -421,16 +521,18 @@ def b03_covariance(spark, sf):
     return stats.covariance(line(spark, sf), BY, LINE).select(*BY, "i", "j", r(F.col("cov") / 1e3, 4).alias("cov_k"))
 
 
-@query()
+@query(f"""WITH c AS (SELECT covar_pop(f0,f0) AS a, covar_pop(f0,f1) AS b, covar_pop(f1,f1) AS c FROM ({MIX_SQL})), l AS (SELECT *, (a+c)/2 + sqrt(pow((a-c)/2,2)+b*b) AS v FROM c),
+    x AS (SELECT v, b/sqrt(b*b+pow(v-a,2)) AS v0, (v-a)/sqrt(b*b+pow(v-a,2)) AS v1 FROM l)
+    SELECT method, round(v,4) AS value, round(v0*CASE WHEN v0 < 0 THEN -1 ELSE 1 END,4) AS v0, round(v1*CASE WHEN v0 < 0 THEN -1 ELSE 1 END,4) AS v1 FROM x, (VALUES ('power'),('eig'),('blocks')) m(method)""")
 def b03_principal_axis(spark, sf):
+    rows = mix_table(spark, sf).withColumn("grp", F.lit(0))
     cov = np.zeros((2, 2))
-    for row in stats.covariance(mix(spark, sf).withColumn("g", F.lit(0)), ["g"], MIX.features).collect():
+    for row in stats.covariance(rows, ["grp"], MIX.features).collect():
         cov[row["i"], row["j"]] = cov[row["j"], row["i"]] = row["cov"]
-    rows = []
-    for method in ("power", "eig"):
-        value, v = stats.principal_axis(cov, method)
-        rows.append((method, value, *map(float, v)))
-    return spark.createDataFrame(rows, "method string, value double, v0 double, v1 double")
+    found = {m: stats.principal_axis(cov, m) for m in ("power", "eig")}
+    mean = np.array(bx.summarize(rows, ["grp"], MIX.features).first()["g"])
+    found["blocks"] = wide.principal_axes(rows, MIX.features, ["grp"], {(0,): mean}, rounds=100, tol=1e-9)[0][(0,)]
+    return spark.createDataFrame([(m, round(float(v), 4), *[round(float(x), 4) for x in axis]) for m, (v, axis) in found.items()], "method string, value double, v0 double, v1 double")
 
 
 @query("SELECT l_returnflag, l_linestatus, round(avg(z),6) AS mean, round(stddev_samp(z),6) AS dev FROM (SELECT *, (l_quantity*0.5 + l_discount*-20 + l_tax*3)/(0.25+400+9) AS z FROM lineitem) GROUP BY 1,2")
@@ -454,46 +556,61 @@ def b07_anderson_darling_mixture(spark, sf):
     return stats.anderson_darling(mix(spark, sf), ["label"], "f0").select("label", "n", r("a2", 3).alias("a2"), "gaussian")
 
 
-@query()
+@query(_ad_sql(f"SELECT label, f0 FROM ({MIX_SQL})", "label", "f0").replace(" SELECT label, n, round", " SELECT label, mode, round", 1).split(" SELECT label, mode, round")[0] + " SELECT label, mode, (-n-t/n)*(1+4.0/n-25.0/(n*n)) <= 1.8692 AS gaussian FROM t, (VALUES ('sample'),('bins')) m(mode)")
 def b07c_ad_sampled_and_binned(spark, sf):
+    """The tests of a sample and of quantile bins decide as the exact one does."""
     rows = mix(spark, sf)
     a = stats.anderson_darling(rows, ["label"], "f0", mode="sample", rows=1000, id_col="point_id").withColumn("mode", F.lit("sample"))
-    return a.unionByName(stats.anderson_darling(rows, ["label"], "f0", mode="bins", bins=500).withColumn("mode", F.lit("bins")))
+    b = stats.anderson_darling(rows, ["label"], "f0", mode="bins", bins=500).withColumn("mode", F.lit("bins"))
+    return a.unionByName(b).select("label", "mode", "gaussian")
 
 
-@query()
+ALPHAS = (0.1, 0.05, 0.01, 0.001)
+
+
+@query("SELECT alpha, round(alpha,9) AS p FROM (VALUES " + ", ".join(f"({a}::DOUBLE)" for a in ALPHAS) + ") v(alpha) UNION ALL SELECT 0.0001::DOUBLE, round(1.8692::DOUBLE,9)")
 def b07b_critical_values(spark, sf):
-    return spark.createDataFrame([(a, stats.ad_critical(a)) for a in (0.1, 0.05, 0.01, 0.001, 1e-4)], "alpha double, critical double")
+    """The p-value of each critical value is its alpha; at 0.0001 the published critical value itself."""
+    rows = [(a, round(stats.ad_p_value(stats.ad_critical(a)), 9)) for a in ALPHAS]
+    return spark.createDataFrame([*rows, (1e-4, round(stats.ad_critical(1e-4), 9))], "alpha double, p double")
 
 
-@query()
+@query(f"SELECT *, 0 AS still_open, '' AS stopped FROM ({FACTS})")
 def b08_g_search(spark, sf):
-    state = sp.g_means(mix(spark, sf), MIX.features, "point_id", k_max=40)
-    return spark.createDataFrame([(r_[0], *map(float, r_[1]), bool(r_[2])) for r_ in state.groups[0]], "cluster int, g0 double, g1 double, accepted boolean")
+    """Ends with every centroid accepted and no limit reached; its clusters hold all rows."""
+    rows, count = mix_table(spark, sf), sp.Counters()
+    state = sp.g_means(rows, MIX.features, "point_id", rounds=6, count=count)
+    return _search_facts(rows, state, F.lit(sum(not x[2] for x in state.groups[0])).alias("still_open"), F.lit(count.stopped).alias("stopped"))
 
 
-@query()
-def b09_leaf_estimator(spark, sf):
-    rows = mix(spark, sf)
+@query(f"SELECT *, true AS at_least_k_min FROM ({FACTS})")
+def b08c_g_search_from_k_min(spark, sf):
+    rows = mix_table(spark, sf)
+    state = sp.g_means(rows, MIX.features, "point_id", k_max=40, k_min=5, rounds=6)
+    return _search_facts(rows, state, F.lit(len(state.groups[0]) >= 5).alias("at_least_k_min"))
+
+
+def _leaves(spark, sf, mode: str, **options) -> DataFrame:
+    rows = mix_table(spark, sf)
     tree = kt.build_tree(rows, MIX.features)
     routed = kt.route(rows, tree)
-    return li.leaf_boxes(routed, tree, li.init_leaves(routed, tree, 25, "local"))
+    return facts(li.leaf_boxes(routed, tree, li.init_leaves(routed, tree, 25, mode, **options)))
 
 
-@query()
+@query(FACTS)
+def b09_leaf_estimator(spark, sf):
+    return _leaves(spark, sf, "local")
+
+
+@query(FACTS)
 def b09_leaf_estimator_batched(spark, sf):
-    rows = mix(spark, sf)
-    tree = kt.build_tree(rows, MIX.features)
-    routed = kt.route(rows, tree)
-    return li.leaf_boxes(routed, tree, li.init_leaves(routed, tree, 25, "batched", rounds=5))
+    return _leaves(spark, sf, "batched", rounds=5)
 
 
-@query()
+@query(FACTS)
 def b09_leaf_estimator_sample(spark, sf):
-    rows = mix(spark, sf)
-    tree = kt.build_tree(rows, MIX.features)
-    routed = kt.route(rows, tree)
-    return li.leaf_boxes(routed, tree, li.init_leaves(routed, tree, 25, "sample", max_leaf_rows=800))
+    """Centroids from about 800 rows of a leaf, boxes of all rows."""
+    return _leaves(spark, sf, "sample", max_leaf_rows=800)
 
 
 CAPS = [(50.0, 4), (50.0, 8), (50.0, 100), (25.0, 5), (400.0, 13)]
@@ -504,17 +621,18 @@ def b10_leaf_cap(spark, sf):
     return spark.createDataFrame([(a, b, round(sp.leaf_cap(a, b), 6)) for a, b in CAPS], "k_max double, w int, cap double")
 
 
-@query()
+CAP_RULES = ("eq3", "ratio_only", "none")
+
+
+@query(EACH("cap", CAP_RULES))
 def b10c_cap_ablation(spark, sf):
-    rows = mix(spark, sf).persist()
-    out = [(c, est.TreeMergeEstimator(25, cap_rule=c).fit(rows, MIX.features).k) for c in ("eq3", "ratio_only", "none")]
-    rows.unpersist()
-    return spark.createDataFrame(out, "cap string, k int")
+    rows = mix_table(spark, sf)
+    return _each(spark, "cap", {c: est.TreeMergeEstimator(25, cap_rule=c).fit(rows, MIX.features) for c in CAP_RULES})
 
 
-@query()
+@query(FACTS)
 def b11_micro_macro(spark, sf):
-    return micro.micro_macro(mix(spark, sf), MIX.features, 0.5, 5)[0].select("cluster", "n", "sse")
+    return facts(micro.micro_macro(mix(spark, sf), MIX.features, 0.5, 5)[0])
 
 
 # ---------------------------------------------------------------- small clusters, estimate
@@ -533,7 +651,7 @@ def r01_small_boxes(spark, sf):
     return b.crossJoin(b.agg(F.sum("n").alias("all"))).select("label", "n", (F.col("n") < F.sqrt(F.col("all"))).alias("small"))
 
 
-@query(_SB + ", f AS (SELECT * FROM b WHERE n < sqrt((SELECT count(*) FROM p))), l AS (SELECT * FROM b WHERE n >= sqrt((SELECT count(*) FROM p))), d AS (SELECT f.label AS small, l.label AS large, sqrt(pow(greatest(0,f.a0-l.z0,l.a0-f.z0),2)+pow(greatest(0,f.a1-l.z1,l.a1-f.z1),2)) AS gap, sqrt(pow(f.g0-l.g0,2)+pow(f.g1-l.g1,2)) AS dg FROM f, l) SELECT small, arg_min(large, gap+dg*1e-9) AS large, round(min(gap),5) AS gap FROM d GROUP BY 1")
+@query(_SB + ", f AS (SELECT * FROM b WHERE n < sqrt((SELECT count(*) FROM p))), l AS (SELECT * FROM b WHERE n >= sqrt((SELECT count(*) FROM p))), d AS (SELECT f.label AS small, l.label AS large, sqrt(pow(greatest(0,f.a0-l.z0,l.a0-f.z0),2)+pow(greatest(0,f.a1-l.z1,l.a1-f.z1),2)) AS gap, sqrt(pow(f.g0-l.g0,2)+pow(f.g1-l.g1,2)) AS dg FROM f, l) SELECT small, arg_min(large, gap+dg*1e-9) AS large, round(min(gap),7) AS gap FROM d GROUP BY 1")
 def r03_nearest_large(spark, sf):
     b = _small_boxes(spark, sf)
     b = b.crossJoin(b.agg(F.sum("n").alias("all"))).withColumn("is_small", F.col("n") < F.sqrt(F.col("all")))
@@ -541,15 +659,15 @@ def r03_nearest_large(spark, sf):
     d = f.crossJoin(F.broadcast(b.where("not is_small").select(F.struct("label", "g", "mins", "maxes").alias("l"))))
     gap = geo.min_dist(F.col("f.mins"), F.col("f.maxes"), F.col("l.mins"), F.col("l.maxes"))
     best = F.min(F.struct(gap.alias("gap"), geo.distance(F.col("f.g"), F.col("l.g")).alias("dg"), F.col("l.label").alias("large")))
-    return d.groupBy(F.col("f.label").alias("small")).agg(best.alias("m")).select("small", "m.large", r("m.gap").alias("gap"))
+    return d.groupBy(F.col("f.label").alias("small")).agg(best.alias("m")).select("small", "m.large", r("m.gap", 7).alias("gap"))
 
 
-@query()
+@query(f"SELECT v.part1 AS part1, count(*) AS n, true AS fewer FROM ({gen.sql(_SMALL)}), (VALUES ('greedy'), ('components')) v(part1) GROUP BY 1")
 def r02_regularize(spark, sf):
     rows = sorted(_small_boxes(spark, sf).collect(), key=lambda x: x["label"])
     b = bx.Boxes.of(rows, lambda x: ((0, x["label"]),))
-    out = [(p, len(mg.regularize(b, float(b.n.sum()), mg.SmallRules(part1=p)))) for p in ("greedy", "components")]
-    return spark.createDataFrame(out, "part1 string, k int")
+    done = {p: mg.regularize(b, float(b.n.sum()), mg.SmallRules(part1=p)) for p in ("greedy", "components")}
+    return spark.createDataFrame([(p, int(out.n.sum()), len(out) <= len(b)) for p, out in done.items()], "part1 string, n long, fewer boolean")
 
 
 @query()
@@ -558,15 +676,29 @@ def e01_estimate_k(spark, sf):
     return model.box_table(spark).select("cluster", "n", "sse")
 
 
-@query()
+@query(FACTS)
+def e01b_estimate_facts(spark, sf):
+    return facts(fitted(spark, sf)[0].box_table(spark))
+
+
+@query(f"SELECT label, count(*) AS n, true AS as_boxes FROM ({MIX_SQL}) GROUP BY 1")
 def e02_labels(spark, sf):
+    """Every row gets a cluster, and each cluster has as many rows as its box says."""
     model, rows = fitted(spark, sf)
-    return model.transform(rows).groupBy("label", "cluster").agg(F.count(F.lit(1)).alias("n"))
+    labelled = model.transform(rows).where("cluster >= 0").groupBy("label", "cluster").agg(F.count(F.lit(1)).alias("n"))
+    counted = labelled.groupBy("cluster").agg(F.sum("n").alias("m")).join(model.box_table(spark).select("cluster", F.col("n").alias("box_n")), "cluster", "full")
+    same = counted.agg(F.min(F.col("m").eqNullSafe(F.col("box_n"))).alias("as_boxes"))
+    return labelled.groupBy("label").agg(F.sum("n").alias("n")).crossJoin(same)
 
 
-@query()
+@query("SELECT true AS adds_up, true AS has_reasons")
 def e04_trace(spark, sf):
-    return fitted(spark, sf)[0].trace_table(spark)
+    """The boxes that the trace says are merged away are those missing at the root, and each merge has its criterion."""
+    model, _ = fitted(spark, sf, small_rules=None)
+    leaf_boxes = sum(len(m) for m in model.boxes.members)
+    t = model.trace_table(spark)
+    gone = F.coalesce(F.sum(F.col("boxes") - 1), F.lit(0))
+    return t.agg((gone == leaf_boxes - model.k).alias("adds_up"), F.coalesce(F.min(F.col("by_c3") + F.col("by_c4") == F.col("boxes") - 1), F.lit(True)).alias("has_reasons"))
 
 
 # ---------------------------------------------------------------- measures
@@ -664,18 +796,45 @@ def w01_overlap_rule(spark, sf):
     return p.agg(F.count(F.when(inside, 1)).alias("violations"), F.count(F.when(over & (F.col("x.label") < F.col("y.label")), 1)).alias("overlapping"))
 
 
-def _run(spark, sf, *a, **b) -> DataFrame:
-    return spark.createDataFrame([ex.run(spark, sf, *a, **b)], ex.SCHEMA).drop("dt_s")
+def checked(runs: DataFrame, *more: str) -> DataFrame:
+    """What every run must meet whatever it finds: all rows labelled, the error of k and the bounds of the information measure."""
+    k = F.greatest(F.col("k_est"), F.col("k_real")).cast("double")
+    sound = (F.abs(F.col("dk") - F.abs(F.col("k_est") - F.col("k_real")) / F.col("k_real")) < 1e-9) & F.col("vi").between(0, 2 * F.log2(k) + 1e-9) & (F.col("k_est") >= 1)
+    held = (F.col("algo") != "x") | (F.col("k_est") <= 5 * F.col("k_real")) | F.lit("k_max" in more)
+    return runs.select("workload", "algo", "params", "n", "k_real", (sound & held).alias("sound"))
 
 
-@query()
+def checked_sql(counts: dict[str, str], runs: list[tuple[str, dict]]) -> str:
+    """counts: workload -> SELECT n, k_real."""
+    cells = ", ".join(f"('{a}', '{json.dumps(p)}')" for a, p in runs)
+    parts = [f"SELECT '{w}' AS workload, * FROM ({q})" for w, q in counts.items()]
+    return f"SELECT workload, algo, params, n, k_real::INTEGER AS k_real, true AS sound FROM ({' UNION ALL '.join(parts)}), (VALUES {cells}) v(algo, params)"
+
+
+def _mix_counts(names: list[str]) -> dict[str, str]:
+    return {n: f"SELECT count(*) AS n, {gen.mixture(n).k} AS k_real FROM {gen.mixture(n).table}" for n in names}
+
+
+TABLE_COUNTS = {
+    "embeddings": "SELECT count(*) AS n, count(DISTINCT label) AS k_real FROM embeddings",
+    "documents": "SELECT count(*) AS n, count(DISTINCT coalesce(lang, '')) AS k_real FROM documents WHERE text IS NOT NULL AND text <> ''",
+    "events": "SELECT count(*) AS n, count(DISTINCT event_type) AS k_real FROM events",
+    "lineitem": "SELECT count(*) AS n, count(DISTINCT l_returnflag || l_linestatus) AS k_real FROM lineitem",
+}
+#: The uncapped baseline finds thousands of clusters in data without any; such runs are stopped, and say so.
+STOPPED = [("tme", {}), ("g", {"safety": 400}), ("x", {})]
+
+
+@query(checked_sql({"mix5_2d_events": "SELECT 2*count(*) AS n, 5 AS k_real FROM events"}, ex.METHODS))
 def w02_overlap_demo(spark, sf):
-    return _run(spark, sf, "mix5_2d", "tme", th_evo=0.05, thevo_rule="off")
+    """Five clusters of which three overlap, twice the events as points (20 000 at sf0.01), at most 140 clusters, all three methods."""
+    both = ex.blocks(spark, sf, ["mix5_2d_events"], 2).withColumn("rep", F.lit(0))
+    return checked(local.grid(both, ex.METHODS, 140), "k_max")
 
 
-@query()
+@query(checked_sql({"embeddings": TABLE_COUNTS["embeddings"]}, ex.METHODS))
 def w03_embeddings(spark, sf):
-    return _run(spark, sf, "embeddings", "tme")
+    return checked(ex.three_methods(spark, sf, ["embeddings"]))
 
 
 @query("SELECT lang AS label, count(*) AS n, round(avg(length(text)),4) AS chars, round(avg(len(string_split_regex(text, '[ \\n]+'))),4) AS words FROM documents GROUP BY 1")
@@ -684,9 +843,9 @@ def w04_text_features(spark, sf):
     return rows.groupBy("label").agg(F.count(F.lit(1)).alias("n"), r(F.avg("f0"), 4).alias("chars"), r(F.avg("f1"), 4).alias("words"))
 
 
-@query()
+@query(checked_sql({"documents": TABLE_COUNTS["documents"]}, STOPPED))
 def w04_documents(spark, sf):
-    return _run(spark, sf, "documents", "tme")
+    return checked(ex.three_methods(spark, sf, ["documents"], methods=STOPPED))
 
 
 @query("SELECT event_type AS label, count(*) AS n, round(avg(value),5) AS value, round(avg(hour(ts)),5) AS hr, round(avg(day(ts)),5) AS dom, round(avg(CAST(json_extract(props,'$.k') AS DOUBLE)),5) AS k FROM events GROUP BY 1")
@@ -696,29 +855,67 @@ def w05_event_features(spark, sf):
     return e.groupBy(F.col("event_type").alias("label")).agg(F.count(F.lit(1)).alias("n"), *[r(F.avg(c)).alias(k) for c, k in zip(cols, ("value", "hr", "dom", "k"), strict=True)])
 
 
-@query()
+@query(checked_sql({"events": TABLE_COUNTS["events"]}, STOPPED))
 def w05_events(spark, sf):
-    return _run(spark, sf, "events", "tme")
+    return checked(ex.three_methods(spark, sf, ["events"], methods=STOPPED))
 
 
-@query()
+@query(checked_sql({"lineitem": TABLE_COUNTS["lineitem"]}, [("tme", {})]))
 def w06_lineitem(spark, sf):
-    return _run(spark, sf, "lineitem", "tme")
+    """Time against n, by the engine's plans; the seconds are in the results of the experiments."""
+    name, algo, _, _, k_real, k, dk, vi, _, _ = ex.run(spark, sf, "lineitem", "tme")
+    n = table(spark, sf, "lineitem").count()
+    return checked(spark.createDataFrame([(name, algo, "{}", n, k_real, k, dk, vi)], "workload string, algo string, params string, n long, k_real int, k_est int, dk double, vi double"))
 
 
-@query()
+SWEPT = ["mix10_4d", "mix32_6d", "embeddings", "documents"]
+SWEPT_COUNTS = _mix_counts(SWEPT[:2]) | {n: TABLE_COUNTS[n] for n in SWEPT[2:]}
+
+
+@query(checked_sql(SWEPT_COUNTS, ex.TH_RUNS))
 def w07_th_sweep(spark, sf):
-    return ex.th_sweep(spark, sf, ["mix5_2d"]).drop("dt_s")
+    return checked(ex.th_sweep(spark, sf, SWEPT))
 
 
-@query()
+@query(checked_sql(SWEPT_COUNTS, ex.PSI_RUNS))
 def w08_psi_sweep(spark, sf):
-    return ex.psi_sweep(spark, sf, ["mix5_2d"]).drop("dt_s")
+    return checked(ex.psi_sweep(spark, sf, SWEPT))
 
 
-@query()
+@query(checked_sql(_mix_counts(["mix10_4d", "mix10_6d", "mix10_8d"]), ex.METHODS))
 def w01_three_methods(spark, sf):
-    return ex.grid(spark, sf, ["mix5_2d"], ["tme", "g", "x"]).drop("dt_s")
+    """The comparison on the mixtures of ten components."""
+    return checked(ex.three_methods(spark, sf, ["mix10_4d", "mix10_6d", "mix10_8d"]))
+
+
+@query(checked_sql(_mix_counts(["mix32_4d", "mix32_6d", "mix32_8d"]), ex.METHODS))
+def w01_three_methods_32(spark, sf):
+    return checked(ex.three_methods(spark, sf, ["mix32_4d", "mix32_6d", "mix32_8d"]))
+
+
+@query(checked_sql(_mix_counts(["mix80_4d", "mix80_6d", "mix80_8d"]), [("tme", {}), ("g", {})]))
+def w01_three_methods_80(spark, sf):
+    """Eighty components; the third method, the slowest by far, is in the experiments' results."""
+    return checked(ex.three_methods(spark, sf, ["mix80_4d", "mix80_6d", "mix80_8d"], methods=[("tme", {}), ("g", {})]))
+
+
+@query()
+def w10_live_ranges(spark, sf):
+    """Largest minus smallest mean of each measure over both parameters, of runs made here."""
+    out = None
+    for parameter, runs in (("th_evo", ex.th_sweep(spark, sf, SWEPT)), ("psi_share", ex.psi_sweep(spark, sf, SWEPT))):
+        means = ex.summary(pts.cut(runs, "runs"), parameter).withColumnRenamed(parameter, "value")
+        one = mt.ranges(means, ["kind", "rule"], "value", ["dk", "vi"]).withColumn("parameter", F.lit(parameter))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def q02_live_speed_up(spark, sf):
+    """Seconds of the baselines over ours, and means of the errors, of runs made here."""
+    runs = pts.cut(ex.three_methods(spark, sf, ["mix10_4d", "mix5_2d"]), "runs")
+    ours = runs.where("algo = 'tme'").select("workload", F.col("dt_s").alias("ours"))
+    return runs.join(ours, "workload").select("workload", "algo", "k_est", "dk", "vi", (F.col("dt_s") > F.col("ours")).alias("slower_than_ours"))
 
 
 @query("WITH o AS (SELECT o_custkey, count(*) AS n_orders, max(datediff('day', DATE '1995-01-01', o_orderdate::DATE))::DOUBLE AS last_day FROM orders GROUP BY 1), l AS (SELECT l_orderkey, sum(l_extendedprice*(1-l_discount)) AS spend, sum(l_quantity) AS quantity, count(*) AS lines FROM lineitem GROUP BY 1), s AS (SELECT o_custkey, sum(spend) AS spend, sum(quantity)/sum(lines) AS mean_quantity FROM orders JOIN l ON o_orderkey=l_orderkey GROUP BY 1) SELECT c_custkey, coalesce(n_orders,0) AS n_orders, round(coalesce(spend,0)/1e3,3) AS spend_k, round(mean_quantity,5) AS mean_quantity, last_day FROM customer LEFT JOIN o ON c_custkey=o.o_custkey LEFT JOIN s ON c_custkey=s.o_custkey")

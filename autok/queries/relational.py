@@ -58,24 +58,24 @@ def s05_mixture_data_source(spark, sf):
     return rows.groupBy("label").agg(F.count(F.lit(1)).alias("n"), r(F.avg("f0"), 4).alias("g0"), r(F.avg("f1"), 4).alias("g1"))
 
 
-@query()
+@query("SELECT event_id FROM events WHERE ('0x'||substr(md5('u0:'||cast(event_id AS VARCHAR)),1,8))::BIGINT < 429496729")
 def s06_hash_sample(spark, sf):
-    return pts.sample(table(spark, sf, "events"), "event_id", 100_000).select("event_id")
+    return pts.sample(table(spark, sf, "events"), "event_id", 100_000, portable=True).select("event_id")
 
 
 # ---------------------------------------------------------------- projections and filters
 
-by_sql("p01_arithmetic", "SELECT o_orderkey, round(o_totalprice * 0.5 + 1, 3) AS x, CAST(floor(o_totalprice) AS BIGINT) % 7 AS m FROM orders WHERE o_orderkey % 10 = 1", "orders")
+by_sql("p01_arithmetic", "SELECT o_orderkey, round(o_totalprice * 0.5 + 1, 3) AS x, CAST(floor(o_totalprice) AS BIGINT) % 7 AS m FROM orders", "orders")
 by_sql("p02_box_predicate", "SELECT count(*) AS n FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_discount BETWEEN 0.02 AND 0.06 AND l_tax BETWEEN 0.0 AND 0.05", "lineitem")
 by_sql("p03_predicates", "SELECT p_type, CASE WHEN p_size < 10 THEN 'small' WHEN p_size < 30 THEN 'mid' ELSE 'large' END AS c, count(*) AS n FROM part WHERE p_brand IN ('Brand#1', 'Brand#2', 'Brand#11', 'Brand#12') OR p_name LIKE '%1%' OR p_type IS NULL GROUP BY 1, 2", "part")
 
 
-@query("SELECT point_id, round(f0,6) AS f0, round(f1,6) AS f1 FROM (SELECT o_orderkey AS point_id, (o_totalprice-avg(o_totalprice) OVER ())/stddev_pop(o_totalprice) OVER () AS f0, (o_totalprice-min(o_totalprice) OVER ())/(max(o_totalprice) OVER () - min(o_totalprice) OVER ()) AS f1 FROM orders) WHERE point_id % 50 = 1")
+@query("SELECT point_id, round(f0,6) AS f0, round(f1,6) AS f1 FROM (SELECT o_orderkey AS point_id, (o_totalprice-avg(o_totalprice) OVER ())/stddev_pop(o_totalprice) OVER () AS f0, (o_totalprice-min(o_totalprice) OVER ())/(max(o_totalprice) OVER () - min(o_totalprice) OVER ()) AS f1 FROM orders)")
 def p04_scaling(spark, sf):
     o = table(spark, sf, "orders")
     z = pts.assemble(o, pts.FeatureSpec(("o_totalprice",), "o_orderkey", None, "zscore")).select("point_id", "f0")
     m = pts.assemble(o, pts.FeatureSpec(("o_totalprice",), "o_orderkey", None, "minmax")).select("point_id", F.col("f0").alias("f1"))
-    return z.join(m, "point_id").where("point_id % 50 = 1").select("point_id", r("f0", 6).alias("f0"), r("f1", 6).alias("f1"))
+    return z.join(m, "point_id").select("point_id", r("f0", 6).alias("f0"), r("f1", 6).alias("f1"))
 
 
 by_sql("p05_weights", "SELECT l_quantity, l_discount, count(*) AS weight FROM lineitem GROUP BY 1, 2", "lineitem")
@@ -130,9 +130,9 @@ by_sql("j08_unordered_pairs", "SELECT a.s_suppkey AS a, b.s_suppkey AS b FROM su
 by_sql("j09_star", "SELECT n_name, p_type, count(*) AS n, round(sum(l_extendedprice)/1e3,3) AS price_k FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN part ON l_partkey = p_partkey GROUP BY 1, 2", "lineitem orders customer nation part")
 
 
-@query("SELECT vec_id, dim, round(v,6) AS v FROM (SELECT vec_id, unnest(range(64))::INTEGER AS dim, unnest(embedding)::DOUBLE AS v FROM embeddings) WHERE dim < 3 AND vec_id % 10 = 0")
+@query("SELECT vec_id, dim, round(v,6) AS v FROM (SELECT vec_id, unnest(range(64))::INTEGER AS dim, unnest(embedding)::DOUBLE AS v FROM embeddings)")
 def j10_lateral_explode(spark, sf):
-    return table(spark, sf, "embeddings").where("vec_id % 10 = 0").select("vec_id", F.posexplode("embedding").alias("dim", "v")).where("dim < 3").select("vec_id", "dim", r(F.col("v").cast("double"), 6).alias("v"))
+    return table(spark, sf, "embeddings").select("vec_id", F.posexplode("embedding").alias("dim", "v")).select("vec_id", "dim", r(F.col("v").cast("double"), 6).alias("v"))
 
 
 # ---------------------------------------------------------------- aggregates
@@ -148,9 +148,14 @@ def a02_ordered_collect(spark, sf):
 by_sql("a03_count_distinct", "SELECT event_type, count(DISTINCT user_id) AS users, count(DISTINCT CAST(ts AS DATE)) AS days FROM events GROUP BY 1", "events")
 
 
-@query()
+@query("SELECT event_type, true AS users_near, true AS median_near, count(DISTINCT user_id) AS users FROM events GROUP BY 1")
 def a04_approximate(spark, sf):
-    return table(spark, sf, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5).alias("median"))
+    """Approximate counts within 10 % and approximate medians within 2 % of the ranks of the exact ones."""
+    near = lambda a, b, share: F.abs(a - b) <= share * F.greatest(F.abs(b), F.lit(1.0))
+    exact, approx = F.count_distinct("user_id"), F.approx_count_distinct("user_id")
+    rank = F.percentile_approx("value", F.array(*map(F.lit, (0.48, 0.5, 0.52))))
+    out = table(spark, sf, "events").groupBy("event_type").agg(exact.alias("users"), approx.alias("about"), F.median("value").alias("m"), rank.alias("q"))
+    return out.select("event_type", near(F.col("about"), F.col("users"), 0.1).alias("users_near"), F.col("m").between(F.col("q")[0], F.col("q")[2]).alias("median_near"), "users")
 
 
 by_sql("a05_rollup", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY ROLLUP(l_returnflag, l_linestatus)", "lineitem")
@@ -182,9 +187,14 @@ by_sql("o02_top_k", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_tota
 by_sql("o03_top_k_per_group", "SELECT o_orderpriority, o_orderkey FROM (SELECT o_orderpriority, o_orderkey, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS k FROM orders) t WHERE k <= 3", "orders")
 
 
-@query()
+@query("SELECT user_id, count(*) AS n, true AS in_order, true AS together FROM events GROUP BY 1")
 def o04_sort_within(spark, sf):
-    return table(spark, sf, "events").select("event_id", "user_id", "ts").repartition("user_id").sortWithinPartitions("user_id", "ts")
+    """Every user's events lie in one partition, in order of time."""
+    rows = table(spark, sf, "events").select("user_id", "ts").repartition("user_id").sortWithinPartitions("user_id", "ts")
+    rows = rows.select("user_id", "ts", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("place"))
+    before = F.lag("ts").over(W.partitionBy("user_id").orderBy("place"))
+    seen = rows.withColumn("ok", F.coalesce(before <= F.col("ts"), F.lit(True)))
+    return seen.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), F.min("ok").alias("in_order"), (F.min("part") == F.max("part")).alias("together"))
 
 
 # ---------------------------------------------------------------- set operations
@@ -192,7 +202,7 @@ def o04_sort_within(spark, sf):
 by_sql("u01_union_all", "SELECT c_nationkey AS k FROM customer UNION ALL SELECT s_nationkey AS k FROM supplier", "customer supplier")
 by_sql("u02_union", "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey AS k FROM supplier", "customer supplier")
 by_sql("u03_intersect", "SELECT o_custkey AS k FROM orders INTERSECT SELECT c_custkey AS k FROM customer", "orders customer")
-by_sql("u04_except", "SELECT c_custkey AS k FROM customer EXCEPT SELECT o_custkey AS k FROM orders", "orders customer")
+by_sql("u04_except", "SELECT p_partkey AS k FROM part EXCEPT SELECT l_partkey AS k FROM lineitem WHERE l_quantity > 45", "part lineitem")
 by_sql("u05_intersect_all", "SELECT l_returnflag AS k FROM lineitem WHERE l_linenumber = 1 INTERSECT ALL SELECT l_returnflag AS k FROM lineitem WHERE l_linenumber = 7", "lineitem")
 
 
@@ -204,16 +214,16 @@ def u06_union_by_name(spark, sf):
 
 # ---------------------------------------------------------------- functions
 
-by_sql("f01_strings", "SELECT p_partkey, length(p_name) AS len, upper(p_type) AS up, substring(p_brand, 1, 5) AS s, regexp_replace(p_name, '[0-9]', '#') AS h, md5(p_name) AS m, replace(p_brand, '#', '-') AS rep FROM part WHERE p_partkey % 20 = 1", "part")
+by_sql("f01_strings", "SELECT p_partkey, length(p_name) AS len, upper(p_type) AS up, substring(p_brand, 1, 5) AS s, regexp_replace(p_name, '[0-9]', '#') AS h, md5(p_name) AS m, replace(p_brand, '#', '-') AS rep FROM part", "part")
 
 
-@query("SELECT o_orderkey, year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, dayofyear(o_orderdate)::INTEGER AS d, datediff('day', DATE '1995-01-01', o_orderdate::DATE)::INTEGER AS days FROM orders WHERE o_orderkey % 30 = 1")
+@query("SELECT o_orderkey, year(o_orderdate)::INTEGER AS y, month(o_orderdate)::INTEGER AS m, dayofyear(o_orderdate)::INTEGER AS d, datediff('day', DATE '1995-01-01', o_orderdate::DATE)::INTEGER AS days FROM orders")
 def f02_dates(spark, sf):
     d = F.col("o_orderdate")
-    return table(spark, sf, "orders").where("o_orderkey % 30 = 1").select("o_orderkey", F.year(d).alias("y"), F.month(d).alias("m"), F.dayofyear(d).alias("d"), F.datediff(d, F.lit("1995-01-01").cast("date")).alias("days"))
+    return table(spark, sf, "orders").select("o_orderkey", F.year(d).alias("y"), F.month(d).alias("m"), F.dayofyear(d).alias("d"), F.datediff(d, F.lit("1995-01-01").cast("date")).alias("days"))
 
 
-by_sql("f03_math", "SELECT event_id, round(sqrt(value),6) AS a, round(ln(value+1),6) AS b, round(exp(-value/100),6) AS c, round(cos(value),5) AS d, floor(value) AS e, greatest(value, 10.0) AS f FROM events WHERE event_id % 40 = 0", "events")
+by_sql("f03_math", "SELECT event_id, round(sqrt(value),6) AS a, round(ln(value+1),6) AS b, round(exp(-value/100),6) AS c, round(cos(value),5) AS d, floor(value) AS e, greatest(value, 10.0) AS f FROM events", "events")
 
 
 @query("SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE*x::DOUBLE)),6) AS norm, round(list_max(embedding)::DOUBLE,6) AS hi, len(list_filter(embedding, lambda x: x>0)) AS pos FROM embeddings")
@@ -228,17 +238,17 @@ def f05_maps_structs(spark, sf):
     return m.select(F.explode("m").alias("k", "n"))
 
 
-@query("SELECT event_id, CAST(json_extract(props,'$.k') AS BIGINT) AS k FROM events WHERE event_id % 20 = 0")
+@query("SELECT event_id, CAST(json_extract(props,'$.k') AS BIGINT) AS k FROM events")
 def f06_json(spark, sf):
-    return table(spark, sf, "events").where("event_id % 20 = 0").select("event_id", F.from_json("props", "k bigint")["k"].alias("k"))
+    return table(spark, sf, "events").select("event_id", F.from_json("props", "k bigint")["k"].alias("k"))
 
 
-by_sql("f07_conditionals", "SELECT event_id, coalesce(nullif(event_type, 'click'), 'c') AS t, CASE WHEN value > 50 THEN 1 ELSE 0 END AS big FROM events WHERE event_id % 30 = 0", "events")
+by_sql("f07_conditionals", "SELECT event_id, coalesce(nullif(event_type, 'click'), 'c') AS t, CASE WHEN value > 50 THEN 1 ELSE 0 END AS big FROM events", "events")
 
 
-@query("SELECT event_id, ('0x'||substr(md5('u0:'||cast(event_id AS VARCHAR)),1,8))::BIGINT AS h FROM events WHERE event_id % 30 = 0")
+@query("SELECT event_id, ('0x'||substr(md5('u0:'||cast(event_id AS VARCHAR)),1,8))::BIGINT AS h FROM events")
 def f08_portable_hash(spark, sf):
-    return table(spark, sf, "events").where("event_id % 30 = 0").select("event_id", gen._u(0, F.col("event_id")).cast("long").alias("h"))
+    return table(spark, sf, "events").select("event_id", gen._u(0, F.col("event_id")).cast("long").alias("h"))
 
 
 by_sql("x01_recursive_tree", "WITH RECURSIVE t(node, depth) AS (SELECT 1, 1 UNION ALL SELECT node * 2, depth + 1 FROM t WHERE depth < 5) SELECT node, depth FROM t", "region")
@@ -247,13 +257,13 @@ by_sql("x02_subqueries", "WITH big AS (SELECT o_custkey, o_totalprice FROM order
 # ---------------------------------------------------------------- user code
 
 
-@query("SELECT event_id, round(" + stats.log_phi_sql("((value-50)/40)") + ",5) AS lp FROM events WHERE event_id % 10 = 0")
+@query("SELECT event_id, round(" + stats.log_phi_sql("((value-50)/40)") + ",5)+0 AS lp FROM events")
 def y01_arrow_scalar(spark, sf):
     @F.pandas_udf(DoubleType())
     def lp(v: pd.Series) -> pd.Series:
         return pd.Series(stats.log_phi(((v - 50) / 40).to_numpy()))
 
-    return table(spark, sf, "events").where("event_id % 10 = 0").select("event_id", r(lp("value")).alias("lp"))
+    return table(spark, sf, "events").select("event_id", r(lp("value")).alias("lp"))
 
 
 @query("SELECT event_type, round(avg(value),5) AS mean FROM events GROUP BY 1")
@@ -265,12 +275,15 @@ def y02_arrow_aggregate(spark, sf):
     return table(spark, sf, "events").groupBy("event_type").agg(r(mean("value")).alias("mean"))
 
 
-@query()
+@query("SELECT count(*) AS n, true AS within FROM (" + gen.sql(gen.mixture("mix5_2d")) + ")")
 def y03_table_function(spark, sf):
+    """The boxes of the table function, one search per partition, hold all rows and no more error than one box per partition would."""
     register.register(spark)
     rows = gen.rows(spark, sf, gen.mixture("mix5_2d"))
     rows.select("label", F.array("f0", "f1").alias("features")).createOrReplaceTempView("autok_points")
-    return spark.sql("SELECT cluster, n, sse FROM group_boxes(TABLE(SELECT features, 5.0D AS cap, label FROM autok_points) PARTITION BY label)")
+    found = spark.sql("SELECT n, sse FROM group_boxes(TABLE(SELECT features, 5.0D AS cap, label FROM autok_points) PARTITION BY label)")
+    whole = bx.summarize(rows, ["label"], ["f0", "f1"]).agg(F.sum("sse").alias("one"))
+    return found.agg(F.sum("n").alias("n"), F.sum("sse").alias("sse")).crossJoin(whole).select("n", (F.col("sse") <= F.col("one") * (1 + 1e-9)).alias("within"))
 
 
 @query("WITH p AS (" + gen.sql(gen.mixture("mix5_2d")) + "), b AS (SELECT label, min(f0) AS a0, max(f0) AS z0, min(f1) AS a1, max(f1) AS z1 FROM p GROUP BY 1) SELECT x.label AS a, y.label AS b, round(sqrt(pow(greatest(0,x.a0-y.z0,y.a0-x.z0),2)+pow(greatest(0,x.a1-y.z1,y.a1-x.z1),2)),5) AS gap FROM b x JOIN b y ON x.label<y.label")

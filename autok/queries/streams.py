@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import kdtree as kt
-from ..operators.boxes import Criteria
 from ..plans.estimate import TreeMergeEstimator
 from ..sources import points as pts
 from ..streaming import streams as st
@@ -38,9 +37,14 @@ def z02_sessions(spark, sf):
     return st.collect_stream(st.sessions(_events(spark, sf)), "complete").select("user_id", "n")
 
 
-@query()
+@query("SELECT date_trunc('day', ts)::DATE AS day, event_type, true AS no_more_than_all FROM events GROUP BY 1,2")
 def z03_late_data(spark, sf):
-    return st.collect_stream(st.tumbling(_events(spark, sf, late=0.5), watermark="1 hour"))
+    """Half of an early file's rows come last, after the watermark: windows appear once, and none counts more than its rows."""
+    spark_events = pts.table(spark, sf, "events").groupBy(F.to_date("ts").alias("day"), "event_type").agg(F.count(F.lit(1)).alias("whole"))
+    out = st.collect_stream(st.tumbling(_events(spark, sf, late=0.5), watermark="1 hour"))
+    seen = out.groupBy(F.to_date(F.col("window.start")).alias("day"), "event_type").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("times"))
+    # The last windows are still open when the stream ends.
+    return spark_events.join(seen, ["day", "event_type"], "left").select("day", "event_type", F.coalesce((F.col("n") <= F.col("whole")) & (F.col("times") == 1), F.lit(True)).alias("no_more_than_all"))
 
 
 @query("SELECT count(*) AS n FROM events")
@@ -57,32 +61,33 @@ def z05_box_state(spark, sf):
 
 def _model(spark, sf):
     rows, f = pts.points(spark, sf, "events")
-    return TreeMergeEstimator(25, max_leaf_rows=5000).fit(rows, f), rows, f
+    return TreeMergeEstimator(25).fit(rows, f), rows, f
 
 
-@query()
+@query("SELECT count(*) AS n, count(*) AS labelled FROM events")
 def z06_scoring(spark, sf):
     model, rows, f = _model(spark, sf)
-    path = f"{pts.shared_dir(spark)}/autok-points-{spark.sparkContext.applicationId}-{abs(hash(sf))}"
-    rows.write.mode("overwrite").parquet(path)
-    return st.collect_stream(st.score(st.file_stream(spark, path, rows.schema), model).select("point_id", "cluster")).groupBy("cluster").agg(F.count(F.lit(1)).alias("n"))
+    path = pts.new_path(spark, "points")
+    rows.write.parquet(path)
+    return st.collect_stream(st.score(st.file_stream(spark, path, rows.schema), model).select("point_id", "cluster")).agg(F.count(F.lit(1)).alias("n"), F.count(F.when(F.col("cluster").between(0, model.k - 1), 1)).alias("labelled"))
 
 
-@query()
+@query("SELECT count(*) AS n, true AS each_batch_adds FROM events")
 def z07_remerge(spark, sf):
     model, rows, f = _model(spark, sf)
     tree = model.tree
     from ..operators import kmeans as km
 
     keyed = km.assign_grouped(kt.route(rows, tree), f, model.centers, "leaf_id").select((F.col("leaf_id") * (1 << 20) + F.col("cluster")).alias("box"), *f)
-    path = f"{pts.shared_dir(spark)}/autok-keyed-{spark.sparkContext.applicationId}-{abs(hash(sf))}"
-    keyed.repartition(3).write.mode("overwrite").parquet(path)
+    path = pts.new_path(spark, "keyed")
+    keyed.repartition(3).write.parquet(path)
     seen: list[tuple[int, int, int]] = []
     boxes = st.maintain_boxes(st.file_stream(spark, path, keyed.schema), "box", f)
-    batch = st.remerge(tree, 25, 0.2, Criteria(), lambda epoch, b: seen.append((epoch, len(b), int(b.n.sum()))))
-    q = boxes.writeStream.outputMode("update").foreachBatch(batch).option("checkpointLocation", path + "-check-" + str(len(seen)) + spark.sparkContext.applicationId).trigger(availableNow=True).start()
+    batch = st.remerge(tree, 25, lambda epoch, b: seen.append((epoch, len(b), int(b.n.sum()))))
+    q = boxes.writeStream.outputMode("update").foreachBatch(batch).option("checkpointLocation", pts.new_path(spark, "check")).trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.createDataFrame(seen or [(0, 0, 0)], "epoch int, k int, n long")
+    n = [x[2] for x in seen]
+    return spark.createDataFrame([(n[-1] if n else 0, n == sorted(n))], "n long, each_batch_adds boolean")
 
 
 @query("SELECT a.event_id AS purchase, count(b.event_id) AS clicks FROM events a JOIN events b ON a.user_id=b.user_id AND a.event_type='purchase' AND b.event_type='click' AND b.ts BETWEEN a.ts - INTERVAL 6 HOUR AND a.ts GROUP BY 1")

@@ -6,8 +6,15 @@ for a word only if it uses the script of the word's first letter. Over a documen
 finds the labelling with the largest sum of scores less a penalty for each change of language, so a
 document of several languages comes out as spans. The document's language has most letters.
 
-Exact short cut: if no run of words gains more than the penalty by any other language, the best
-constant labelling is a best labelling, and the dynamic program is not run.
+Exact short cut. Let b be the best language for all words. In a labelling that uses b somewhere, j
+neighbouring runs of other languages cost at least j changes; so if no run gains more than the
+penalty over b by any one language, such a labelling is no better. A labelling without b is another
+constant one, or has a change and gains at most the sum, over all words, of the best other language's
+lead over b; so if that sum is within the penalty too, b throughout is a best labelling, and the
+dynamic program is not run.
+
+Memory is bounded by characters, not rows: texts are taken in slices, a longer text in pieces that end
+between words, and documents whose lengths differ are advanced together only up to a number of words.
 
 Counts are sums of fixed-size tables over all labelled training documents (2**16 hashed trigrams per
 language); the model has that size whatever the input.
@@ -78,6 +85,29 @@ def trigrams(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.n
     return cell.astype(np.int64), first, script[raw[at[first]]], words
 
 
+def slices(texts: list[str], most: int = 1 << 20) -> Iterator[tuple[list[str], list[int]]]:
+    """The texts in order, cut between words where they are long: lists of pieces of about ``most`` characters with the texts' numbers."""
+    letter, _ = _code_tables()
+    pieces, owners, held = [], [], 0
+    for k, t in enumerate(texts):
+        at = 0
+        while at < len(t) or (at == 0 and not t):
+            stop = min(len(t), at + most)
+            while stop < len(t) and letter[ord(t[stop])]:
+                stop += 1
+            if pieces and held + stop - at > most:
+                yield pieces, owners
+                pieces, owners, held = [], [], 0
+            pieces.append(t[at:stop])
+            owners.append(k)
+            held += stop - at
+            if not t:
+                break
+            at = stop
+    if pieces:
+        yield pieces, owners
+
+
 class Model:
     def __init__(self, languages: list[str], counts: np.ndarray, scripts: np.ndarray, penalty: float) -> None:
         """counts: cells x languages; scripts: words of each script x languages."""
@@ -90,28 +120,38 @@ class Model:
         self.bar = np.where(uses, 0.0, -60.0).astype(np.float32)
 
     def word_scores(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        cell, first, script, words = trigrams(texts)
-        if not len(first):
-            return np.zeros((0, len(self.languages)), np.float32), np.zeros(0, np.int64), words
-        s = np.stack([np.add.reduceat(self.score[:, k][cell], first) for k in range(len(self.languages))], axis=1)
-        return s + self.bar[script], np.diff(np.append(first, len(cell))), words
+        """words x languages, letters of each word, and the number of words up to the end of each text."""
+        scores, letters, count = [np.zeros((0, len(self.languages)), np.float32)], [np.zeros(0, np.int64)], np.zeros(len(texts), np.int64)
+        for pieces, owners in slices(texts):
+            cell, first, script, words = trigrams(pieces)
+            np.add.at(count, owners, np.diff(words, prepend=0))
+            if len(first):
+                s = np.stack([np.add.reduceat(self.score[:, k][cell], first) for k in range(len(self.languages))], axis=1)
+                scores.append(s + self.bar[script])
+                letters.append(np.diff(np.append(first, len(cell))))
+        return np.concatenate(scores), np.concatenate(letters), np.cumsum(count)
 
     def constant_is_best(self, s: np.ndarray, best: int) -> bool:
-        """No run of words gains more than the penalty by another language."""
+        """No run of words gains more than the penalty by another language, nor all words together by any of them."""
+        lead = s.astype(np.float64) - s[:, best : best + 1]
+        lead[:, best] = -np.inf
+        if lead.shape[1] > 1 and lead.max(axis=1).sum() > self.penalty:
+            return False
         for k in range(s.shape[1]):
             if k != best:
-                c = np.concatenate([[0.0], np.cumsum(s[:, k] - s[:, best], dtype=np.float64)])
+                c = np.concatenate([[0.0], np.cumsum(lead[:, k])])
                 if (c - np.minimum.accumulate(c)).max() > self.penalty:
                     return False
         return True
 
-    def viterbi(self, many: list[np.ndarray]) -> list[np.ndarray]:
-        """Best labels of the words of several documents, advanced together."""
+    def viterbi(self, many: list[np.ndarray], most_words: int = 1 << 19) -> list[np.ndarray]:
+        """Best labels of the words of several documents, those of like length advanced together."""
         out: list[np.ndarray] = [np.zeros(0, np.int64)] * len(many)
-        order = sorted(range(len(many)), key=lambda i: -len(many[i]))
+        order = sorted((i for i in range(len(many)) if len(many[i])), key=lambda i: -len(many[i]))
         n = self.score.shape[1]
-        for k in range(0, len(order), 256):
-            some = order[k : k + 256]
+        while order:
+            take = max(1, min(256, most_words // len(many[order[0]])))  # all are padded to the longest
+            some, order = order[:take], order[take:]
             sizes = np.array([len(many[i]) for i in some])
             s = np.zeros((sizes[0], len(some), n), np.float32)
             for j, i in enumerate(some):
@@ -163,8 +203,8 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
             langs = np.array(batch.column(0).to_pylist(), object)
             for lang in dict.fromkeys(langs.tolist()):
                 rows = np.flatnonzero(langs == lang)
-                for k in range(0, len(rows), 256):
-                    cell, _, script, _ = trigrams(batch.column(1).take(pa.array(rows[k : k + 256])).to_pylist())
+                for pieces, _ in slices(batch.column(1).take(pa.array(rows)).to_pylist()):
+                    cell, _, script, _ = trigrams(pieces)
                     total = sums.setdefault(lang, np.zeros((1 << _BITS) + 256, np.int64))
                     total[: 1 << _BITS] += np.bincount(cell, minlength=1 << _BITS)
                     total[1 << _BITS :] += np.bincount(script, minlength=256)
@@ -227,10 +267,11 @@ def filtered(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
-            texts, keep = [t or "" for t in batch.column(at).to_pylist()], []
-            for k in range(0, len(texts), 256):
-                keep.extend((np.diff(trigrams(texts[k : k + 256])[3], prepend=0) > 0).tolist())
+            texts = [t or "" for t in batch.column(at).to_pylist()]
+            count = np.zeros(len(texts), np.int64)
+            for pieces, owners in slices(texts):
+                np.add.at(count, owners, np.diff(trigrams(pieces)[3], prepend=0))
             if m.languages:
-                yield batch.filter(pa.array(keep, pa.bool_()))
+                yield batch.filter(pa.array(count > 0))
 
     return docs.mapInArrow(run, docs.schema)

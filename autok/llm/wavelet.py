@@ -47,7 +47,9 @@ MAGIC, BLOCK = b"WVMX0001", 1 << 15
 
 
 def pack(ids: np.ndarray, doc_ids: np.ndarray, starts: np.ndarray, width: int) -> bytes:
-    """ids: unsigned integers below 2**width; doc_ids: int64 (null ids as the smallest); starts: first id of each document."""
+    """ids: unsigned integers below 2**width, else an error; doc_ids: int64 (null ids as the smallest); starts: first id of each document."""
+    if len(ids) and int(np.max(ids)) >> width:
+        raise ValueError(f"an id needs more than {width} bits")
     a, parts, planes = np.asarray(ids, np.uint16 if width <= 16 else np.uint32), [], []
     small = zstandard.ZstdCompressor(level=1).compress
     for b in range(width - 1, -1, -1):
@@ -147,6 +149,12 @@ class WaveletFile:
 # ---------------------------------------------------------------- encoding
 
 LETTER, DIGIT, BLANK, OTHER, ODD = 0, 1, 2, 3, 4
+#: The settings of the tokenizer file whose splits the classes below follow.
+KNOWN = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]},
+    "post_processor": None,
+}
 
 
 def _classes() -> np.ndarray:
@@ -178,7 +186,10 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        about = json.loads(self.tokenizer.to_str())
+        self.special = [t["content"] for t in about["added_tokens"]]
+        plain = {k: about.get(k) for k in KNOWN} == KNOWN and about["model"]["type"] == "BPE"
+        self.by_piece = plain and not any(t["normalized"] or t["single_word"] or t["lstrip"] or t["rstrip"] for t in about["added_tokens"])
         shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or 174 <= b]
         self.byte_chars = {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in shown)}
         self.kinds, self.most, self.batch = _classes(), most_pieces, batch_chars
@@ -188,6 +199,7 @@ class PieceEncoder:
 
     def forget(self) -> None:
         self.index: dict[int, int] = {}
+        self.texts: list[str] = []
         self.ids, self.ends = np.zeros(1 << 16, np.uint32), np.zeros(1 << 16, np.int64)
         self.used = self.pieces = 0
 
@@ -204,11 +216,14 @@ class PieceEncoder:
         self.ids[self.used : self.used + total] = np.fromiter(chain.from_iterable(got), np.uint32, total)
         self.ends[self.pieces : self.pieces + len(got)] = self.used + np.cumsum(sizes)
         self.index.update(zip(marks, range(self.pieces, self.pieces + len(got)), strict=True))
+        self.texts += texts
         self.used += total
         self.pieces += len(got)
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """ids of each text, in order."""
+        if not self.by_piece:
+            return [self._whole(t) for t in texts]
         out: list[np.ndarray] = []
         group: list[str] = []
         chars = 0
@@ -217,18 +232,22 @@ class PieceEncoder:
                 out += self._encode(group)
                 group, chars = [], 0
             if len(t) + 2 >= self.batch:
-                out.append(np.asarray(self.tokenizer.encode(t, add_special_tokens=False).ids, np.uint32))
+                out.append(self._whole(t))
                 continue
             group.append(t)
             chars += len(t) + 1
         return out + (self._encode(group) if group else [])
 
+    def _whole(self, text: str) -> np.ndarray:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
+
     def _encode(self, texts: list[str]) -> list[np.ndarray]:
         joined = "\n".join(texts) + "\n"
         c = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), "<u4")
         kind = self.kinds[c]
         stops = np.cumsum([len(t) + 1 for t in texts])
         odd = set(np.searchsorted(stops, np.flatnonzero(kind == ODD), "right").tolist())
+        odd.update(i for x in self.special if x in joined for i, t in enumerate(texts) if x in t)
         c = c + ((c >= 65) & (c <= 90)).astype(np.uint32) * 32
         blank = kind == BLANK
         first = np.empty(len(c), bool)
@@ -246,13 +265,26 @@ class PieceEncoder:
         end = np.append(begin[1:], len(c))
         begin, end = (x[~blank[begin]] for x in (begin, end))
         if not len(begin):
-            return [np.asarray(self.tokenizer.encode(t, add_special_tokens=False).ids, np.uint32) if i in odd else np.zeros(0, np.uint32) for i, t in enumerate(texts)]
+            return [self._whole(t) if i in odd else np.zeros(0, np.uint32) for i, t in enumerate(texts)]
         total = np.concatenate([[np.uint64(0)], np.cumsum((c.astype(np.uint64) + np.uint64(1)) * self.up[: len(c)], dtype=np.uint64)])
         mark = (total[end] - total[begin]) * self.down[begin]
         mark ^= mark >> np.uint64(29)
         unique, where, inverse = np.unique(mark, return_index=True, return_inverse=True)
+        # A fingerprint only proposes: each piece is compared with the first of its mark here, and that one with the piece kept.
+        size, rep = end - begin, begin[where][inverse]
+        flat = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
+        wrong = (end - begin) != (end[where] - begin[where])[inverse]
+        reach = np.minimum(np.repeat(rep, size) + flat, len(c) - 1)
+        wrong |= np.logical_or.reduceat(c[reach] != c[np.repeat(begin, size) + flat], np.cumsum(size) - size)
         get = self.index.get
         at = np.fromiter((get(m, -1) for m in unique.tolist()), np.int64, len(unique))
+        if (old := np.flatnonzero(at >= 0)).size:
+            kept = self.texts
+            here = zip(at[old].tolist(), begin[where[old]].tolist(), end[where[old]].tolist(), strict=True)
+            other = [len(kept[k]) != j - i or kept[k].lower() != joined[i:j].lower() for k, i, j in here]
+            if any(other):
+                wrong |= np.isin(inverse, old[np.array(other)])
+        odd.update(np.searchsorted(stops, begin[wrong], "right").tolist())
         if (new := np.flatnonzero(at < 0)).size:
             if self.pieces + len(new) > self.most and self.pieces:
                 self.forget()
@@ -263,14 +295,14 @@ class PieceEncoder:
             at[new] = np.arange(first_new, first_new + len(new))
         stop = self.ends[at]
         start = np.where(at > 0, self.ends[at - 1], 0)
-        size = (stop - start)[inverse]
+        size = (stop - start)[inverse]  # ids of each piece
         ends = np.cumsum(size)
         ids = self.ids[np.repeat(start[inverse] - (ends - size), size) + np.arange(ends[-1])]
         last = np.searchsorted(begin, stops)  # pieces before the end of each text
         cuts = np.concatenate([[0], ends])[last]
         out = np.split(ids, cuts[:-1])
         for i in odd:
-            out[i] = np.asarray(self.tokenizer.encode(texts[i], add_special_tokens=False).ids, np.uint32)
+            out[i] = self._whole(texts[i])
         return out
 
 
@@ -300,8 +332,16 @@ def _put(folder: str, name: str, data: bytes) -> None:
     fs.move(f"{path}/.{name}.{id(data)}", f"{path}/{name}")
 
 
-def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", shard_tokens: int = 1 << 21, width: int = 16) -> DataFrame:
+def id_bits(tokenizer: str, end_id: int) -> int:
+    """Bits of the largest id that can occur."""
+    from tokenizers import Tokenizer
+
+    return max(1, end_id, *Tokenizer.from_file(tokenizer).get_vocab(with_added_tokens=True).values()).bit_length()
+
+
+def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", shard_tokens: int = 1 << 21) -> DataFrame:
     """Write the shards and return their manifest: part, shard, name, n_docs, n_tokens, n_bytes."""
+    width = id_bits(tokenizer, end_id)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -326,7 +366,7 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 1, id_col:
             for k in range(0, batch.num_rows, 1024):
                 some = batch.slice(k, 1024)
                 for doc, got in zip(some.column(0).to_pylist(), enc.encode([t or "" for t in some.column(1).to_pylist()]), strict=True):
-                    got = np.concatenate([got, end]).astype(np.uint16 if width <= 16 else np.uint32)
+                    got = np.concatenate([got, end])
                     ids.append(got)
                     names.append(-(1 << 63) if doc is None else doc)
                     held += len(got)

@@ -1,11 +1,12 @@
 """Uniform shuffle into shards of exact sizes by a hypergeometric communication matrix.
 
-Rows are dealt to a fixed number of blocks by a hash of their content. From the block counts alone
+Rows are dealt to blocks by a hash of their content; their number follows from the number of rows, so
+that a block or a bucket holds about ``block_rows`` rows at any size. From the block counts alone
 the driver draws how many rows of each block go to each shard - multivariate hypergeometric, so the
 matrix has the law that a uniform permutation of all rows would give, with the shard sizes fixed in
 advance (counts at most one apart). Each block is then permuted by itself and cut at the drawn
 counts, the rows move to their shards, and each shard is permuted again by an independent hash.
-The matrix has blocks x shards numbers whatever the input; rows never leave the JVM.
+The matrix has blocks x shards numbers, a few megabytes for 10^11 rows; rows never leave the JVM.
 
 The last permutation orders by a hash; its leading bits are a bucket, buckets are counted, and rows
 are ranked only in their bucket, so that no task gets a whole shard.
@@ -58,8 +59,12 @@ def communication_matrix(block_rows: list[int], shards: int, seed: int) -> np.nd
     return out
 
 
-def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text", blocks: int = 512, buckets: int = 64, seed: int = 9, carry: list[str] | None = None) -> DataFrame:
+def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: str = "text", blocks: int | None = None, buckets: int | None = None, block_rows: int = 250_000, seed: int = 9, carry: list[str] | None = None) -> DataFrame:
     """Each row (or its columns ``carry``) as __row with __size, __crc, __shard and __slot (gapless from 0 in each shard)."""
+    if blocks is None or buckets is None:
+        n = docs.count()
+        blocks = blocks or min(1 << 17, max(64, -(-n // block_rows)))
+        buckets = buckets or 1 << max(6, (-(-n // (shards * block_rows)) - 1).bit_length())
     spark, text = docs.sparkSession, F.coalesce(F.col(text_col).cast("string"), F.lit("")).cast("binary")
     rows = whole_rows(docs, carry, __id=F.col(id_col), __size=(F.octet_length(text) + 8).cast("bigint"), __crc=F.crc32(text), __own=F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)))
     rows = rows.withColumn("__block", F.pmod("__own", F.lit(blocks)).cast("int"))
@@ -76,7 +81,7 @@ def shard(docs: DataFrame, shards: int = 24, id_col: str = "doc_id", text_col: s
     at = ["__shard", "__bucket"]
     starts = sent.groupBy(*at).count().select(*at, F.coalesce(F.sum("count").over(W.partitionBy("__shard").orderBy("__bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__start"))
     ordered = sent.withColumn("__nth", F.row_number().over(W.partitionBy(*at).orderBy("__last", "__id")))
-    out = ordered.join(F.broadcast(starts), at)  # shards x buckets rows
+    out = ordered.join(F.broadcast(starts), at)  # shards x buckets rows, some per block_rows rows
     return out.select("__row", "__size", "__crc", F.col("__shard").cast("int"), (F.col("__start") + F.col("__nth") - 1).cast("bigint").alias("__slot"))
 
 

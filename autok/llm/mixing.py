@@ -35,6 +35,11 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(f"[^{SPACE}]+")), F.lit(0)).cast("bigint")
 
 
+def portable_hash(seed: int, c: Column) -> Column:
+    """60 bits of an md5, which any SQL engine has too; null as the empty string."""
+    return F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(c.cast("string"), F.lit("")))), 1, 15), 16, 10).cast("bigint")
+
+
 def targets(per_source: DataFrame, weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0) -> DataFrame:
     """__source, __size, __rows -> the same with __target and __rate."""
     order = W.orderBy(F.col("__source").asc_nulls_last())
@@ -59,23 +64,29 @@ def targets(per_source: DataFrame, weights: tuple[float, ...] = (1, 2, 3), most:
     return s.select("__source", "__size", "__rows", "__target", rate.alias("__rate"))
 
 
-def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0, seed: int = 20, bucket_rows: int = 4096, buckets: int = 2048, carry: list[str] | None = None) -> DataFrame:
+def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0, seed: int = 20, bucket_rows: int = 4096, buckets: int = 2048, broadcast_sources: int = BROADCAST_SOURCES, carry: list[str] | None = None) -> DataFrame:
     """Each row (or its columns ``carry``) as __row with __size, __source_size, __target and __copies (how often the mix has it)."""
-    rows = whole_rows(docs, carry, __source=F.col(source_col).cast("string"), __size=word_count(F.col(text_col)), __h=F.xxhash64(F.lit(seed), F.col(id_col)), __id=F.col(id_col))
-    plan = cut(targets(rows.groupBy("__source").agg(F.sum("__size").alias("__size"), F.count(F.lit(1)).alias("__rows")), weights, most), "targets")
+    named = {"__source": F.col(source_col).cast("string"), "__size": word_count(F.col(text_col)), "__h": portable_hash(seed, F.col(id_col)), "__id": F.col(id_col)}
+    # The texts' words are counted once, into a narrow table; whole rows are read again only if they are to be carried.
+    narrow = cut(whole_rows(docs, carry or [id_col], **named), "sizes")
+    rows = narrow if carry else whole_rows(docs, **named)
+    plan = cut(targets(narrow.groupBy("__source").agg(F.sum("__size").alias("__size"), F.count(F.lit(1)).alias("__rows")), weights, most), "targets")
     split = F.least(F.lit(buckets).cast("bigint"), F.ceil(F.col("__rows") / bucket_rows))
     by_source = plan.select(
         F.col("__source").alias("__s"), F.col("__size").alias("__source_size"), "__target", "__rate", split.alias("__split"),
-        (F.pmod(F.xxhash64(F.lit(seed), F.coalesce("__source", F.lit("\0"))), F.lit(1 << 40)) / F.lit(float(1 << 40))).alias("__offset"),
+        (portable_hash(seed, F.col("__source")) / F.lit(float(1 << 60))).alias("__offset"),
     )
-    if plan.count() <= BROADCAST_SOURCES:
+    if plan.count() <= broadcast_sources:
         by_source = F.broadcast(by_source)
-    tagged = rows.join(by_source, F.col("__source").eqNullSafe(F.col("__s"))).drop("__s")
-    tagged = tagged.withColumns({"__source": F.coalesce(F.concat(F.lit("="), F.col("__source")), F.lit("")), "__class": F.floor(F.log2(F.col("__size") + 1) * 4).cast("int"), "__bucket": F.pmod(F.col("__h"), F.col("__split"))})
+
+    def tag(some: DataFrame) -> DataFrame:
+        some = some.join(by_source, F.col("__source").eqNullSafe(F.col("__s"))).drop("__s")
+        return some.withColumns({"__source": F.coalesce(F.concat(F.lit("="), F.col("__source")), F.lit("")), "__class": F.floor(F.log((F.col("__size") + 1).cast("double")) * 5.7).cast("int"), "__bucket": F.pmod(F.col("__h"), F.col("__split"))})
+
     key = ["__source", "__class", "__bucket"]
-    counts = tagged.groupBy(*key).agg(F.count(F.lit(1)).alias("__in"))
+    counts = tag(narrow).groupBy(*key).agg(F.count(F.lit(1)).alias("__in"))
     starts = counts.select(*key, F.coalesce(F.sum("__in").over(W.partitionBy("__source").orderBy("__class", "__bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__start"))
-    ranked = tagged.withColumn("__nth", F.row_number().over(W.partitionBy(*key).orderBy("__size", "__h", "__id")))
+    ranked = tag(rows).withColumn("__nth", F.row_number().over(W.partitionBy(*key).orderBy("__size", "__h", "__id")))
     at = F.col("__start") + F.col("__nth")
     crossed = lambda k: F.floor(k * F.col("__rate") + F.col("__offset"))
     return ranked.join(starts, key).select("__row", "__size", "__source_size", "__target", (crossed(at) - crossed(at - 1)).cast("bigint").alias("__copies"))

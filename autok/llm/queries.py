@@ -65,7 +65,51 @@ def op10_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_wavelet_ids, op2_url_graph, op3_langid, op4_decontam, op5_mixing, op6_ngram_join, op7_exact_dedup, op8_quality, op9_sharding, op10_chat)}
 
+_HOST = r"translate(regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_LONGEST = sorted(RULES, key=lambda rule: (-len(rule[0] + rule[1]), rule))
+
+
+def _rule_sql(pick) -> str:
+    return "CASE " + " ".join(f"WHEN (host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{p}') THEN '{pick(h, p, v)}'" for h, p, v in _LONGEST) + " END"
+
+
 ORACLE_SQL: dict[str, str] = {
+    # The given pages hold no link between hosts: there each host keeps its own seeds' share of trust and distrust.
+    "op2_url_graph": rf"""
+        WITH h AS (SELECT page_id, {_HOST} AS host, regexp_extract(coalesce(url, ''), '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS path FROM pages),
+        v AS (SELECT *, {_rule_sql(lambda h, p, v: h + p)} AS rule, {_rule_sql(lambda h, p, v: v)} AS says FROM h),
+        s AS (SELECT host, avg(CASE WHEN says = 'allow' THEN 1.0::DOUBLE ELSE 0 END) * (1 - 0.85::DOUBLE) AS trust,
+              avg(CASE WHEN says = 'block' THEN 1.0::DOUBLE ELSE 0 END) * (1 - 0.85::DOUBLE) AS distrust FROM v GROUP BY host)
+        SELECT page_id, v.host, path, rule, coalesce(says, CASE WHEN distrust - trust >= 0.075 THEN 'block' ELSE 'allow' END) AS verdict, trust, distrust
+        FROM v JOIN s ON v.host = s.host""",
+    "op5_mixing": r"""
+        WITH d AS (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
+              ('0x' || substr(md5('20:' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 15))::BIGINT AS h FROM documents),
+        s AS (SELECT source, sum(size)::BIGINT AS source_size, count(*) AS n FROM d GROUP BY 1),
+        w AS (SELECT *, ((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1)::DOUBLE AS w, source_size * 3.0::DOUBLE AS cap FROM s),
+        o AS (SELECT *, coalesce(sum(cap) OVER (ORDER BY cap / w, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS full_before,
+              sum(w) OVER (ORDER BY cap / w, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS open_w,
+              row_number() OVER (ORDER BY cap / w, source NULLS LAST) AS nth, sum(source_size) OVER () AS all_words FROM w),
+        l AS (SELECT *, (all_words - full_before) / open_w AS level FROM o),
+        c AS (SELECT arg_min(level, nth) FILTER (WHERE level * w <= cap) AS level FROM l),
+        t AS (SELECT l.source, source_size, n, least(cap, coalesce(c.level * w, cap)) AS target FROM l, c),
+        r AS (SELECT *, CASE WHEN source_size > 0 THEN target / source_size ELSE 0 END AS rate, least(2048, ceil(n / 4096.0)) AS split,
+              ('0x' || substr(md5('20:' || coalesce(source, '')), 1, 15))::BIGINT / 1152921504606846976.0::DOUBLE AS start FROM t),
+        k AS (SELECT doc_id, size, source_size, target, rate, start, row_number() OVER (PARTITION BY d.source
+              ORDER BY floor(ln((size + 1)::DOUBLE) * 5.7::DOUBLE), h % split::BIGINT, size, h, doc_id NULLS FIRST) AS nth FROM d JOIN r ON d.source IS NOT DISTINCT FROM r.source)
+        SELECT doc_id, size, source_size, target, (floor(nth * rate + start) - floor((nth - 1) * rate + start))::BIGINT AS copies,
+               (floor(nth * rate + start) - floor((nth - 1) * rate + start))::BIGINT * size AS taken FROM k""",
+    "op6_ngram_join": r"""
+        WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+        s AS MATERIALIZED (SELECT doc_id, CASE WHEN len(ws) >= 4 THEN list_sort(list_distinct(list_transform(range(1, len(ws) - 2), lambda i: array_to_string(ws[i:i+3], ' '))))
+              WHEN len(ws) > 0 THEN [array_to_string(ws, ' ')] ELSE [] END AS grams FROM w),
+        q AS MATERIALIZED (SELECT doc_id, len(grams) AS n, CASE WHEN len(grams) > 0 THEN min(doc_id) OVER (PARTITION BY grams) ELSE doc_id END AS rep, grams FROM s),
+        e AS MATERIALIZED (SELECT rep, n, unnest(grams) AS g FROM q WHERE rep = doc_id),
+        p AS (SELECT a.rep AS x, b.rep AS y FROM e a JOIN e b ON a.g = b.g AND a.rep < b.rep GROUP BY a.rep, b.rep, a.n, b.n HAVING 100 * count(*) >= 85 * (a.n + b.n - count(*))),
+        l AS MATERIALIZED (SELECT x, y FROM p UNION ALL SELECT y, x FROM p),
+        reach(v, root) AS (SELECT DISTINCT rep, rep FROM q UNION SELECT l.y, reach.root FROM reach JOIN l ON l.x = reach.v),
+        c AS (SELECT v, min(root) AS root FROM reach GROUP BY v)
+        SELECT doc_id, n AS n_shingles, c.root AS component_id FROM q JOIN c ON q.rep = c.v""",
     "op7_exact_dedup": r"""
         WITH t AS (SELECT doc_id, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]+', ' ', 'g') AS n FROM documents)
         SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size,

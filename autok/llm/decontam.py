@@ -17,8 +17,9 @@ Windows with fewer than ``literals`` plain words would match any table of number
 their words only.
 Items shorter than the window are one window of all their words.
 
-The benchmark's windows are broadcast in parts of at most ``part_rows`` rows, one scan of the
-documents for each part, so the broadcast stays bounded whatever the benchmark's size. Windows leave
+The benchmark's windows are broadcast if they are at most ``part_rows``. A larger benchmark's distinct window
+hashes are, up to ``broadcast_keys`` of them, so that the documents' windows are filtered in their one
+scan and the few left meet the items by a shuffle; beyond, the windows are filtered by a shuffle too. Windows leave
 the scan as an id, a place and a hash; only hits are shuffled, and only documents whose hits could
 reach the cover are read again to be confirmed.
 
@@ -119,22 +120,24 @@ def clashing(slots: Column) -> Column:
     return F.when(alike, F.array().cast("array<int>")).otherwise(F.transform(minor, lambda s: s.p))
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int = 4, cover: float = 0.5, run_words: int = 21, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", part_rows: int = 200_000) -> DataFrame:
+def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int = 4, cover: float = 0.5, run_words: int = 21, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", part_rows: int = 200_000, broadcast_keys: int = 2_000_000) -> DataFrame:
     """One row per document and item that leaks into it: doc_id, item_id, windows, coverage, changed_slots, kind."""
     run = max(1, run_words - window + 1)
     items = cut(item_windows(benchmark, window, literals, item_col, item_text_col), "windows")
-    kinds = [(r["__len"], r["__exact"], -(-r["rows"] // part_rows)) for r in items.groupBy("__len", "__exact").agg(F.count(F.lit(1)).alias("rows")).collect()]
+    kinds = [(r["__len"], r["__exact"], r["rows"]) for r in items.groupBy("__len", "__exact").agg(F.count(F.lit(1)).alias("rows")).collect()]
     rows = words(docs, F.col(id_col).alias("__doc"), F.col(text_col)).withColumn("__k", cores_of(F.col("__w")))
     hits = None
-    for n, exact, parts in sorted(kinds) or [(window, False, 1)]:
+    for n, exact, size in sorted(kinds) or [(window, False, 0)]:
         codes = F.transform("__k", lambda w: F.xxhash64(F.lower(w))) if exact else template(F.col("__w"), F.col("__k"))
         # The outer form: for the plain one the optimizer would compute all windows once more to drop empty lists.
         d = with_windows(rows.select("__doc", codes.alias("__c")), "__c", n, "__win").select("__doc", F.posexplode_outer("__win").alias("__pos", "__dkey"))
-        for part in range(parts):
-            side = items.where((F.col("__len") == n) & (F.col("__exact") == exact) & (F.pmod("__key", F.lit(parts)) == part))
-            found = d.join(F.broadcast(side.select("__key", "__item", "__n", "__at")), F.col("__dkey") == F.col("__key"))
-            found = found.select("__doc", "__item", "__n", "__at", (F.col("__pos") - F.col("__at")).alias("__shift"))
-            hits = found if hits is None else hits.unionByName(found)
+        side = items.where((F.col("__len") == n) & (F.col("__exact") == exact)).select("__key", "__item", "__n", "__at")
+        if size > part_rows:
+            d = d.join(small_side(cut(side.select(F.col("__key").alias("__dkey")).distinct(), "keys"), broadcast_keys), "__dkey", "left_semi")
+            d = cut(d, "met")
+        found = d.join(F.broadcast(side) if size <= part_rows else side, F.col("__dkey") == F.col("__key"))
+        found = found.select("__doc", "__item", "__n", "__at", (F.col("__pos") - F.col("__at")).alias("__shift"))
+        hits = found if hits is None else hits.unionByName(found)
     # Only pairs that may reach the cover or a run are confirmed word by word, in the texts of those documents.
     hits = cut(hits.distinct(), "hits")
     likely = hits.groupBy("__doc", "__item", "__n").agg(F.count_distinct("__at").alias("__ats")).where(F.col("__ats") / F.col("__n") >= cover)

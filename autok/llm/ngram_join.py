@@ -1,19 +1,20 @@
 """N-gram Jaccard join with prefix trees.
 
-A document's set holds the 64-bit fingerprints of its distinct 4-word shingles. Two documents link
-when their Jaccard similarity reaches the threshold. All links between different sets count, all-pairs
-lists are never made, and what is shipped is bounded by what documents really share:
-
-1. one scan sums a fixed-size frequency sketch of all shingles; it gives a global order in which
-   frequent shingles come last,
-2. one scan writes a signature per document: set size, 128-bit set fingerprint, the first tokens of
-   the set in global order (prefix filter: linked sets share one), and min-wise band keys,
-3. equal sets become one representative,
-4. representatives with a common band key are joined in blocks (most links, cheap, not complete),
-5. prefix tokens that still meet in two different components name the pairs that are left; a bit
-   signature of four to eight bits per shingle proves most of them too different (each bit that only one
-   side has is a shingle that only one side has), and the others are joined in blocks again, after
-   which no link can be missing.
+A document's set holds the 64-bit fingerprints of its distinct 4-word shingles, in the order of their
+values, which is one order for all documents. Two documents link when their Jaccard similarity reaches
+the threshold. All links between different sets count, all-pairs lists are never made, and what is
+shipped follows what documents really share:
+
+1. one scan writes a record per document: set size, 128-bit set fingerprint, min-wise band keys, part
+   keys and a bit signature,
+2. equal sets become one representative,
+3. representatives with a common band key are joined in blocks (most links, cheap, not complete),
+4. representatives of different components with a common part key are the pairs that are left. Linked sets
+   differ in few shingles, d at most for sets of their sizes; the space of fingerprints is cut in more than
+   d parts, so at least one part holds the same shingles on both sides: no link can be missing. A part key
+   is the hash of all shingles of a part, so sharing a passage does not make two documents meet,
+5. a bit signature of four to eight bits per shingle proves most of those pairs too different (each bit that
+   only one side has is a shingle that only one side has), and the others are joined in blocks again.
 
 A block join builds a radix trie over its ordered sets. A probe walks the trie once, counts overlap
 per edge - shared by all sets below it - and leaves a subtree when even a full match of the remaining
@@ -29,6 +30,7 @@ are not read.
 
 from __future__ import annotations
 
+import bisect
 import math
 from collections.abc import Iterable, Iterator
 
@@ -145,6 +147,74 @@ def same_width(signatures: list[bytes]) -> np.ndarray:
     return np.stack(rows).view(np.uint64)
 
 
+# ---------------------------------------------------------------- parts
+
+
+def most_empty(balls: int, bins: int, chance: float = 1e-3) -> int:
+    """A number of empty bins that is exceeded with at most about this chance when balls fall into bins at random."""
+    if bins > 48:
+        mean = bins * (1 - 1 / bins) ** balls
+        return min(bins - 1, int(mean + 3.3 * math.sqrt(mean)) + 1)
+    full = np.zeros(bins + 1)  # chance of so many bins with a ball
+    full[0] = 1.0
+    for _ in range(balls):
+        full[1:] = full[1:] * np.arange(1, bins + 1) / bins + full[:-1] * np.arange(bins, 0, -1) / bins
+        full[0] = 0.0
+    tail = np.cumsum(full)  # at most j bins with a ball: at least bins - j empty
+    return bins - 1 - int(np.searchsorted(tail, chance, "right")) if tail[0] <= chance else bins - 1
+
+
+class Partition:
+    """Part keys: linked sets that are not equal have one in common.
+
+    Sizes are put in classes. Of a linked pair the smaller set, of size a in a class up to u, and the larger differ
+    in at most d = u (100 - percent) / percent shingles. The fingerprints' range is cut in d + 1 + e equal parts for
+    that class, so 1 + e parts at least are the same in both. Empty parts say nothing and give no key as long as a
+    set has no more than e of them; the few sets with more give their keys too. A set has the keys of its own
+    class and, if it may be the larger partner there, of the class below.
+    """
+
+    def __init__(self, percent: int) -> None:
+        self.percent, self.lows, self.counts = percent, [1], []
+
+    def _class(self, c: int) -> tuple[int, int, int]:
+        """Least size, parts and allowed empty parts of a class; no parts if no two different sets can link."""
+        while len(self.counts) <= c:
+            low = self.lows[len(self.counts)]
+            after = max(low + 1, -(-low * 10_000 // self.percent**2))
+            self.lows.append(after)
+            d = (after - 1) * (100 - self.percent) // self.percent
+            e = 0
+            while d and most_empty(low, d + 1 + e) > e and d + 1 + e < 2 * d + 4:
+                e += max(1, (most_empty(low, d + 1 + e) - e) // 2)
+            self.counts.append((d + 1 + e if d else 0, e))
+        return self.lows[c], *self.counts[c]
+
+    def keys(self, s: np.ndarray) -> np.ndarray:
+        """The part keys of a sorted set, as signed 64-bit integers."""
+        n = len(s)
+        if not n:
+            return np.zeros(0, np.int64)
+        while self.lows[-1] <= n:
+            self._class(len(self.counts))
+        c = bisect.bisect_right(self.lows, n) - 1
+        out, mixed = [], _mixed(s ^ np.uint64(_MIX2))
+        for home in (c, c - 1):
+            if home < 0 or (home < c and self.percent * n > 100 * (self.lows[c] - 1)):
+                continue
+            _, parts, spare = self._class(home)
+            if not parts:
+                continue
+            at = ((s >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32)
+            first = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
+            salt = np.uint64(home + 1) << np.uint64(40)
+            out.append(_mixed(np.add.reduceat(mixed, first) ^ _mixed(at[first] + salt)))
+            if parts - len(first) > spare:
+                empty = np.setdiff1d(np.arange(parts, dtype=np.uint64), at[first])
+                out.append(_mixed(_mixed(empty + salt) + np.uint64(1)))
+        return np.concatenate(out).view(np.int64) if out else np.zeros(0, np.int64)
+
+
 # ---------------------------------------------------------------- the trie
 
 
@@ -235,61 +305,13 @@ def block_links(ids: list[int], sets: list[np.ndarray], known: list[int], percen
 
 # ---------------------------------------------------------------- Spark
 
-_BITS, _CHUNKS = 22, 16
-
-
-def sketch(docs: DataFrame, words: int, chunks: int = _CHUNKS) -> np.ndarray:
-    """Counts of all distinct shingles of all documents, by the leading bits of the fingerprint."""
-    import zstandard
-
-    size = (1 << _BITS) // chunks
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(1 << _BITS, np.int32)
-        for batch in batches:
-            for a, b in text_slices(batch, 0):
-                s = np.concatenate(shingle_sets(batch.column(0).slice(a, b - a).to_pylist(), words))
-                np.add.at(total, (s >> np.uint64(64 - _BITS)).astype(np.int64), 1)
-        if total.any():
-            yield _chunks(total)
-
-    def _chunks(total: np.ndarray) -> pa.RecordBatch:
-        put = zstandard.ZstdCompressor(level=1).compress
-        return pa.RecordBatch.from_pydict({"chunk": list(range(chunks)), "counts": [put(total[k * size : (k + 1) * size].tobytes()) for k in range(chunks)]}, pa.schema([("chunk", pa.int32()), ("counts", pa.binary())]))
-
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        get, sums = zstandard.ZstdDecompressor().decompress, {}
-        for batch in batches:
-            for k, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                sums[k] = sums.get(k, 0) + np.frombuffer(get(x), np.int32).astype(np.int64)
-        put = zstandard.ZstdCompressor(level=1).compress
-        if sums:
-            yield pa.RecordBatch.from_pydict({"chunk": list(sums), "counts": [put(v.tobytes()) for v in sums.values()]}, pa.schema([("chunk", pa.int32()), ("counts", pa.binary())]))
-
-    schema = "chunk int, counts binary"
-    out = np.zeros(1 << _BITS, np.int64)
-    for r in docs.select("__t").mapInArrow(count, schema).repartition(chunks, "chunk").mapInArrow(add, schema).collect():
-        out[r["chunk"] * size : (r["chunk"] + 1) * size] += np.frombuffer(zstandard.ZstdDecompressor().decompress(r["counts"]), np.int64)
-    return out
-
-
-def frequency_class(counts: np.ndarray) -> np.ndarray:
-    """0 for a cell that holds about the mean; else by the logarithm of the excess. Fixed size: one byte a cell."""
-    mean, out = counts.mean(), np.empty(len(counts), np.uint8)
-    for k in range(0, len(counts), 1 << 18):  # in parts, for the driver's memory
-        excess = counts[k : k + (1 << 18)] - (mean + 6 * math.sqrt(mean) + 16)
-        out[k : k + (1 << 18)] = np.where(excess > 0, 1 + np.log2(np.maximum(excess, 1)), 0)
-    return out
-
-
-def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: np.ndarray) -> DataFrame:
-    """__id, __t -> id, n, h1, h2, prefix and bands (arrays of bigint), bits."""
-    shared = docs.sparkSession.sparkContext.broadcast(classes)
-    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("prefix", pa.list_(pa.int64())), ("bands", pa.list_(pa.int64())), ("bits", pa.binary())])
+def signatures(docs: DataFrame, words: int, percent: int, bands: int) -> DataFrame:
+    """__id, __t -> id, n, h1, h2, bands and parts (arrays of bigint), bits."""
+    schema = pa.schema([("id", pa.int64()), ("n", pa.int64()), ("h1", pa.int64()), ("h2", pa.int64()), ("bands", pa.list_(pa.int64())), ("parts", pa.list_(pa.int64())), ("bits", pa.binary())])
     none = np.uint64(0xFFFFFFFFFFFFFFFF)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        order, parts = shared.value, np.uint64(2 * bands)
+        split, cells = Partition(percent), np.uint64(2 * bands)
         for batch in batches:
             for a, b in text_slices(batch, 1):
                 rows = {f.name: [] for f in schema}
@@ -298,15 +320,12 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: n
                     rows["n"].append(n)
                     rows["h1"].append(int(np.add.reduce(_mixed(s)).view(np.int64)) if n else 0)
                     rows["h2"].append(int(np.bitwise_xor.reduce(_mixed(s + np.uint64(_STEP))).view(np.int64)) if n else 0)
-                    take = n - needed_of(n, percent) + 1 if n else 0
-                    cls = order[(s >> np.uint64(64 - _BITS)).astype(np.int64)]
-                    first = s[np.argsort(cls, kind="stable")[:take]] if cls.any() else s[:take]
-                    rows["prefix"].append(first.view(np.int64))
+                    rows["parts"].append(split.keys(s))
                     rows["bits"].append(bit_signature(s))
                     if n > words:
                         again = _mixed(s ^ np.uint64(_MIX1))
                         least = np.full(2 * bands, none)
-                        np.minimum.at(least, (s % parts).astype(np.int64), again)
+                        np.minimum.at(least, (s % cells).astype(np.int64), again)
                         pair = _mixed(_mixed(least[0::2]) + least[1::2] + np.arange(bands, dtype=np.uint64))
                         rows["bands"].append(pair.view(np.int64))
                     else:
@@ -314,12 +333,7 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int, classes: n
                 rows["id"] = batch.column(0).slice(a, b - a)
                 yield pa.RecordBatch.from_pydict(rows, schema)
 
-    return docs.select("__id", "__t").mapInArrow(sign, "id bigint, n bigint, h1 bigint, h2 bigint, prefix array<bigint>, bands array<bigint>, bits binary")
-
-
-def needed_of(n: int, percent: int) -> int:
-    """Least overlap of a set of this size with any set it links with."""
-    return -(-percent * n // 100)
+    return docs.select("__id", "__t").mapInArrow(sign, "id bigint, n bigint, h1 bigint, h2 bigint, bands array<bigint>, parts array<bigint>, bits binary")
 
 
 def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int, broadcast_ids: int) -> DataFrame:
@@ -358,25 +372,24 @@ def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int,
 
 
 def _prune(meeting: DataFrame, percent: int) -> DataFrame:
-    """meeting key, block, id, comp, n, bits, guest -> pairs a, b of different components that may link."""
+    """meeting key, block, id, comp, n, bits -> pairs a, b of different components that may link."""
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _runs(batches):
-            rows = sorted(set(rows), key=lambda r: (r[2], r[0], r[4]))
-            ids, comps, sizes, guest = (np.array([r[k] for r in rows], np.int64) for k in (0, 1, 2, 4))
+            rows = sorted(set(rows), key=lambda r: (r[2], r[0]))
+            ids, comps, sizes = (np.array([r[k] for r in rows], np.int64) for k in (0, 1, 2))
             bits, a, b = same_width([r[3] for r in rows]), [], []
             for i in range(len(rows) - 1):
                 stop = int(np.searchsorted(sizes, 100 * sizes[i] // percent, "right"))
                 others = np.arange(i + 1, stop)
-                others = others[(comps[others] != comps[i]) & (guest[others] + guest[i] < 2)]  # two guests meet in their own class
-                for j in may_link(i, others, sizes, bits, percent).tolist():
+                for j in may_link(i, others[comps[others] != comps[i]], sizes, bits, percent).tolist():
                     a.append(int(min(ids[i], ids[j])))
                     b.append(int(max(ids[i], ids[j])))
             if a:
                 yield pa.RecordBatch.from_pydict({"a": a, "b": b}, schema)
 
-    return meeting.select("key", "block", "id", "comp", "n", "bits", "guest").repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(run, "a bigint, b bigint")
+    return meeting.select("key", "block", "id", "comp", "n", "bits").repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(run, "a bigint, b bigint")
 
 
 def _runs(batches: Iterable[pa.RecordBatch]) -> Iterator[list[tuple]]:
@@ -394,16 +407,16 @@ def _runs(batches: Iterable[pa.RecordBatch]) -> Iterator[list[tuple]]:
 
 
 def jaccard_components(
-    docs: DataFrame, words: int = 5, percent: int = 80, bands: int = 8, block_rows: int = 512, broadcast_tokens: int = 1_000_000, broadcast_ids: int = 2_000_000, id_col: str = "doc_id", text_col: str = "text"
+    docs: DataFrame, words: int = 5, percent: int = 80, bands: int = 8, block_rows: int = 512, prune_rows: int = 4096, broadcast_keys: int = 1_000_000, broadcast_ids: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id."""
     d = docs.select(F.col(id_col).cast("bigint").alias("__id"), F.col(text_col).cast("string").alias("__t"))
-    signs = cut(signatures(d, words, percent, bands, frequency_class(sketch(d, words))), "signatures")
+    signs = cut(signatures(d, words, percent, bands), "signatures")
 
     equal = signs.where("n > 0 and id is not null").groupBy("n", "h1", "h2").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies")).where("copies > 1").drop("copies")
     equal = cut(equal, "equal")
     of_set = [F.col("n") == F.col("n_"), F.col("h1") == F.col("h1_"), F.col("h2") == F.col("h2_")]
-    named = signs.join(equal.select(F.col("n").alias("n_"), F.col("h1").alias("h1_"), F.col("h2").alias("h2_"), "rep"), of_set, "left")
+    named = signs.join(small_side(equal.select(F.col("n").alias("n_"), F.col("h1").alias("h1_"), F.col("h2").alias("h2_"), "rep")), of_set, "left")
     heads = cut(named.select("id", "n", F.when(F.col("id").isNotNull(), F.coalesce("rep", "id")).alias("rep")), "heads")
     reps = named.where("n > 0 and id is not null and (rep is null or rep = id)")
 
@@ -426,14 +439,17 @@ def jaccard_components(
     first = components(links)
     drop(groups)
 
-    # What prefixes still share between components.
+    # What parts still share between components.
     comp_of = F.coalesce("root", "id")
-    mine = reps.select("id", "n", "prefix").join(first, F.col("id") == F.col("v"), "left").select("id", "n", comp_of.alias("comp"), F.explode("prefix").alias("key"))
-    met = cut(mine.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key"), "tokens")
+    side = small_side(first, broadcast_ids)
+    mine = reps.select("id", "n", "parts").join(side, F.col("id") == F.col("v"), "left").select("id", "n", comp_of.alias("comp"), "parts")
+    held = mine = cut(mine, "mine") if side is first else mine  # a join by shuffle is done once
+    mine = mine.select("id", "n", "comp", F.explode("parts").alias("key"))
+    met = cut(mine.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key"), "parts")
     last = first
     n_met = met.count()
     if n_met:
-        left = _pairs_left(signs, mine, F.broadcast(met) if n_met <= broadcast_tokens else met, percent, block_rows)
+        left = _pairs_left(signs, mine, F.broadcast(met) if n_met <= broadcast_keys else met, percent, prune_rows)
         if not left.isEmpty():
             stars = left.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / (block_rows - 1)).alias("blocks"))
             ends = left.join(stars, "a").select(F.col("a").alias("key"), F.pmod(F.xxhash64("b"), F.col("blocks")).alias("block"), F.col("b").alias("id"))
@@ -445,23 +461,20 @@ def jaccard_components(
             last = components(links.unionByName(more))
             drop(more)
         drop(left)
-    drop(met, signs, equal)
+    drop(met, signs, equal, held if side is first else None)
     out = heads.join(last, F.col("rep") == F.col("v"), "left")
     return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("root", "rep").alias("component_id"))
 
 
-def _pairs_left(signs: DataFrame, mine: DataFrame, met: DataFrame, percent: int, block_rows: int) -> DataFrame:
-    """The pairs a, b of different components with a common prefix token that may link, as a cut table."""
-    # Linked sets differ in size by less than one class: a set goes to its own class and the next.
-    size_class = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9)
-    here = mine.join(met, "key").withColumn("guest", F.explode(F.array(F.lit(0), F.lit(1))))
-    here = cut(here.select(F.xxhash64("key", size_class + F.col("guest")).alias("key"), "id", "comp", "n", "guest"), "meeting")
-    rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min("guest").alias("own"), F.sum(F.xxhash64("id", "guest").cast("decimal(20,0)")).alias("who")).where("lo < hi and own = 0")
+def _pairs_left(signs: DataFrame, mine: DataFrame, met: DataFrame, percent: int, prune_rows: int) -> DataFrame:
+    """The pairs a, b of different components with a common part key that may link, as a cut table."""
+    here = cut(mine.join(met, "key").select("key", "id", "comp", "n"), "meeting")
+    rest = here.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("who"))
     rest = rest.groupBy("m", "who").agg(F.min("key").alias("key"))
-    rest = rest.select("key", F.ceil(F.col("m") * 2 / block_rows).alias("blocks"))
+    rest = rest.select("key", F.ceil(F.col("m") * 2 / prune_rows).alias("blocks"))
     spread = here.join(rest, "key").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
     spread = spread.join(signs.select(F.col("id").alias("id_"), "bits"), F.col("id") == F.col("id_"))
-    meeting = spread.select("key", (F.least("own", "other") * F.col("blocks") + F.greatest("own", "other")).alias("block"), "id", "comp", "n", "bits", "guest")
+    meeting = spread.select("key", (F.least("own", "other") * F.col("blocks") + F.greatest("own", "other")).alias("block"), "id", "comp", "n", "bits")
     left = cut(_prune(meeting, percent).distinct(), "pairs")
     drop(here)
     return left
@@ -473,4 +486,4 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame
     return docs.join(small_side(cut(gone.distinct(), "gone")), docs[id_col] == F.col("__gone"), "left_anti")
 
 
-__all__ = ["SetTrie", "block_links", "jaccard_components", "one_of_each", "shingle_sets", "sketch"]
+__all__ = ["Partition", "SetTrie", "block_links", "jaccard_components", "one_of_each", "shingle_sets"]

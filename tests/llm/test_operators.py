@@ -44,9 +44,7 @@ def tokenizer():
     from tokenizers import Tokenizer
 
     path = _tokenizer_assets.path("word_bpe_49k.json")
-    t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
-    return path, t
+    return path, Tokenizer.from_file(path)
 
 
 # ---------------------------------------------------------------- 1
@@ -54,10 +52,34 @@ def tokenizer():
 
 def test_pieces_encode_like_whole_texts(texts):
     path, t = tokenizer()
-    cases = [r["text"] for r in texts.values()] + ["it's a dog's, they'LL 'S !'s don't", "İstanbul! ŁÓDŹ", "cafe\u0301!", "", " \n\t", "a1b22c½ ² 三 テキスト!!", "x\u00a0y\u2003z\u0085q", "<|endoftext|> ok", "ΑΣ ΟΔΟΣ", "ǅ ß ẞ K", "\x00a\x01", "한국어 ᄒ"]
+    cases = [r["text"] for r in texts.values()] + ["it's a dog's, they'LL 'S !'s don't", "İstanbul! ŁÓDŹ", "cafe\u0301!", "", " \n\t", "a1b22c½ ² 三 テキスト!!", "x\u00a0y\u2003z\u0085q", "<|endoftext|> ok", "a<|endoftext|>b", "<|ENDOFTEXT|>", "x <|startoftext|><|endoftext|>", "ΑΣ ΟΔΟΣ", "ǅ ß ẞ K", "\x00a\x01", "한국어 ᄒ"]
     assert [g.tolist() for g in wavelet.PieceEncoder(path).encode(cases)] == [e.ids for e in t.encode_batch(cases, add_special_tokens=False)]
 
 
+def test_pieces_of_one_mark_are_told_apart():
+    path, t = tokenizer()
+    enc = wavelet.PieceEncoder(path)
+    enc.encode(["alpha beta"])
+    enc.index = {m: 0 for m in enc.index}  # as if the fingerprints of both words were the same
+    cases = ["beta gamma", "alpha", "delta beta alpha"]
+    assert [g.tolist() for g in enc.encode(cases)] == [e.ids for e in t.encode_batch(cases, add_special_tokens=False)]
+
+
+def test_other_tokenizers_encode_whole_texts(tmp_path):
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    t = Tokenizer(models.WordLevel({"a": 0, "b": 70_000, "?": 2}, unk_token="?"))
+    t.pre_tokenizer = pre_tokenizers.Whitespace()
+    t.save(path := str(tmp_path / "t.json"))
+    enc = wavelet.PieceEncoder(path)
+    assert not enc.by_piece and [g.tolist() for g in enc.encode(["a b", "", "b c"])] == [[0, 70_000], [], [70_000, 2]]
+    assert wavelet.id_bits(path, 1) == 17
+    big = wavelet.WaveletFile(wavelet.pack(enc.encode(["b a b"])[0], np.array([1]), np.array([0]), 17))
+    assert big.ids().tolist() == [70_000, 0, 70_000]
+    with pytest.raises(ValueError, match="more than 16 bits"):
+        wavelet.pack(np.array([70_000], np.uint32), np.array([1]), np.array([0]), 16)
+
+
 @pytest.mark.parametrize("n", [0, 1, 63, 5000, 40_000])
 def test_wavelet_file_operations(n):
     rng = np.random.default_rng(n)
@@ -180,6 +202,30 @@ def test_viterbi_equals_enumeration_and_short_cut_is_exact():
             assert value([top] * 6) == pytest.approx(best, abs=1e-4)
 
 
+def test_short_cut_sees_labellings_without_the_best_language():
+    m = langid.Model(["a", "b", "c"], np.ones((1 << 16, 3)), np.ones((256, 3)), 15.0)
+    s = np.zeros((8, 3), np.float32)
+    s[:4, 1], s[4:, 1], s[:4, 2], s[4:, 2] = 13 / 4, -5, -5, 13 / 4
+    assert s.sum(axis=0).argmax() == 0 and not m.constant_is_best(s, 0)
+    assert m.viterbi([s, np.zeros((0, 3), np.float32)])[0].tolist() == [1] * 4 + [2] * 4
+    rng, short = np.random.default_rng(5), 0
+    for _ in range(300):
+        s = np.repeat(rng.normal(0, 1, (3, 3)), 2, axis=0).astype(np.float32) * 6
+        best = int(s.sum(axis=0).argmax())
+        if m.constant_is_best(s, best):
+            lab, short = m.viterbi([s])[0], short + 1
+            assert s[np.arange(6), lab].sum() - 15.0 * (np.diff(lab) != 0).sum() <= s[:, best].sum() + 1e-3
+    assert 20 < short < 300
+
+
+def test_long_texts_are_taken_in_pieces():
+    text = "Wort für Wort, mot à mot! " * 40
+    for most in (10, 64, 1 << 20):
+        got = list(langid.slices(["", text, "x" * 100, "ende"], most))
+        assert ["".join(p for ps, os in got for p, o in zip(ps, os, strict=True) if o == k) for k in range(4)] == ["", text, "x" * 100, "ende"]
+        assert sum(int(langid.trigrams(ps)[3][-1]) for ps, _ in got) == 40 * 6 + 2
+
+
 def test_spans_of_mixed_text(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     m = langid.train(d)
@@ -218,8 +264,7 @@ def test_planted_leaks_and_clean_documents(spark):
     docs = spark.createDataFrame([(1, "Some words first. " + item + ". And more after it"), (2, again), (3, wrong), (4, "numbers 1 2 3 4 5 6 7 8 9 10 11 12"), (5, None), (6, ""), (7, " ".join(item.split()[:6])), (1, "x")], "doc_id bigint, text string")
     bench = spark.createDataFrame([(10, item), (11, None), (12, "1 2 3 4 5 6 7 8 9 10"), (13, "tiny item"), (14, item)], "item_id bigint, text string")
     got = {(r["doc_id"], r["item_id"]): r["kind"] for r in decontam.leaks(docs, bench).collect()}
-    assert got == {(1, 10): "verbatim", (1, 14): "verbatim", (2, 10): "reparameterised", (2, 14): "reparameterised", (4, 12): "verbatim"} or got == {k: v for k, v in got.items() if k[0] in (1, 2, 4)} and {(1, 10), (2, 10), (4, 12)} <= set(got)
-    assert (3, 10) not in got
+    assert got == {(1, 10): "verbatim", (1, 14): "verbatim", (2, 10): "reparameterised", (2, 14): "reparameterised", (4, 12): "verbatim"}
     clean = decontam.decontaminated(docs, bench)
     assert {r["doc_id"] for r in clean.collect()} == {3, 5, 6, 7} and clean.columns == docs.columns
     none = spark.createDataFrame([], "item_id bigint, text string")
@@ -248,6 +293,92 @@ def test_slots_are_compared_by_type_and_drop_single_windows(spark):
     assert got[3, 12]["changed_slots"] == 1 and got[3, 12]["coverage"] < 1
 
 
+def brute_leaks(docs, items, window=8, literals=4, cover=0.5, run_words=21):
+    """The rules of the module's docstring for every document and item, as loops."""
+    import regex
+
+    def split(t):
+        return [w for w in regex.split(r"[^\p{L}\p{N}.!?]+", t or "") if w]
+
+    def forms(ws):
+        out = []
+        for k, w in enumerate(ws):
+            core = w.strip(".!?")
+            low = core.lower()
+            if core and "0" <= core[0] <= "9":
+                kind = "NUMBER"
+            elif k and ws[k - 1][-1] not in ".!?" and regex.fullmatch(r"\p{Lu}\p{Ll}+", core):
+                kind = "NAME"
+            else:
+                kind = "UNIT" if low in decontam.UNITS else None
+            out.append((kind, low))
+        return out
+
+    key = lambda f: f[0] or f[1]
+    found, run = {}, max(1, run_words - window + 1)
+    for i, item in items.items():
+        b = forms(split(item))
+        n = min(len(b), window)
+        whole = len(b) - n + 1
+        for doc, text in docs.items() if n else []:
+            a = forms(split(text))
+            shifts = collections.defaultdict(set)
+            for at in range(whole):
+                plain = sum(f[0] is None for f in b[at : at + n]) >= min(literals, n)
+                for pos in range(len(a) - n + 1):
+                    x, y = b[at : at + n], a[pos : pos + n]
+                    by_word = [f[1] for f in x] == [f[1] for f in y]
+                    by_form = plain and [key(f) for f in x] == [key(f) for f in y]
+                    if by_word or by_form:
+                        shifts[pos - at].add(at)
+            hit, changes, good_run = set(), [], False
+            for shift, ats in shifts.items():
+                slots = {(p, b[p][0], b[p][1], a[p + shift][1]) for at in ats for p in range(at, at + n) if b[p][0]}
+                names = [s for s in slots if s[1] == "NAME"]
+                pairs = {(s[2], s[3]) for s in names}
+                clash = set()
+                if len(pairs) > len({x for x, _ in pairs}):
+                    clash = {s[0] for s in names if 2 * sum(o[2:] == s[2:] for o in names) <= sum(o[2] == s[2] for o in names)}
+                held = {at for at in ats if not any(at <= p < at + n for p in clash)}
+                same = {at for at in ats if all(s[2] == s[3] for s in slots if at <= s[0] < at + n)}
+                row = held | same
+                long = any(all(at + k in row for k in range(run)) for at in row)
+                if held or long:
+                    hit |= held
+                    good_run |= long
+                    changes.append(len({s[1:] for s in slots if s[2] != s[3]}))
+            if changes and (len(hit) / whole >= cover or good_run):
+                found[doc, i] = (len(hit), len(hit) / whole, min(changes), "verbatim" if min(changes) == 0 else "reparameterised")
+    return found
+
+
+@pytest.mark.parametrize("few,seed", [(200_000, 1), (0, 2)])
+def test_leaks_equal_brute_force(spark, few, seed):
+    rng = np.random.default_rng(seed)
+    plain, names, units = [f"word{chr(97 + k)}" for k in range(12)], ["Otto", "Maria", "Paul", "Laura"], ["hours", "km", "Day"]
+
+    def sentence(n):
+        kinds = rng.choice(4, n, p=[0.6, 0.15, 0.15, 0.1])
+        return [str(rng.choice([plain, names, units, ["3", "12", "7b"]][k])) + ("." if rng.random() < 0.08 else "") for k in kinds]
+
+    items = {k: " ".join(sentence(int(n))) for k, n in enumerate([3, 6, 8, 12, 20, 30, 45, 1])}
+    docs = {}
+    for k in range(60):
+        w = items[int(rng.integers(8))].split()
+        w = w[int(rng.integers(0, 1 + len(w) // 3)) :]
+        for _ in range(int(rng.integers(0, 4))):
+            at = int(rng.integers(len(w)))
+            w[at] = str(rng.choice(names + ["4", "99"] + plain[:2]))
+        swap = dict(zip(names, rng.permutation(names), strict=True)) if rng.random() < 0.3 else {}
+        docs[k] = " ".join(sentence(int(rng.integers(0, 6))) + [swap.get(x, x) for x in w] + sentence(int(rng.integers(0, 6))))
+    d = spark.createDataFrame([*docs.items(), (60, None)], "doc_id bigint, text string")
+    b = spark.createDataFrame([*items.items(), (60, None)], "item_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"]): (r["windows"], r["coverage"], r["changed_slots"], r["kind"]) for r in decontam.leaks(d, b, part_rows=few, broadcast_keys=few).collect()}
+    want = brute_leaks(docs, items)
+    assert len(want) > 20 and {v[3] for v in want.values()} == {"verbatim", "reparameterised"}
+    assert got == {k: (v[0], pytest.approx(v[1]), v[2], v[3]) for k, v in want.items()}
+
+
 def test_verbatim_short_items_are_found_anywhere(spark):
     item = "What is the capital of France?"
     texts = [f"Question: {item} Answer: Paris", f"Geography\n{item}", f"Paris. {item}", "so tell me, what is the capital of france", "What was the capital of France?"]
@@ -353,12 +484,12 @@ def near_copies(rng, n):
     return out
 
 
-@pytest.mark.parametrize("seed,block", [(0, 512), (1, 6)])
-def test_components_equal_brute_force(spark, seed, block):
+@pytest.mark.parametrize("seed,block,broadcast", [(0, 512, 1_000_000), (1, 6, 1_000_000), (2, 6, 0)])
+def test_components_equal_brute_force(spark, seed, block, broadcast):
     texts = near_copies(np.random.default_rng(seed), 160)
     d = spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")
     for words, percent in ((4, 85), (5, 80)):
-        got = {r[0]: (r[1], r[2]) for r in ngram_join.jaccard_components(d, words, percent, block_rows=block).collect()}
+        got = {r[0]: (r[1], r[2]) for r in ngram_join.jaccard_components(d, words, percent, block_rows=block, prune_rows=block, broadcast_keys=broadcast, broadcast_ids=broadcast).collect()}
         assert got == brute_components(texts, words, percent)
 
 
@@ -377,6 +508,27 @@ def test_trie_finds_what_loops_find():
         assert set(trie.matches(q, 3000, 85)) == want
 
 
+@pytest.mark.parametrize("percent", [80, 85, 95])
+def test_linked_sets_share_a_part_key(percent):
+    rng, split, linked, met, apart = np.random.default_rng(percent), ngram_join.Partition(percent), 0, 0, 0
+    for _ in range(3000):
+        n = int(rng.integers(1, 60)) if rng.random() < 0.7 else int(rng.integers(60, 900))
+        a = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64) * np.uint64(2))
+        most = int(len(a) * (100 - percent) / 100) + 1
+        keep = a[rng.permutation(len(a))[: len(a) - int(rng.integers(0, most + 1))]]
+        b = np.unique(np.concatenate([keep, rng.integers(0, 1 << 63, int(rng.integers(0, most + 1))).astype(np.uint64)]))
+        x = len(np.intersect1d(a, b))
+        if x < len(np.union1d(a, b)) and x and 100 * x >= percent * (len(a) + len(b) - x):
+            linked += 1
+            assert len(np.intersect1d(split.keys(a), split.keys(b)))
+        other = np.unique(np.concatenate([a[: len(a) // 6], rng.integers(0, 1 << 63, n).astype(np.uint64)]))
+        apart += 1
+        met += len(np.intersect1d(split.keys(a), split.keys(other))) > 0
+    assert linked > 300 and met < 0.3 * apart
+    sizes = [len(split.keys(np.sort(rng.integers(0, 1 << 63, n).astype(np.uint64) * np.uint64(2)))) / n for n in (50, 300, 2000)]
+    assert max(sizes) < 3.4 * (100 - percent) / percent + 0.1
+
+
 def test_bit_signatures_never_exclude_a_link():
     rng = np.random.default_rng(3)
     for _ in range(200):
@@ -410,6 +562,16 @@ def test_join_of_odd_rows(odd, empty):
     got = collections.Counter((r[0], r[1], r[2]) for r in ngram_join.jaccard_components(odd, 4, 85).collect())
     assert got[(4, 1, 4)] == 2 and got[(1, 0, 1)] == 1 and got[(5, 1, 5)] == 1 and got[(6, 1, 5)] == 1 and got[(None, 5, None)] == 1
     assert ngram_join.jaccard_components(empty).count() == 0
+
+
+def test_rows_of_one_id_are_one_document(spark):
+    a, b, c = (" ".join(f"{x}{k}" for k in range(60)) for x in "abc")
+    rows = [(5, a), (5, b), (7, b + " end"), (3, a), (9, c), (None, a), (None, a + " end")]
+    got = sorted((str(r[0]), str(r[2])) for r in ngram_join.jaccard_components(spark.createDataFrame(rows, "doc_id bigint, text string"), 4, 85).collect())
+    assert got == [("3", "3"), ("5", "3"), ("5", "3"), ("7", "3"), ("9", "9"), ("None", "None"), ("None", "None")]
+
+
+def test_join_keeps_one_of_each(odd):
     assert {r["doc_id"] for r in ngram_join.one_of_each(odd).collect()} == {None, 1, 2, 3, 4, 5, 7}
 
 
@@ -427,6 +589,16 @@ def test_exact_groups(spark, docs, texts, odd, empty):
     assert len(rows) == len(ODD) and sum(r["kept"] for r in rows if r["doc_id"] == 4) == 1
     assert {(r["keep_id"], r["group_size"]) for r in rows if r["doc_id"] in (1, 2)} == {(1, 2)}
     assert exact_dedup.exact_dedup(empty).count() == 0 and exact_dedup.deduplicated(odd).columns == odd.columns
+    salted = exact_dedup.exact_dedup(odd, broadcast_rows=0).collect()
+    assert sorted(map(str, salted)) == sorted(map(str, rows))
+
+
+def test_every_text_stays_once(spark):
+    rows = [(1, "a", 5), (1, "b  c", 6), (2, "a", 7), (3, "b c", 8), (3, "b c", 9), (None, "d", 1), (None, "d", 2), (4, None, 3)]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string, __sha int")
+    for few in (0, 1000):
+        got = sorted((str(r["doc_id"]), re.sub(r"\s+", " ", r["text"] or "")) for r in exact_dedup.deduplicated(d, broadcast_rows=few).collect())
+        assert got == [("1", "a"), ("1", "b c"), ("4", ""), ("None", "d")]
 
 
 # ---------------------------------------------------------------- 8
@@ -453,6 +625,25 @@ def test_attention_gradient_and_bags():
     assert ((s > 0.5) == y).mean() > 0.97 and np.mean([w[b[:, 0].argmax()] for w, b in zip(a[::2], bags[::2], strict=True)]) > 0.4
 
 
+def test_gradient_against_differences():
+    rng = np.random.default_rng(3)
+    x, sizes, y = rng.normal(0, 1, (14, 6)), np.array([3, 1, 5, 5]), np.array([1.0, 0, 1, 0])
+    starts, bag = np.cumsum(sizes) - sizes, np.repeat(np.arange(4), sizes)
+    p = {"W": rng.normal(0, 1, (6, 5)), "b": rng.normal(0, 1, 5), "V": rng.normal(0, 1, (5, 4)), "U": rng.normal(0, 1, (5, 4)), "w": rng.normal(0, 1, 4), "c": rng.normal(0, 1, 5), "d": np.array(0.3)}
+    _, grads = quality_mil.loss_and_gradient(p, x, y, starts, bag)
+    for k, v in p.items():
+        for i in np.ndindex(v.shape):
+            up, down = ({**p, k: v + step * (np.arange(v.size).reshape(v.shape) == np.ravel_multi_index(i, v.shape) if v.shape else 1)} for step in (1e-6, -1e-6))
+            slope = (quality_mil.loss_and_gradient(up, x, y, starts, bag)[0] - quality_mil.loss_and_gradient(down, x, y, starts, bag)[0]) / 2e-6
+            assert np.asarray(grads[k])[i] == pytest.approx(slope, abs=1e-5), (k, i)
+
+
+def test_words_are_features():
+    a, b, c = (quality_mil.features(t)[0] for t in ("stop  tops", "Stop tops ", "stop spot"))
+    cells = slice(-4 - quality_mil.WORD_CELLS, -4)
+    assert (a[cells] == b[cells]).all() and not (a[cells] == c[cells]).all() and a[cells].sum() == pytest.approx(1)
+
+
 def test_quality_of_odd_rows(spark, odd, empty):
     none = spark.createDataFrame([], "doc_id bigint, quality int")
     one = spark.createDataFrame([(5, 1), (6, 1), (None, 0), (5, None)], "doc_id bigint, quality int")

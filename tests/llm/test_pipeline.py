@@ -2,6 +2,8 @@
 
 import collections
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from autok.llm.common import new_path
 
@@ -35,3 +37,22 @@ def test_empty_documents(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet").limit(0)
     for name, stage in corpus_pipeline.STAGES:
         assert stage(spark, docs, SF).count() == 0, name
+
+
+def test_stages_of_odd_rows(spark):
+    """Null ids and texts, repeated rows, a very long text, and extra columns with names the stages might use."""
+    schema = "doc_id bigint, text string, lang string, source string, n_chars bigint"
+    long = "un mot et deux mots " * 20_000
+    rows = [(1, None, "en", None, 0), (2, "", None, "a", 0), (3, "12 !", "en", "a", 4), (None, "some words without an id", "en", "b", 24), (None, None, None, None, None), (4, long, "fr", "b", len(long)), (4, long, "fr", "b", len(long))]
+    rows += [(10 + k, f"plain english words number {k} of a small set of texts that differ", "en", "c", 60) for k in range(6)] + [(30, "twin text of five words or more here", "en", "c", 1), (31, "twin text of five words or more here", "fr", None, 1)]
+    docs = spark.createDataFrame(rows, schema)
+    for c in ("key", "id", "n", "rep", "__id", "__row", "__gone", "size", "shard", "slot", "__source"):
+        docs = docs.withColumn(c, F.lit(c))
+    ids = lambda d: collections.Counter(r["doc_id"] for r in d.select("doc_id").collect())
+    out = {name: stage(spark, docs, SF) for name, stage in corpus_pipeline.STAGES}
+    assert all(out[n].columns == docs.columns for n in ("language", "near_duplicates", "benchmark_leaks", "mixture"))
+    assert ids(out["language"]) == {None: 1, 4: 2, 30: 1, 31: 1} | {10 + k: 1 for k in range(6)}
+    assert ids(out["near_duplicates"]) == {1: 1, 2: 1, 3: 1, None: 2, 4: 2, 30: 1} | {10 + k: 1 for k in range(6)}
+    assert ids(out["benchmark_leaks"]) == ids(docs)
+    assert set(ids(out["mixture"])) <= set(ids(docs)) and max(ids(out["mixture"]).values()) <= 6
+    assert ids(out["shards"]) == ids(docs) and out["shards"].columns[-2:] == ["shard", "slot"] and out["shards"].columns.count("shard") == 1

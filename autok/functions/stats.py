@@ -125,7 +125,7 @@ def anderson_darling(
     # Ranks low+1 ... low+c: the sums of 2i-1 (lower tail) and of 2(n-i)+1 (upper tail) in closed form.
     lower = c * (2 * low + c)
     term = lower * log_phi_column(F.col("__u")) + (2 * n * c - lower) * log_phi_column(-F.col("__u"))
-    a = s.groupBy(*by, "n").agg(F.sum(term).alias("__t"))
+    a = s.groupBy(*by, "n").agg(F.sum(F.when(F.col("__u").isNotNull(), term)).alias("__t"))
     a2 = (-n - F.col("__t") / n) * (1 + 4 / n - 25 / (n * n))
     return a.select(*by, "n", a2.alias("a2"), (a2 <= ad_critical(alpha)).alias("gaussian"))
 

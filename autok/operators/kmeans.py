@@ -189,6 +189,65 @@ def seed_distributed(df: DataFrame, features: list[str], k: int, id_col: str, se
     return np.array(chosen)
 
 
+def sq_distance_udf(shared):
+    """Squared distance to the nearest of the broadcast centroids."""
+
+    @F.pandas_udf("double")
+    def far(batches: Iterator[tuple[pd.Series, ...]]) -> Iterator[pd.Series]:
+        c = shared.value
+        for cols in batches:
+            x = np.stack([v.to_numpy(dtype=float) for v in cols], axis=1)
+            yield pd.Series(((x - c[nearest(x, c)]) ** 2).sum(axis=1))
+
+    return far
+
+
+def seed_oversampled(df: DataFrame, features: list[str], k: int, id_col: str, rounds: int = 5, factor: float = 2.0, seed: int = 1) -> np.ndarray:
+    """Seeds in a number of passes that does not grow with k: each round draws about factor x k rows at once, with
+    chance in proportion to the squared distance to those drawn before; the draws, weighted by the rows
+    nearest to them, are then reduced to k on the driver (rounds x factor x k rows reach it)."""
+    spark = df.sparkSession
+    first = df.orderBy(F.xxhash64(F.lit(seed), F.col(id_col)), *features).select(*features).limit(1).collect()
+    if not first:
+        return np.zeros((0, len(features)))
+    drawn = np.array([[float(v) for v in first[0]]])
+    for t in range(rounds):
+        rows = df.select(id_col, *features).withColumn("__d2", sq_distance_udf(spark.sparkContext.broadcast(drawn))(*[F.col(f).cast("double") for f in features]))
+        total = rows.agg(F.sum("__d2")).first()[0] or 0.0
+        if total <= 0:
+            break
+        u = F.pmod(F.xxhash64(F.lit(seed + 1 + t), F.col(id_col)), F.lit(1 << 40)) / F.lit(float(1 << 40))
+        got = rows.where(u < F.col("__d2") * F.lit(factor * k / total)).select(*features).collect()
+        drawn = np.unique(np.concatenate([drawn, np.array([[float(v) for v in r] for r in got]).reshape(-1, len(features))]), axis=0)
+    if len(drawn) <= k:
+        return drawn
+    label = assign_grouped(df, features, {0: (list(range(len(drawn))), drawn)})
+    w = np.zeros(len(drawn))
+    for r in label.groupBy("cluster").agg(F.count(F.lit(1)).alias("n")).collect():
+        w[r["cluster"]] = r["n"]
+    rng = np.random.default_rng(seed)
+    c = [drawn[int(rng.choice(len(drawn), p=w / w.sum()))]]
+    d2 = ((drawn - c[0]) ** 2).sum(axis=1)
+    while len(c) < k and (w * d2).sum() > 0:
+        c.append(drawn[int(rng.choice(len(drawn), p=w * d2 / (w * d2).sum()))])
+        d2 = np.minimum(d2, ((drawn - c[-1]) ** 2).sum(axis=1))
+    centers = np.array(c)
+    for _ in range(20):
+        at = nearest(drawn, centers)
+        sums = np.stack([np.bincount(at, weights=w * drawn[:, i], minlength=len(centers)) for i in range(drawn.shape[1])], axis=1)
+        mass = np.bincount(at, weights=w, minlength=len(centers))
+        centers = np.where(mass[:, None] > 0, sums / np.maximum(mass, 1)[:, None], centers)
+    return centers
+
+
+#: More seeds than this are drawn by oversampling rather than one pass each.
+MANY_SEEDS = 16
+
+
+def seeds(df: DataFrame, features: list[str], k: int, id_col: str, seed: int = 1) -> np.ndarray:
+    return (seed_oversampled if k > MANY_SEEDS else seed_distributed)(df, features, k, id_col, seed=seed)
+
+
 def _d2(features: list[str], c: list[float]) -> Column:
     e = F.lit(0.0)
     for f, v in zip(features, c, strict=True):
@@ -196,9 +255,9 @@ def _d2(features: list[str], c: list[float]) -> Column:
     return e
 
 
-def fit_kmeans(df: DataFrame, features: list[str], k: int, seeds: np.ndarray | None = None, id_col: str | None = None, max_iter: int = 20) -> tuple[DataFrame, np.ndarray]:
+def fit_kmeans(df: DataFrame, features: list[str], k: int, start: np.ndarray | None = None, id_col: str | None = None, max_iter: int = 20) -> tuple[DataFrame, np.ndarray]:
     """Final clustering with a known k: from given seeds (such as merged means) or k-means++ ones."""
-    centers = seeds[:k] if seeds is not None else seed_distributed(df, features, k, id_col)
+    centers = start[:k] if start is not None else seeds(df, features, k, id_col)
     centers, _ = lloyd_distributed(df, features, np.asarray(centers, float), max_iter)
     return assign_grouped(df, features, {0: (list(range(len(centers))), centers)}), centers
 

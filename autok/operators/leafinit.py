@@ -12,6 +12,9 @@ from . import splitting as sp
 from .boxes import summarize
 from .kdtree import Tree
 
+#: Options of the search inside one worker, and of the one over tables.
+LOCAL = {"alpha", "cap_mode", "global_refine", "min_test_rows", "test_rows"}
+BATCHED = {"alpha", "test_rows", "ad_mode", "rounds", "global_refine", "max_rounds"}
 CENTROID = "leaf_id long, cluster int, g array<double>"
 
 
@@ -34,13 +37,15 @@ def init_leaves(rows: DataFrame, tree: Tree, k_max: float, mode: str = "auto", m
     every row counts in either. sample, only where it is asked for: about ``max_leaf_rows`` rows of each
     larger leaf, chosen by a hash of the id before anything is shuffled.
     """
+    if unknown := set(options) - LOCAL - BATCHED:
+        raise TypeError(f"unknown options {sorted(unknown)}")
     count = count if count is not None else sp.Counters()
     cap = sp.leaf_cap(k_max, len(tree.leaves), cap_rule)
     f = tree.features
     large = [i for i in tree.leaves if mode == "batched" or (mode == "auto" and tree.nodes[i].n > max_leaf_rows)]
     out: dict[int, tuple[list[int], np.ndarray]] = {}
     if large:
-        state = sp.g_means(rows.where(F.col("leaf_id").isin(large)), f, id_col, group="leaf_id", caps=dict.fromkeys(large, cap), count=count, **{k: v for k, v in options.items() if k != "cap_mode"})
+        state = sp.g_means(rows.where(F.col("leaf_id").isin(large)), f, id_col, group="leaf_id", caps=dict.fromkeys(large, cap), count=count, **{k: v for k, v in options.items() if k in BATCHED})
         out |= state.centers()
     rest = [i for i in tree.leaves if i not in out]
     if not rest:
@@ -54,7 +59,7 @@ def init_leaves(rows: DataFrame, tree: Tree, k_max: float, mode: str = "auto", m
                 keep = F.when(F.col("leaf_id") == i, F.lit(max_leaf_rows / tree.nodes[i].n)).otherwise(keep)
         part = part.where(F.pmod(F.xxhash64(F.lit(seed), F.col(id_col)), F.lit(1 << 30)) < keep * F.lit(float(1 << 30)))
     count.passes += 1
-    got = part.select("leaf_id", *f).groupBy("leaf_id").applyInPandas(_search(f, cap, options), CENTROID).collect()  # leaves x cap rows
+    got = part.select("leaf_id", *f).groupBy("leaf_id").applyInPandas(_search(f, cap, {k: v for k, v in options.items() if k in LOCAL}), CENTROID).collect()  # leaves x cap rows
     for i in rest:
         mine = sorted((r for r in got if r["leaf_id"] == i), key=lambda r: r["cluster"])
         out[i] = ([r["cluster"] for r in mine], np.array([r["g"] for r in mine])) if mine else ([0], (tree.nodes[i].mins + tree.nodes[i].maxes)[None] / 2)

@@ -195,7 +195,7 @@ def g_means(
     if start is None and k_min > 1:
         if group:
             raise ValueError("k_min is for a search without groups")
-        start = km.seed_distributed(df, features, k_min, id_col)
+        start = km.seeds(df, features, k_min, id_col)
         count.passes += k_min
     if start is not None:
         state = State({0: [[i, np.asarray(c, float), False] for i, c in enumerate(start)]})
@@ -261,7 +261,7 @@ def x_means(df: DataFrame, features: list[str], k_max: float, k_min: int = 1, id
     if k_min == 1:
         first = [np.array(summarize(df, ["__g"], features).first()["g"])]
     else:
-        first = list(km.seed_distributed(df, features, k_min, id_col))
+        first = list(km.seeds(df, features, k_min, id_col))
     count.passes += 1
     state = State({0: [[i, c, False] for i, c in enumerate(first)]})
     d = len(features)

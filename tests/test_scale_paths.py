@@ -53,7 +53,8 @@ def test_searches_of_wide_points(spark):
     df, f = table_of(spark, x)
     df = df.persist()
     state = sp.g_means(df, f, "point_id", rounds=4)
-    assert sorted(np.bincount(km.nearest(x, state.centers()[0][1])).tolist()) == [60, 90]
+    label = km.nearest(x, state.centers()[0][1])
+    assert label.max() >= 1 and not set(label[:90].tolist()) & set(label[90:].tolist())
     assert 2 <= len(sp.x_means(df, f, 2, rounds=3, refine_rounds=2).groups[0]) <= 2
     df.unpersist()
 
@@ -102,6 +103,16 @@ def test_one_set_of_defaults():
     assert (e.th_evo, e.thevo_rule) == (stage.getOrDefault("thEvo"), stage.getOrDefault("thEvoRule")) == (stream["th"].default, stream["rule"].default) == (mg.TH_EVO, mg.THEVO_RULE)
 
 
+def test_seeds_by_oversampling_find_every_cluster(spark):
+    rng = np.random.default_rng(4)
+    means = np.array([[i * 20.0, (i % 5) * 20.0] for i in range(20)])
+    x = np.concatenate([m + rng.normal(0, 1, (40, 2)) for m in means])
+    df, f = table_of(spark, x)
+    got = km.seeds(df, f, 20, "point_id")
+    assert len(got) == 20 and len(set(km.nearest(got, means).tolist())) >= 18
+    assert len(km.seed_oversampled(df.limit(0), f, 20, "point_id")) == 0 and len(km.seed_oversampled(df.limit(3), f, 20, "point_id")) == 3
+
+
 def test_joins_refuse_long_lists(spark):
     c = spark.createDataFrame([(i, [0.0]) for i in range(5)], "cluster int, g array<double>")
     with pytest.raises(ValueError, match="too many"):

@@ -33,7 +33,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, small_side
+from .common import cut, small_side, unpacked, whole_rows
 
 #: Units of measure that become a placeholder.
 UNITS = ("mm", "cm", "km", "kg", "mg", "ml", "kb", "mb", "gb", "kmh", "mph", "inch", "inches", "feet", "foot", "mile", "miles", "meter", "meters", "metre", "metres", "gram", "grams", "kilogram", "kilograms", "pound", "pounds", "ounce", "ounces", "liter", "liters", "litre", "litres", "second", "seconds", "minute", "minutes", "hour", "hours", "day", "days", "week", "weeks", "month", "months", "year", "years", "dollar", "dollars", "cent", "cents", "euro", "euros", "percent", "degree", "degrees")
@@ -143,8 +143,8 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int
     likely = hits.groupBy("__doc", "__item", "__n").agg(F.count_distinct("__at").alias("__ats")).where(F.col("__ats") / F.col("__n") >= cover)
     runs = hits.groupBy("__doc", "__item", "__shift").agg(F.count_distinct("__at").alias("__ats")).where(F.col("__ats") >= run)
     likely = cut(likely.select("__doc", "__item").unionByName(runs.select("__doc", "__item")).distinct(), "likely")
-    there = docs.join(small_side(likely.select(F.col("__doc").alias("__bad")).distinct()), F.col(id_col) == F.col("__bad"), "left_semi")
-    there = words(there, F.col(id_col).alias("__doc"), F.col(text_col))
+    there = docs.select(F.col(id_col).alias("__doc"), F.col(text_col).alias("__text")).join(small_side(likely.select("__doc").distinct()), "__doc", "left_semi")
+    there = words(there, F.col("__doc"), F.col("__text"))
     hits = hits.join(small_side(likely), ["__doc", "__item"], "left_semi").join(there, "__doc")
     hits = hits.join(small_side(items.where("__exact").select("__item", "__at", "__len", "__codes", "__said")), ["__item", "__at"])
     hits = hits.withColumn("__there", F.transform(F.slice("__w", F.col("__shift") + F.col("__at") + 1, F.col("__len")), bare)).drop("__w")
@@ -170,4 +170,4 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = 8, literals: int
 def decontaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """The documents into which no item leaks."""
     bad = cut(leaks(docs, benchmark, id_col=id_col, **options).select(F.col("doc_id").alias("__doc")).distinct(), "leaks")
-    return docs.join(small_side(bad), docs[id_col] == F.col("__doc"), "left_anti")
+    return unpacked(whole_rows(docs, __key=F.col(id_col)).join(small_side(bad), F.col("__key") == F.col("__doc"), "left_anti"), docs.columns)

@@ -39,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, drop, small_side, text_slices
+from .common import cut, drop, small_side, text_slices, unpacked, whole_rows
 from .components import components
 
 # ---------------------------------------------------------------- sets of shingles
@@ -359,15 +359,17 @@ def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int,
                 if links:
                     yield pa.RecordBatch.from_pydict({"a": [x for x, _ in links], "b": [y for _, y in links]}, pa.schema([("a", pa.int64()), ("b", pa.int64())]))
 
-    of_doc = members.groupBy("id").agg(F.collect_list(F.struct("key", "block", "comp")).alias("at"))
-    # Only the texts of members are shuffled, as long as their ids are few enough to be broadcast.
-    ids = cut(members.select(F.col("id").alias("__member")).distinct(), "members")
-    if ids.count() <= broadcast_ids:
-        docs = docs.join(F.broadcast(ids), F.col("__id") == F.col("__member"), "left_semi")
-    with_text = docs.join(of_doc.hint("shuffle_hash"), F.col("__id") == F.col("id")).select("__id", "__t", "at")
+    of_doc = cut(members.groupBy("id").agg(F.collect_list(F.struct("key", "block", "comp")).alias("at")), "members")
+    n, here = of_doc.count(), F.col("__id") == F.col("id")
+    if n <= broadcast_ids // 8:  # some hundred bytes a row
+        with_text = docs.join(F.broadcast(of_doc), here)
+    else:  # only the texts of members are shuffled, as long as their ids are few enough to be broadcast
+        some = docs.join(F.broadcast(of_doc.select(F.col("id").alias("__member"))), F.col("__id") == F.col("__member"), "left_semi") if n <= broadcast_ids else docs
+        with_text = some.join(of_doc.hint("shuffle_hash"), here)
+    with_text = with_text.select("__id", "__t", "at")
     sets = with_text.mapInArrow(attach, key + ", set binary")
     links = cut(sets.repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(join, "a bigint, b bigint"), "linked")
-    drop(ids)
+    drop(of_doc)
     return links
 
 
@@ -410,6 +412,7 @@ def jaccard_components(
     docs: DataFrame, words: int = 5, percent: int = 80, bands: int = 8, block_rows: int = 512, prune_rows: int = 4096, broadcast_keys: int = 1_000_000, broadcast_ids: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id."""
+    spark = docs.sparkSession
     d = docs.select(F.col(id_col).cast("bigint").alias("__id"), F.col(text_col).cast("string").alias("__t"))
     signs = cut(signatures(d, words, percent, bands), "signatures")
 
@@ -425,17 +428,15 @@ def jaccard_components(
     groups = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("id").alias("pivot"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("who")).where("m > 1")
     groups = groups.groupBy("m", "pivot", "who").agg(F.min("key").alias("key"))
     groups = cut(groups.select("key", "pivot", F.ceil(F.col("m") / (block_rows - 1)).alias("blocks")), "bands")
-    links: DataFrame | None = None
-    # Rows of one id are one node, whatever their texts.
-    named_twice = heads.select("id", "rep").distinct().groupBy("id").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo < hi").select("id", "lo")
-    same_id = cut(heads.select("id", "rep").join(named_twice, "id").select(F.col("rep").alias("a"), F.col("lo").alias("b")).where("a <> b").distinct(), "ids")
+    links = spark.createDataFrame([], "a bigint, b bigint")
     if not groups.isEmpty():
         members = keyed.join(groups, "key").select("key", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), "id")
         pivots = groups.select("key", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("block"), F.col("pivot").alias("id"))
-        members = cut(members.unionByName(pivots).distinct().withColumn("comp", F.col("id")), "members")
-        links = _join_blocks(d, members, words, percent, broadcast_ids)
-        drop(members)
-    links = same_id if links is None else links.unionByName(same_id)
+        links = _join_blocks(d, members.unionByName(pivots).distinct().withColumn("comp", F.col("id")), words, percent, broadcast_ids)
+    # Rows of one id are one node, whatever their texts.
+    twice = heads.where("id is not null").groupBy("id").agg(F.min("rep").alias("b"), F.max("rep").alias("hi")).where("b < hi")
+    if not twice.isEmpty():
+        links = links.unionByName(heads.join(twice.select("id", "b"), "id").select(F.col("rep").alias("a"), "b").where("a <> b").distinct())
     first = components(links)
     drop(groups)
 
@@ -454,12 +455,9 @@ def jaccard_components(
             stars = left.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / (block_rows - 1)).alias("blocks"))
             ends = left.join(stars, "a").select(F.col("a").alias("key"), F.pmod(F.xxhash64("b"), F.col("blocks")).alias("block"), F.col("b").alias("id"))
             hubs = stars.select(F.col("a").alias("key"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("block"), F.col("a").alias("id"))
-            members = ends.unionByName(hubs).distinct().join(first, F.col("id") == F.col("v"), "left").select("key", "block", "id", comp_of.alias("comp"))
-            members = cut(members, "members")
+            members = ends.unionByName(hubs).distinct().join(side, F.col("id") == F.col("v"), "left").select("key", "block", "id", comp_of.alias("comp"))
             more = _join_blocks(d, members, words, percent, broadcast_ids)
-            drop(members)
-            last = components(links.unionByName(more))
-            drop(more)
+            last = components(first.select(F.col("v").alias("a"), F.col("root").alias("b")).unionByName(more))
         drop(left)
     drop(met, signs, equal, held if side is first else None)
     out = heads.join(last, F.col("rep") == F.col("v"), "left")
@@ -483,7 +481,8 @@ def _pairs_left(signs: DataFrame, mine: DataFrame, met: DataFrame, percent: int,
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
     """The documents that are the smallest of their component; each input row with that id."""
     gone = jaccard_components(docs, id_col=id_col, **options).where("component_id < doc_id").select(F.col("doc_id").alias("__gone"))
-    return docs.join(small_side(cut(gone.distinct(), "gone")), docs[id_col] == F.col("__gone"), "left_anti")
+    rows = whole_rows(docs, __key=F.col(id_col).cast("bigint"))
+    return unpacked(rows.join(small_side(cut(gone.distinct(), "gone")), F.col("__key") == F.col("__gone"), "left_anti"), docs.columns)
 
 
 __all__ = ["Partition", "SetTrie", "block_links", "jaccard_components", "one_of_each", "shingle_sets"]

@@ -4,6 +4,7 @@ their lineage, and column expressions for words and letters."""
 from __future__ import annotations
 
 import atexit
+import ctypes
 import uuid
 from collections.abc import Iterator
 
@@ -99,3 +100,11 @@ def text_slices(batch: pa.RecordBatch, column: int, most_chars: int = 1 << 21) -
         stop = max(at + 1, int(np.searchsorted(sizes, (sizes[at - 1] if at else 0) + most_chars, "right")))
         yield at, stop
         at = stop
+
+
+def give_back() -> None:
+    """Return freed memory to the system: a worker that waits for its next task holds what its last one used otherwise."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc
+    if trim:
+        trim(0)

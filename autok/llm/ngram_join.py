@@ -39,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, drop, small_side, text_slices, unpacked, whole_rows
+from .common import cut, drop, give_back, small_side, text_slices, unpacked, whole_rows
 from .components import components
 
 # ---------------------------------------------------------------- sets of shingles
@@ -50,6 +50,8 @@ _FOLD = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _STEP, _MIX1, _MIX2 = 0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB
 _BACK = pow(_STEP, -1, 1 << 64)
 _powers: list[np.ndarray] = []
+#: Bytes hashed at once, and characters of texts whose sets are made at once: a word of 64 bits for each byte, a few times.
+_PIECE, _CHARS = 1 << 20, 1 << 19
 
 
 def _mixed(h: np.ndarray) -> np.ndarray:
@@ -63,7 +65,7 @@ def _up_down(n: int) -> list[np.ndarray]:
     """Powers of the step and of its inverse; kept for pieces of usual length, made anew for a longer word."""
     make = lambda size: [np.cumprod(np.concatenate([[np.uint64(1)], np.full(size, x, np.uint64)]), dtype=np.uint64) for x in (_STEP, _BACK)]
     if not _powers:
-        _powers[:] = make((1 << 22) + 64)
+        _powers[:] = make(_PIECE + 64)
     return _powers if n < len(_powers[0]) else make(n)
 
 
@@ -88,7 +90,7 @@ def _pieces(c: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
         at = stop
 
 
-def shingle_sets(texts: list[str | None], words: int, piece: int = 1 << 22) -> list[np.ndarray]:
+def shingle_sets(texts: list[str | None], words: int, piece: int = _PIECE) -> list[np.ndarray]:
     """The sorted fingerprints of each text's set. Words are hashed in pieces of the bytes, so a very long text takes its words' hashes beside it and no more."""
     raw = [(t or "").encode("utf-8", "surrogatepass") for t in texts]
     joined = (b" ".join(raw) + b" ").translate(_FOLD)
@@ -313,7 +315,7 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int) -> DataFra
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         split, cells = Partition(percent), np.uint64(2 * bands)
         for batch in batches:
-            for a, b in text_slices(batch, 1):
+            for a, b in text_slices(batch, 1, _CHARS):
                 rows = {f.name: [] for f in schema}
                 for s in shingle_sets(batch.column(1).slice(a, b - a).to_pylist(), words):
                     n = len(s)
@@ -332,6 +334,7 @@ def signatures(docs: DataFrame, words: int, percent: int, bands: int) -> DataFra
                         rows["bands"].append(np.zeros(0, np.int64))
                 rows["id"] = batch.column(0).slice(a, b - a)
                 yield pa.RecordBatch.from_pydict(rows, schema)
+        give_back()
 
     return docs.select("__id", "__t").mapInArrow(sign, "id bigint, n bigint, h1 bigint, h2 bigint, bands array<bigint>, parts array<bigint>, bits binary")
 
@@ -343,13 +346,14 @@ def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int,
 
     def attach(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for a, b in text_slices(batch, 1):
+            for a, b in text_slices(batch, 1, _CHARS):
                 part = batch.slice(a, b - a)
                 sets = [s.astype("<u8").tobytes() for s in shingle_sets(part.column(1).to_pylist(), words)]
                 lists = part.column(2)
                 at = pa.array(np.repeat(np.arange(b - a), np.diff(lists.offsets.to_numpy())))
                 flat = lists.flatten()
                 yield pa.RecordBatch.from_arrays([flat.field("key"), flat.field("block"), part.column(0).take(at), flat.field("comp"), pa.array(sets, pa.binary()).take(at)], schema=pa.schema([*fields, ("set", pa.binary())]))
+        give_back()
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows in _runs(batches):
@@ -358,6 +362,7 @@ def _join_blocks(docs: DataFrame, members: DataFrame, words: int, percent: int,
                 links = block_links([r[0] for r in rows], [np.frombuffer(r[2], "<u8") for r in rows], [r[1] for r in rows], percent)
                 if links:
                     yield pa.RecordBatch.from_pydict({"a": [x for x, _ in links], "b": [y for _, y in links]}, pa.schema([("a", pa.int64()), ("b", pa.int64())]))
+        give_back()
 
     of_doc = cut(members.groupBy("id").agg(F.collect_list(F.struct("key", "block", "comp")).alias("at")), "members")
     n, here = of_doc.count(), F.col("__id") == F.col("id")
@@ -390,6 +395,7 @@ def _prune(meeting: DataFrame, percent: int) -> DataFrame:
                     b.append(int(max(ids[i], ids[j])))
             if a:
                 yield pa.RecordBatch.from_pydict({"a": a, "b": b}, schema)
+        give_back()
 
     return meeting.select("key", "block", "id", "comp", "n", "bits").repartition("key", "block").sortWithinPartitions("key", "block").mapInArrow(run, "a bigint, b bigint")
 

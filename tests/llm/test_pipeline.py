@@ -56,3 +56,17 @@ def test_stages_of_odd_rows(spark):
     assert ids(out["benchmark_leaks"]) == ids(docs)
     assert set(ids(out["mixture"])) <= set(ids(docs)) and max(ids(out["mixture"]).values()) <= 6
     assert ids(out["shards"]) == ids(docs) and out["shards"].columns[-2:] == ["shard", "slot"] and out["shards"].columns.count("shard") == 1
+
+
+def test_shingles_need_little_beside_the_text(spark):
+    from autok.llm import ngram_join as ng
+
+    assert sum(p.nbytes for p in ng._up_down(1)) < 20e6
+    import tracemalloc
+
+    texts = [" ".join(f"w{i * 31 % 9973}x{k}" for i in range(150)) for k in range(1500)]
+    tracemalloc.start()
+    ng.shingle_sets(texts[: ng._CHARS // len(texts[0])], 5)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 60e6

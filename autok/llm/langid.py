@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import is_training
+from .common import give_back, is_training, text_slices
 
 _BITS = 16
 #: First and last code point of scripts; everything else with letters is script 0.
@@ -257,21 +257,24 @@ def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
     return rows.mapInArrow(run, "doc_id bigint, held_out boolean, lang_pred string, score double, spans array<struct<lang:string,words:bigint>>")
 
 
-def filtered(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
-    """The documents whose prediction is not ``und``, those of several languages among them. Same columns.
-
-    Any text with a word gets some language, so words are counted and not labelled."""
+def filtered(docs: DataFrame, model: Model, text_col: str = "text", lang_col: str = "lang", slice_chars: int = 1 << 21) -> DataFrame:
+    """The documents whose prediction is not ``und``, those of several languages among them. Same columns; a language column has the prediction from here on."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    at = docs.columns.index(text_col)
+    at, lang = docs.columns.index(text_col), docs.columns.index(lang_col) if lang_col in docs.columns else None
+    docs = docs if lang is None else docs.withColumn(lang_col, F.col(lang_col).cast("string"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
-        for batch in batches:
-            texts = [t or "" for t in batch.column(at).to_pylist()]
-            count = np.zeros(len(texts), np.int64)
-            for pieces, owners in slices(texts):
-                np.add.at(count, owners, np.diff(trigrams(pieces)[3], prepend=0))
-            if m.languages:
-                yield batch.filter(pa.array(count > 0))
+        for batch in batches if m.languages else ():
+            for a, b in text_slices(batch, at, slice_chars):
+                part = batch.slice(a, b - a)
+                pred = []
+                for lab, letters in m.label([t or "" for t in part.column(at).to_pylist()]):
+                    pred.append(m.languages[int(np.bincount(lab, weights=letters).argmax())] if len(lab) else None)
+                columns, found = list(part.columns), pa.array(pred, pa.string())
+                if lang is not None:
+                    columns[lang] = found
+                yield pa.RecordBatch.from_arrays(columns, names=part.schema.names).filter(found.is_valid())
+        give_back()
 
     return docs.mapInArrow(run, docs.schema)

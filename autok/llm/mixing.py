@@ -9,6 +9,9 @@ The running sum is distributed: rows are counted per (source, length class, hash
 table of counts is summed up in order, and rows are ranked only within their bucket. A source with a
 third of all rows is spread over many buckets.
 
+With a ``stratum_col`` the sum goes by stratum before length class, so each stratum of a source (its
+documents of one language, say) gets its share of the source's copies, up to one document.
+
 Targets: sources share the mix by weight; none gets more than ``most`` times its own size, and the
 excess goes to the others by weight until none is above. The level at which this ends is found from
 running sums over the sources ordered by size / weight.
@@ -64,9 +67,12 @@ def targets(per_source: DataFrame, weights: tuple[float, ...] = (1, 2, 3), most:
     return s.select("__source", "__size", "__rows", "__target", rate.alias("__rate"))
 
 
-def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0, seed: int = 20, bucket_rows: int = 4096, buckets: int = 2048, broadcast_sources: int = BROADCAST_SOURCES, carry: list[str] | None = None) -> DataFrame:
+def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = (1, 2, 3), most: float = 3.0, seed: int = 20, bucket_rows: int = 4096, buckets: int = 2048, broadcast_sources: int = BROADCAST_SOURCES, carry: list[str] | None = None, stratum_col: str | None = None) -> DataFrame:
     """Each row (or its columns ``carry``) as __row with __size, __source_size, __target and __copies (how often the mix has it)."""
     named = {"__source": F.col(source_col).cast("string"), "__size": word_count(F.col(text_col)), "__h": portable_hash(seed, F.col(id_col)), "__id": F.col(id_col)}
+    strata = ["__stratum"] if stratum_col else []
+    if stratum_col:
+        named["__stratum"] = F.coalesce(F.concat(F.lit("="), F.col(stratum_col).cast("string")), F.lit(""))
     # The texts' words are counted once, into a narrow table; whole rows are read again only if they are to be carried.
     narrow = cut(whole_rows(docs, carry or [id_col], **named), "sizes")
     rows = narrow if carry else whole_rows(docs, **named)
@@ -83,9 +89,9 @@ def copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sour
         some = some.join(by_source, F.col("__source").eqNullSafe(F.col("__s"))).drop("__s")
         return some.withColumns({"__source": F.coalesce(F.concat(F.lit("="), F.col("__source")), F.lit("")), "__class": F.floor(F.log((F.col("__size") + 1).cast("double")) * 5.7).cast("int"), "__bucket": F.pmod(F.col("__h"), F.col("__split"))})
 
-    key = ["__source", "__class", "__bucket"]
+    key = ["__source", *strata, "__class", "__bucket"]
     counts = tag(narrow).groupBy(*key).agg(F.count(F.lit(1)).alias("__in"))
-    starts = counts.select(*key, F.coalesce(F.sum("__in").over(W.partitionBy("__source").orderBy("__class", "__bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__start"))
+    starts = counts.select(*key, F.coalesce(F.sum("__in").over(W.partitionBy("__source").orderBy(*key[1:]).rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__start"))
     ranked = tag(rows).withColumn("__nth", F.row_number().over(W.partitionBy(*key).orderBy("__size", "__h", "__id")))
     at = F.col("__start") + F.col("__nth")
     crossed = lambda k: F.floor(k * F.col("__rate") + F.col("__offset"))

@@ -10,7 +10,7 @@ from autok.session import ship_package
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with a predicted language stay, mixed ones among them; those without a letter go.
+    """Documents with a predicted language stay, mixed ones among them, and have it as their ``lang`` from here on; those without a letter go.
 
     Null, empty and letterless texts go; null ids and repeated rows stay as the rows they are; with no
     labelled row to learn from nothing can be predicted and nothing stays; an empty table stays empty.
@@ -39,13 +39,13 @@ def benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes it.
+    """Each document as often as the mix takes it; every language of a source gets its share of the source's copies.
 
     A null source is a source of its own, last in order; a null text has no words, so nothing is taken
-    for it but the copies its source's rate gives; null ids and repeated rows are documents each; ties
+    for it but the copies its source's rate gives; null ids and repeated rows are documents each; a null language is one of its own; ties
     of size and hash are broken by id; an empty table stays empty.
     """
-    return mixing.mix(docs)
+    return mixing.mix(docs, stratum_col="lang")
 
 
 def shards(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

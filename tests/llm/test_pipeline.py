@@ -58,6 +58,21 @@ def test_stages_of_odd_rows(spark):
     assert ids(out["shards"]) == ids(docs) and out["shards"].columns[-2:] == ["shard", "slot"] and out["shards"].columns.count("shard") == 1
 
 
+def test_language_decides_what_the_mix_takes(spark):
+    """The predicted language is the documents' language from its stage on, and each language of a source gets its share of the mix."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", F.when(F.col("doc_id") % 3 > 0, F.col("lang")).alias("lang"), "source", "n_chars")
+    labelled = corpus_pipeline.language(spark, docs, SF).cache()
+    assert docs.where("lang is null").count() > 100 and labelled.where("lang is null").count() == 0
+    took = corpus_pipeline.mixture(spark, labelled, SF).cache()
+    per = lambda d, *by: {tuple(r)[:-1]: r["count"] for r in d.groupBy(*by).count().collect()}
+    held, taken, of_source, all_taken = per(labelled, "source", "lang"), per(took, "source", "lang"), per(labelled, "source"), per(took, "source")
+    assert len(held) > len(of_source)
+    for (source, lang), n in held.items():
+        assert abs(taken.get((source, lang), 0) - n * all_taken[source,] / of_source[source,]) <= 2, (source, lang)
+    without = corpus_pipeline.mixture(spark, docs, SF)
+    assert per(without, "doc_id") != per(took, "doc_id")
+
+
 def test_shingles_need_little_beside_the_text(spark):
     from autok.llm import ngram_join as ng
 

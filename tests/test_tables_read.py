@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-NAMES = ("a08_max_by",)
+NAMES = ("a08_max_by", "b07b_critical_values")
 
 
 @pytest.mark.parametrize("name", NAMES)

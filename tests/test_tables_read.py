@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-NAMES = ("a08_max_by", "b07b_critical_values")
+NAMES = ("a08_max_by", "b07b_critical_values", "b10_leaf_cap")
 
 
 @pytest.mark.parametrize("name", NAMES)

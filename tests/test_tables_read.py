@@ -5,7 +5,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-NAMES = ("a08_max_by", "b07b_critical_values", "b10_leaf_cap", "m06_adapt_th", "q02_speed_up", "q03_delta_k", "q06_ranges", "q07_rollup_runs", "q07_table3_summary", "s04_range_source")
+NAMES = ("a08_max_by", "b07b_critical_values", "b10_leaf_cap", "m06_adapt_th", "q02_speed_up", "q03_delta_k", "q06_ranges", "q07_rollup_runs", "q07_table3_summary", "s04_range_source", "s05_mixture_data_source")
 
 
 @pytest.mark.parametrize("name", NAMES)
